@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from segsieve.llm import decontaminate, packing, sharding, tokens
+from segsieve.llm import decontaminate, line_dedup, packing, preference, sharding, tokens
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -21,6 +21,14 @@ def op3_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shards(table(spark, sf_dir, "documents"))
 
 
+def op7_preference(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return preference.preferences(table(spark, sf_dir, "conversations"))
+
+
+def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.line_report(table(spark, sf_dir, "documents"))
+
+
 def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.token_report(table(spark, sf_dir, "documents"))
 
@@ -30,7 +38,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_decontamination, op3_sharding, op9_token_counts, op10_packing)
+    f.__name__: f for f in (op1_decontamination, op3_sharding, op7_preference, op8_line_dedup, op9_token_counts, op10_packing)
 }
 
 ORACLE: dict[str, str] = {}
