@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from segsieve.llm import decontaminate, line_dedup, media, packing, preference, quality, sharding, tokens, toxicity
+from segsieve.llm import decontaminate, line_dedup, media, near_dup, packing, preference, quality, sharding, tokens, toxicity
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -25,6 +25,10 @@ def op3_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shards(table(spark, sf_dir, "documents"))
 
 
+def op4_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.near_report(table(spark, sf_dir, "documents"))
+
+
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity_report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -50,7 +54,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_decontamination, op2_media, op3_sharding, op5_toxicity, op6_quality, op7_preference, op8_line_dedup, op9_token_counts, op10_packing)
+    f.__name__: f for f in (op1_decontamination, op2_media, op3_sharding, op4_near_dup, op5_toxicity, op6_quality, op7_preference, op8_line_dedup, op9_token_counts, op10_packing)
 }
 
 ORACLE: dict[str, str] = {}
