@@ -166,7 +166,11 @@ def segmentation(df: DataFrame, labelled: bool = True, keys: list[str] | None =
 def seg_bag(df: DataFrame, keys: list[str] | None = None) -> DataFrame:
     """The same by counts of labels alone."""
     keys = keys or ["system", "doc_id"]
-    n = {(c, k): F.size(F.filter(c, lambda w, k=k: w == f"<{k}>")).cast("long") for c in ("out_words", "gold_words") for k in "phl"}
+
+    def marks(c: str, k: str) -> Column:
+        return F.size(F.filter(c, lambda w: w == f"<{k}>")).cast("long")
+
+    n = {(c, k): marks(c, k) for c in ("out_words", "gold_words") for k in "phl"}
     total = {c: sum((n[c, k] for k in "hl"), n[c, "p"]) for c in ("out_words", "gold_words")}
     return df.select(*keys, total["out_words"].alias("n_out"), total["gold_words"].alias("n_gold"), sum((F.least(n["out_words", k], n["gold_words", k]) for k in "hl"), F.least(n["out_words", "p"], n["gold_words", "p"])).alias("n_match"))
 

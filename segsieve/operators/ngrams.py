@@ -33,7 +33,11 @@ def count_grams(segs: DataFrame, n: int, by: list[str] | None = None, folded: st
 def corpus_segments(pages: DataFrame, alphabet: Alphabet = LEXICAL, k: int = gold.FOLDS) -> DataFrame:
     """fold, corpus (raw or gold), folded: one row per segment of the whole page and of its gold."""
     both = gold.raw_and_gold(pages)
-    tagged = F.concat(*[F.transform(c, lambda s, c=c: F.struct(F.lit(c).alias("corpus"), s["text"].alias("text"))) for c in ("raw", "gold")])
+
+    def tagged_as(corpus: str) -> Column:
+        return F.transform(corpus, lambda s: F.struct(F.lit(corpus).alias("corpus"), s["text"].alias("text")))
+
+    tagged = F.concat(tagged_as("raw"), tagged_as("gold"))
     return both.select(gold.fold(F.col("doc_id"), k).alias("fold"), F.explode(tagged).alias("s")).select("fold", "s.corpus", alphabet.fold(F.col("s.text")).alias("folded"))
 
 
