@@ -58,4 +58,4 @@ def best(means: DataFrame) -> DataFrame:
 
 
 def best_q_per_n(means: DataFrame) -> DataFrame:
-    return means.where("xent is not null").groupBy("n").agg(F.min_by("q", F.struct("xent", "q")).alias("q"), F.min("xent").alias("xent"))
+    return means.where("xent is not null").groupBy("n").agg(F.min_by("q", F.struct(F.round("xent", 9), "q")).alias("q"), F.min("xent").alias("xent"))
