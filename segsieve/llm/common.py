@@ -26,6 +26,14 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def free(df: DataFrame, name: str) -> str:
+    """The name, lengthened until no column of df has it."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def utf8_size(text: Column) -> Column:
     """Bytes of the UTF-8 form; none for null."""
     return F.coalesce(F.octet_length(text), F.lit(0)).cast("long")

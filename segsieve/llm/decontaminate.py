@@ -10,17 +10,18 @@ judged alike; an empty benchmark leaves every document clean; other columns of t
 
 from __future__ import annotations
 
-import hashlib
 import uuid
 from collections.abc import Iterator
 
 import ahocorasick
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from segsieve.llm.common import free
+
 #: Text bytes of the items that one automaton may hold; a larger benchmark is scanned for in several passes.
 BLOCK_BYTES = 2_000_000
 #: A benchmark beyond this is refused rather than sent to every worker.
@@ -129,10 +130,10 @@ def _blocks(benchmark: DataFrame, block_bytes: int) -> list[list[tuple[str, byte
     return out
 
 
-def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """docs with a struct column `found`: n_words, hit_words (runs of word numbers), items, spans (character offsets)."""
+def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_bytes: int = BLOCK_BYTES, out: str = "found") -> DataFrame:
+    """docs with a struct column `out`: n_words, hit_words (runs of word numbers), items, spans (character offsets)."""
     sc = docs.sparkSession.sparkContext
-    out = docs.withColumn("found", F.lit(None).cast(FOUND))
+    marked = docs.withColumn(out, F.lit(None).cast(FOUND))
     arrow = pa.struct(
         [
             ("n_words", pa.int64()),
@@ -147,7 +148,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_
         def run(batches: Iterator[pa.RecordBatch], sent=sent, key=key) -> Iterator[pa.RecordBatch]:
             a = automaton(sent.value, key)
             for batch in batches:
-                at = batch.schema.get_field_index("found")
+                at = batch.schema.get_field_index(out)
                 earlier = batch.column(at).to_pylist() if batch.column(at).null_count < len(batch) else [None] * len(batch)
                 made = []
                 for raw, past in zip(batch.column(batch.schema.get_field_index("text")).cast(pa.binary()), earlier, strict=True):
@@ -162,25 +163,32 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_
                 columns[at] = pa.array(made, arrow)
                 yield pa.RecordBatch.from_arrays(columns, names=batch.schema.names)
 
-        out = out.mapInArrow(run, out.schema)
-    return out
+        marked = marked.mapInArrow(run, marked.schema)
+    return marked
+
+
+def _hit_words(out: str) -> Column:
+    return F.aggregate(f"{out}.hit_words", F.lit(0).cast("long"), lambda n, r: n + r["last"] - r["first"] + 1)
+
+
+def _contaminated(out: str, per: int) -> Column:
+    return (_hit_words(out) > 0) & (_hit_words(out) * per >= F.col(f"{out}.n_words"))
 
 
 def report(docs: DataFrame, benchmark: DataFrame, width: int = 13, per: int = 20) -> DataFrame:
     """One row per document: counts of words, of words hit and of items found, and whether 1 / per of its words or more are hit."""
-    hit = F.aggregate("found.hit_words", F.lit(0).cast("long"), lambda n, r: n + r["last"] - r["first"] + 1)
-    return (
-        decontaminate(docs.select("doc_id", "text"), benchmark, width)
-        .select("doc_id", F.col("found.n_words").alias("n_words"), hit.alias("n_hit"), F.size("found.items").cast("long").alias("n_items"), F.sha2(F.array_join("found.items", ","), 256).alias("items_sha256"))
-        .withColumn("contaminated", (F.col("n_hit") > 0) & (F.col("n_hit") * per >= F.col("n_words")))
+    found = decontaminate(docs.select("doc_id", "text"), benchmark, width)
+    return found.select(
+        "doc_id",
+        F.col("found.n_words").alias("n_words"),
+        _hit_words("found").alias("n_hit"),
+        F.size("found.items").cast("long").alias("n_items"),
+        F.sha2(F.array_join("found.items", ","), 256).alias("items_sha256"),
+        _contaminated("found", per).alias("contaminated"),
     )
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, width: int = 13, per: int = 20) -> DataFrame:
     """The documents that are not contaminated, with their own columns."""
-    hit = F.aggregate("found.hit_words", F.lit(0).cast("long"), lambda n, r: n + r["last"] - r["first"] + 1)
-    return decontaminate(docs, benchmark, width).where(~((hit > 0) & (hit * per >= F.col("found.n_words")))).drop("found")
-
-
-def digest(items: set[str]) -> str:
-    return hashlib.sha256(",".join(sorted(items)).encode()).hexdigest()
+    out = free(docs, "found")
+    return decontaminate(docs, benchmark, width, out=out).where(~_contaminated(out, per)).drop(out)

@@ -6,11 +6,12 @@ prefixes. Several orders are used: all put frequent tokens last, by counts over
 
 1. Token counts over all rows, in 2^21 cells: what is sent back is of fixed size.
 2. For each class its prefixes under three orders, and the number of its tokens in each of 128 cells.
-3. Stars: classes with one first token under an order are tried against the class with the smallest doc_id there. Links that hold give
-   labels; two classes with one label are known to be connected and need no further look.
-4. Classes that share a prefix token of the first order become pairs if sizes and positions allow it. Tokens of up to `FEW` classes are joined;
-   those of more are cut into blocks, and each two blocks are compared in one numpy operation, which lets a pair through
-   only if cell counts do not rule it out: no row is made for the others, and no group lands in one task.
+3. Stars: classes with one first token under an order are tried against the class with the smallest doc_id there; then, within tokens of
+   many classes, each class against the one that seems closest. Links that hold give labels: two classes with one label
+   are known to be connected and need no further look, so a large group of copies costs a few links for each copy.
+4. Classes with different labels that share a prefix token of the first order become pairs if sizes and positions allow it. Tokens of up to `FEW`
+   classes are joined; those of more are cut into blocks, and each two blocks are compared in numpy, which lets a pair
+   through only if cell counts do not rule it out: no row is made for the others, and no group lands in one task.
 5. Pairs must also share prefix tokens under the other orders, and pass the cell counts; the rest are verified on whole sets.
 6. Components of all links.
 
@@ -28,10 +29,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from segsieve.llm.common import written
+from segsieve.llm.common import free, written
 from segsieve.llm.components import components
 from segsieve.llm.shingles import mixed, set_key, shingles
 
@@ -46,6 +47,8 @@ ORDERS = 3
 #: A token in the prefixes of up to so many classes is joined; beyond it blocks of `BLOCK` classes are compared.
 FEW = 24
 BLOCK = 256
+#: Earlier tokens of that kind that tell whether a pair has met before.
+BACK = 16
 #: Tables of keys of at most so many rows are sent to all executors; larger ones are joined by shuffle.
 SENT_ROWS = 200_000
 #: Classes that a worker remembers as having sent already.
@@ -231,35 +234,50 @@ def _positions(i: Column, j: Column, n_a: Column, n_b: Column, num: int, den: in
     return most * (num + den) >= (n_a + n_b) * num
 
 
-def pairs_of(info: DataFrame, labels: DataFrame, num: int, den: int) -> DataFrame:
-    """Pairs of classes with different labels that share a prefix token of the first order."""
+def shared_tokens(info: DataFrame) -> DataFrame:
+    """token, c, n, i, m: prefix tokens of the first order that m > 1 classes have."""
     tokens = info.where("p1 is not null").select("c", "n", F.posexplode("p1").alias("i", "token")).repartition(F.col("token"))
     each = tokens.groupBy("token", "c").agg(F.min("n").alias("n"), F.min("i").alias("i"))
-    counted = each.groupBy("token").agg(F.count(F.lit(1)).alias("m")).where("m > 1")
-    shared = each.join(counted, "token").join(labels.select(F.col("v").alias("c"), "label"), "c", "left").withColumn("label", F.coalesce("label", "c"))
-    shared = written(shared, "shared-tokens")
-    few = shared.where(F.col("m") <= FEW)
+    return each.join(each.groupBy("token").agg(F.count(F.lit(1)).alias("m")).where("m > 1"), "token")
+
+
+def labelled(rows: DataFrame, labels: DataFrame) -> DataFrame:
+    return rows.join(labels.select(F.col("v").alias("c"), "label"), "c", "left").withColumn("label", F.coalesce("label", "c"))
+
+
+def few_pairs(shared: DataFrame, labels: DataFrame, num: int, den: int) -> DataFrame:
+    """Pairs with different labels within tokens of up to `FEW` classes."""
+    few = written(labelled(shared.where(F.col("m") <= FEW), labels), "few")
     left, right = (few.select("token", *[F.col(k).alias(f"{k}_{s}") for k in ("c", "n", "i", "label")]) for s in ("a", "b"))
     joined = left.join(right, (left["token"] == right["token"]) & (F.col("c_a") < F.col("c_b")) & (F.col("label_a") != F.col("label_b")) & _sizes(F.col("n_a"), F.col("n_b"), num, den) & _positions(F.col("i_a"), F.col("i_b"), F.col("n_a"), F.col("n_b"), num, den))
-    return joined.select(F.col("c_a").alias("a"), F.col("c_b").alias("b")).unionByName(blocks(shared.where(F.col("m") > FEW), info, num, den)).distinct()
+    return joined.select(F.col("c_a").alias("a"), F.col("c_b").alias("b"))
 
 
-def blocks(hot: DataFrame, info: DataFrame, num: int, den: int) -> DataFrame:
-    """Pairs within tokens of many classes: each two blocks of a token's classes meet in one task, as arrays."""
+def block_pairs(shared: DataFrame, info: DataFrame, labels: DataFrame, num: int, den: int, nearest: bool) -> DataFrame:
+    """Pairs with different labels within tokens of more classes: each two blocks of a token's classes meet in one task, as arrays.
+
+    nearest: for each class only the one in a block that seems closest. Otherwise all pairs that may link, but not where both have an earlier
+    token of this kind in common, among the last `BACK`: they meet there too.
+    """
+    hot = shared.where(F.col("m") > FEW)
     facts = info.where("cells is not null").select("c", "cells").join(_sent(written(hot.select("c").distinct(), "hot")), "c", "left_semi").dropDuplicates(["c"])
     n_blocks = F.ceil(F.col("m") / BLOCK).cast("int")
-    own = F.pmod(F.xxhash64("c"), n_blocks).cast("int")
+    earlier = F.collect_list("token").over(Window.partitionBy("c").orderBy("i").rowsBetween(-BACK, -1))
     dealt = (
-        hot.join(facts, "c")
-        .withColumn("own", own)
+        labelled(hot.withColumn("earlier", earlier), labels)
+        .join(facts, "c")
+        .withColumn("own", F.pmod(F.xxhash64("c"), n_blocks).cast("int"))
         .withColumn("other", F.explode(F.sequence(F.lit(0), n_blocks - 1)))
-        .select("token", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "own", "c", "n", "i", "label", "cells")
+        .select("token", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "own", "c", "n", "i", "label", "cells", "earlier")
     )
 
     def meet(key: tuple, table: pa.Table) -> pa.Table:
         low, high = key[1].as_py(), key[2].as_py()
         c, n, i, label, own = (table.column(k).to_numpy() for k in ("c", "n", "i", "label", "own"))
         cells = np.frombuffer(b"".join(table.column("cells").to_pylist()), "<u2").reshape(-1, SET_CELLS).astype(np.int16 if n.max() < 32_768 else np.int32)
+        past = np.zeros((len(c), BACK), np.int64)
+        for k, tokens in enumerate(table.column("earlier").to_pylist()):
+            past[k, : len(tokens)] = tokens
         left, right = np.flatnonzero(own == low), np.flatnonzero(own == high)
         out_a, out_b = [], []
         for x in left:
@@ -267,10 +285,16 @@ def blocks(hot: DataFrame, info: DataFrame, num: int, den: int) -> DataFrame:
             y = y[(label[y] != label[x]) & (np.minimum(n[y], n[x]) * den >= np.maximum(n[y], n[x]) * num)]
             most = np.minimum(i[y], i[x]) + np.minimum(n[y] - i[y], n[x] - i[x])
             y = y[most * (num + den) >= (n[y] + n[x]) * num]
-            if len(y):
-                y = y[may_link(n[y], n[x], np.abs(cells[y] - cells[x]).sum(axis=1, dtype=np.int64), num, den)]
-                out_a.append(np.minimum(c[y], c[x]))
-                out_b.append(np.maximum(c[y], c[x]))
+            if not len(y):
+                continue
+            apart = np.abs(cells[y] - cells[x]).sum(axis=1, dtype=np.int64)
+            good = may_link(n[y], n[x], apart, num, den)
+            if nearest and good.any():
+                y = y[good][[int(np.argmin(apart[good]))]]
+            elif len(y := y[good]):
+                y = y[~np.isin(past[y], past[x][past[x] != 0]).any(axis=1)]
+            out_a.append(np.minimum(c[y], c[x]))
+            out_b.append(np.maximum(c[y], c[x]))
         a, b = (np.concatenate(v) if v else np.zeros(0, np.int64) for v in (out_a, out_b))
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
@@ -280,11 +304,17 @@ def blocks(hot: DataFrame, info: DataFrame, num: int, den: int) -> DataFrame:
 def similar(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> tuple[DataFrame, DataFrame]:
     """(documents: doc_id, mark, n, c; links: a, b): each document's class, and enough verified links to connect every component."""
     info = written(described(docs, levels(docs, width), width, num, den), "sets-described")
-    first = written(verified(written(passed(stars(info), info, num, den), "star-pairs"), docs, info, width, num, den), "star-links")
-    labels = components(first)
-    pairs = written(passed(written(pairs_of(info, labels, num, den), "pairs"), info, num, den), "passed")
-    more = written(verified(pairs, docs, info, width, num, den), "links")
-    return info, first.unionByName(more)
+
+    def linked(pairs: DataFrame, name: str) -> DataFrame:
+        some = written(passed(written(pairs.distinct(), f"{name}-pairs"), info, num, den), f"{name}-passed")
+        return written(verified(some, docs, info, width, num, den), f"{name}-links")
+
+    links = linked(stars(info), "star")
+    labels = components(links)
+    shared = written(shared_tokens(info), "shared-tokens")
+    links = links.unionByName(linked(block_pairs(shared, info, labels, num, den, True), "nearest"))
+    labels = components(links)
+    return info, links.unionByName(linked(few_pairs(shared, labels, num, den).unionByName(block_pairs(shared, info, labels, num, den, False)), "other"))
 
 
 def near_duplicates(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> DataFrame:
@@ -305,5 +335,6 @@ def near_report(docs: DataFrame) -> DataFrame:
 def one_of_each(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> DataFrame:
     """The documents whose id is their component's smallest, with their own columns; those without an id all stay."""
     found = near_duplicates(docs, width, num, den).where(F.col("doc_id").isNotNull() & (F.col("doc_id") != F.col("component_id")))
-    gone = _sent(written(found.select("doc_id", "mark").distinct(), "near-copies"))
-    return docs.join(gone.withColumnRenamed("doc_id", "_id").withColumnRenamed("mark", "_mark"), (F.col("doc_id") == F.col("_id")) & (F.xxhash64("text") == F.col("_mark")), "left_anti")
+    one, mark = free(docs, "id"), free(docs, "mark")
+    gone = _sent(written(found.select(F.col("doc_id").alias(one), F.col("mark").alias(mark)).distinct(), "near-copies"))
+    return docs.join(gone, (F.col("doc_id") == F.col(one)) & (F.xxhash64("text") == F.col(mark)), "left_anti")

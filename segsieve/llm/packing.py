@@ -1,7 +1,8 @@
 """Optimal length buckets: bucket bounds that minimise padding, then token-budget batches inside each bucket.
 
 The histogram of lengths over all rows goes to the driver; it has one row per distinct length up to `EXACT`, and beyond it one
-per step of 1/256 of the length, so its size follows the logarithm of the longest text. A dynamic programme over it finds at most
+per step of 1/256 of the length, so its size follows the logarithm of the longest text (`exact` moves that border: beyond the longest length all bins
+are single lengths). Bounds are lengths that occur. A dynamic programme over it finds at most
 `n_buckets` bounds with the least total padding. Every row is padded to the bound of its bucket; a batch holds as many
 rows as the token budget allows at that bound, one at least.
 
@@ -29,15 +30,17 @@ def word_length(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(r"\S+")), F.lit(0)).cast("long")
 
 
-def top_of_bin(length: Column) -> Column:
+def top_of_bin(length: Column, exact: int = EXACT) -> Column:
     """The largest length in the same bin of the histogram."""
     step = F.pow(F.lit(2.0), F.floor(F.log2(F.greatest(length, F.lit(1)).cast("double"))) - 8)
-    return F.when(length <= EXACT, length).otherwise((F.ceil(length / step) * step).cast("long"))
+    return F.when(length <= exact, length).otherwise((F.ceil(length / step) * step).cast("long"))
 
 
-def best_bounds(lengths: np.ndarray, counts: np.ndarray, n_buckets: int) -> list[int]:
+def best_bounds(lengths: np.ndarray, counts: np.ndarray, n_buckets: int, sums: np.ndarray | None = None) -> list[int]:
     """The increasing bounds, the last being the longest length, with the least sum of counts * (bound - length).
 
+    For bins of several lengths, `lengths` has the longest in each and `sums` the sum of all.
+
     best[j] after k rounds is the least padding of the first j lengths in k buckets. The best start of the last bucket never
     falls as j rises (the cost has the quadrangle property), so each round halves its ranges: n log n steps.
     """
@@ -46,7 +49,8 @@ def best_bounds(lengths: np.ndarray, counts: np.ndarray, n_buckets: int) -> list
     n = len(x)
     if not n:
         return []
-    number, mass = np.concatenate([[0], np.cumsum(c)]), np.concatenate([[0], np.cumsum(c * x)])
+    total = c * x if sums is None else np.asarray(sums, np.float64)[order]
+    number, mass = np.concatenate([[0], np.cumsum(c)]), np.concatenate([[0], np.cumsum(total)])
 
     def cost(i: np.ndarray, j: int) -> np.ndarray:
         """Padding when the lengths i to j - 1 share the bound of j - 1."""
@@ -63,9 +67,9 @@ def best_bounds(lengths: np.ndarray, counts: np.ndarray, n_buckets: int) -> list
                 continue
             j = (lo + hi) // 2
             i = np.arange(least, min(most, j - 1) + 1)
-            total = best[i] + cost(i, j)
-            at = int(np.argmin(total))
-            new[j], start[j] = total[at], i[at]
+            padding = best[i] + cost(i, j)
+            at = int(np.argmin(padding))
+            new[j], start[j] = padding[at], i[at]
             ranges += [(lo, j - 1, least, int(i[at])), (j + 1, hi, int(i[at]), most)]
         cuts.append(start)
         best = new
@@ -80,19 +84,20 @@ def best_bounds(lengths: np.ndarray, counts: np.ndarray, n_buckets: int) -> list
     return sorted(set(bounds))
 
 
-def histogram(lengths: DataFrame, column: str = "n_tokens") -> tuple[np.ndarray, np.ndarray]:
-    rows = lengths.groupBy(top_of_bin(F.col(column)).alias("top")).count().collect()
-    return np.array([r[0] for r in rows], np.int64), np.array([r[1] for r in rows], np.int64)
+def histogram(lengths: DataFrame, column: str = "n_tokens", exact: int = EXACT) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Longest length, rows and sum of lengths of each bin."""
+    rows = lengths.groupBy(top_of_bin(F.col(column), exact).alias("top")).agg(F.max(column), F.count(F.lit(1)), F.sum(column)).collect()
+    return tuple(np.array([r[k] for r in rows], np.int64) for k in (1, 2, 3))
 
 
-def pack(docs: DataFrame, n_buckets: int = N_BUCKETS, budget: int = TOKEN_BUDGET, length: Column | None = None) -> DataFrame:
+def pack(docs: DataFrame, n_buckets: int = N_BUCKETS, budget: int = TOKEN_BUDGET, length: Column | None = None, exact: int = EXACT) -> DataFrame:
     """doc_id, n_tokens, bucket, bound, batch (numbered in its bucket), slot, n_padding."""
     length = word_length(F.col("text")) if length is None else length
     rows = docs.select("doc_id", length.alias("n_tokens"), F.md5(F.concat_ws("/", F.col("doc_id").cast("string"), length.cast("string")).cast("binary")).alias("lot"))
-    tops, counts = histogram(rows)
-    bounds = best_bounds(tops, counts, n_buckets)
+    longest, counts, sums = histogram(rows, "n_tokens", exact)
+    bounds = best_bounds(longest, counts, n_buckets, sums)
     pieces = max(256, int(counts.sum()) // BUCKET_ROWS)
-    bucket = sum((F.when(top_of_bin(F.col("n_tokens")) > b, 1).otherwise(0) for b in bounds), F.lit(0)).cast("int")
+    bucket = sum((F.when(F.col("n_tokens") > b, 1).otherwise(0) for b in bounds), F.lit(0)).cast("int")
     bound = F.element_at(F.array(*[F.lit(b).cast("long") for b in bounds]), F.col("bucket") + 1) if bounds else F.lit(0).cast("long")
     placed = ranked(rows.withColumn("bucket", bucket).withColumn("coarse", fine_bucket(F.col("lot"), pieces)), ["bucket"], "coarse", ["lot", "doc_id", "n_tokens"], "r", "n")
     held = F.greatest(F.lit(1), F.expr(f"{budget} div greatest(bound, 1)"))

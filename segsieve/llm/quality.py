@@ -20,6 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from segsieve.llm.common import free
 from segsieve.llm.learning import held_out, sample
 
 #: At most so many labelled documents are learnt from.
@@ -156,4 +157,5 @@ def quality_report(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def accepted(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """The documents that score `threshold` or more, with their own columns."""
-    return with_quality(docs, train(docs, labels), "_score").where(F.col("_score") >= threshold).drop("_score")
+    score = free(docs, "score")
+    return with_quality(docs, train(docs, labels), score).where(F.col(score) >= threshold).drop(score)

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from segsieve.llm import decontaminate, line_dedup, media, near_dup, packing, preference, quality, sharding, tokens, toxicity
+from segsieve.llm import decontaminate, line_dedup, media, near_dup, oracle, packing, preference, quality, sharding, tokens, toxicity
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -57,4 +57,10 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f for f in (op1_decontamination, op2_media, op3_sharding, op4_near_dup, op5_toxicity, op6_quality, op7_preference, op8_line_dedup, op9_token_counts, op10_packing)
 }
 
-ORACLE: dict[str, str] = {}
+ORACLE: dict[str, str] = {
+    "op1_decontamination": oracle.OP1,
+    "op3_sharding": oracle.OP3,
+    "op4_near_dup": oracle.OP4,
+    "op7_preference": oracle.OP7,
+    "op8_line_dedup": oracle.OP8,
+}
