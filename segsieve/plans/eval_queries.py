@@ -301,6 +301,16 @@ def xent_insample(spark, sf_dir):
     return tune.over_folds(_grid(spark, sf_dir, True)).select(F.col("n").cast("long"), "q", F.round("xent", 6).alias("xent"))
 
 
+@query()
+def w2_tuning_grid(spark, sf_dir):
+    """The whole grid, to order 8, over a bounded sample of pages; with the best q of each order marked."""
+    ns, qs = [1, 2, 3, 4, 6, 8], [0.0, 0.1, 0.3, 0.5, 0.6, 0.7, 0.9, 0.95, 1.0]
+    sample = model.training_pages(_pages(spark, sf_dir), 2 * model.TRAIN_PAGES, 0, 9)
+    means = tune.over_folds(tune.grid(tune.fold_counts(ngrams.corpus_segments(sample), 8), 8, ns, qs, SIZE))
+    top = tune.best_q_per_n(means).select("n", F.col("q").alias("best_q"))
+    return means.join(F.broadcast(top), "n").select("n", "q", "xent", (F.col("q") == F.col("best_q")).alias("best"))
+
+
 # ---- workloads: alignment runs in Python, so these have no SQL --------------------------------------------------------------------
 
 

@@ -117,6 +117,26 @@ for _name, _fn, _sql in (
     query(f"select doc_id, {_sql} as folded from documents", _name)(_run)
 
 
+_ALPHABETS = (
+    ("full", alphabet.fold_none, "text"),
+    ("latin1", alphabet.fold_ranges, r"regexp_replace(text, '[^\x20-\x7E\x{A1}-\x{FF}]', '~', 'g')"),
+    ("tilde", alphabet.fold_tilde, Q.fold_tilde("text")),
+    ("translit", alphabet.fold_translit, Q.fold_tilde(f"replace(translate(text, '{alphabet.MARKED}', '{alphabet.PLAIN}'), 'ß', 'ss')")),
+    ("nonlexical", alphabet.fold_nonlexical, Q.fold_nonlexical("text")),
+)
+
+
+@query(f"with {Q.gold_rows('g')}, " + ", ".join(Q.grams(f"x_{a}", "g", "doc_id", f, 3) for a, _, f in _ALPHABETS) + " " + " union all ".join(f"select '{a}' as alphabet, count(distinct hist || ch)::bigint as n_grams, count(distinct ch)::bigint as n_chars, count(*)::bigint as n from x_{a}" for a, _, _ in _ALPHABETS))
+def alphabet_sparseness(spark, sf_dir):
+    """Distinct 3-grams under each alphabet: what folding saves against full Unicode."""
+    segs, out = segments.rows(gold.gold_segments(table(spark, sf_dir, "pages"))), None
+    for name, fold, _ in _ALPHABETS:
+        counts = ngrams.count_grams(segs.withColumn("folded", fold(F.col("text"))), 3)
+        one = counts.agg(F.count(F.lit(1)).alias("n_grams"), F.count_distinct("ch").alias("n_chars"), F.sum("cnt").alias("n")).select(F.lit(name).alias("alphabet"), "n_grams", "n_chars", "n")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query(f"with {Q.page_rows('s')}, {Q.gold_rows('g')} select s.doc_id, s.seg_no, s.kind, s.text, exists(select 1 from g where g.doc_id = s.doc_id and g.text = s.text) as in_gold from s")
 def gold_membership(spark, sf_dir):
     return gold.inside_gold(table(spark, sf_dir, "pages")).withColumn("seg_no", F.col("seg_no").cast("long"))
