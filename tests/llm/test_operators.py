@@ -220,6 +220,14 @@ def test_shingles_by_stretches(monkeypatch):
     assert (shingles.shingles(text) == whole).all() and len(whole) == len({tuple(text.split()[i : i + 3]) for i in range(2998)})
 
 
+def test_pieces():
+    for n in (0, 1, 255, 256, 257, 5000):
+        tokens = np.unique(shingles.mixed(np.arange(n, dtype=np.uint64)))
+        bits, parts = near_dup.pieces_of(tokens)
+        assert (np.concatenate([p for _, p in parts]) == tokens).all() and all((p >> np.uint64(64 - bits) == k).all() for k, p in parts if bits)
+        assert max(map(len, (p for _, p in parts))) <= 2 * near_dup.PIECE
+
+
 def test_components(spark):
     rng = random.Random(5)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(170)] + [(1000 + i, 1001 + i) for i in range(60)]
