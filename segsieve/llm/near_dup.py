@@ -4,7 +4,7 @@ Documents with one set of shingles form a class; the join links classes whose se
 Under any total order of tokens, two such sets share a token among the first `n - ceil(n * num / den) + 1` of each, their
 prefixes. Several orders are used: all put frequent tokens last, by counts over the whole table, and shuffle the rest in their own way.
 
-1. Token counts over all rows, in 2^21 cells: what is sent back is of fixed size.
+1. Token counts over all rows, in 2^23 cells: what is sent back is of fixed size.
 2. For each class its prefixes under three orders, and the number of its tokens in each of 128 cells.
 3. Stars: classes with one first token under an order are tried against the class with the smallest doc_id there; then, within tokens of
    many classes, each class against the one that seems closest. Links that hold give labels: two classes with one label
@@ -12,7 +12,7 @@ prefixes. Several orders are used: all put frequent tokens last, by counts over
 4. Classes with different labels that share a prefix token of the first order become pairs if sizes and positions allow it. Tokens of up to `FEW`
    classes are joined; those of more are cut into blocks, and each two blocks are compared in numpy, which lets a pair
    through only if cell counts do not rule it out: no row is made for the others, and no group lands in one task.
-5. Pairs must also share prefix tokens under the other orders, and pass the cell counts; the rest are verified on whole sets.
+5. Pairs must also pass the cell counts and share prefix tokens under the other orders; the rest are verified on whole sets.
 6. Components of all links.
 
 Every filter is exact: no pair of similar sets is lost, however frequent a token or large a group. Tokens are 64-bit hashes, two sets in a
@@ -39,7 +39,8 @@ from segsieve.llm.shingles import mixed, set_key, shingles
 WIDTH = 3
 NUM, DEN = 9, 10
 #: Cells of the token counts; cells of the counts kept for each set.
-LEVEL_CELLS = 1 << 21
+LEVEL_BITS = 23
+LEVEL_CELLS = 1 << LEVEL_BITS
 SET_CELLS = 128
 #: Counters in one row when counts are added up.
 CHUNK = 1 << 15
@@ -51,6 +52,8 @@ BLOCK = 256
 BACK = 16
 #: Tables of keys of at most so many rows are sent to all executors; larger ones are joined by shuffle.
 SENT_ROWS = 200_000
+#: Tokens of a set in one row, about.
+PIECE = 256
 #: Classes that a worker remembers as having sent already.
 REMEMBERED = 500_000
 
@@ -61,28 +64,32 @@ def levels(docs: DataFrame, width: int = WIDTH) -> np.ndarray:
     """log2 of the number of tokens in each cell, over all rows."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total, held, size = np.zeros(LEVEL_CELLS, np.int64), [], 0
+        total, held, size = np.zeros(LEVEL_CELLS, np.uint32), [], 0
+
+        def settle() -> None:
+            places, counts = np.unique(np.concatenate(held), return_counts=True)
+            total[places] += counts.astype(np.uint32)
+            held.clear()
+
         for batch in batches:
             for text in batch.column(0).cast(pa.binary()):
                 held.append(cell(shingles(text.as_py() or b"", width, False)))
                 size += len(held[-1])
                 if size > 1 << 20:
-                    total += np.bincount(np.concatenate(held), minlength=LEVEL_CELLS)
-                    held, size = [], 0
+                    settle()
+                    size = 0
         if held:
-            total += np.bincount(np.concatenate(held), minlength=LEVEL_CELLS)
-        yield from chunks(total)
-
-    def chunks(total: np.ndarray) -> Iterator[pa.RecordBatch]:
+            settle()
         for k in range(0, LEVEL_CELLS, CHUNK):
-            if total[k : k + CHUNK].any():
-                yield pa.RecordBatch.from_pydict({"chunk": [k], "counts": [total[k : k + CHUNK].astype(np.int64 if total.max() >> 31 else np.int32).tobytes()]})
+            part = total[k : k + CHUNK]
+            if (most := part.max()) > 0:
+                yield pa.RecordBatch.from_pydict({"chunk": [k], "counts": [part.astype(np.uint8 if most < 256 else np.uint32).tobytes()]})
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
         for batch in batches:
             for k, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                one = np.frombuffer(raw, np.int64 if len(raw) == 8 * CHUNK else np.int32).astype(np.int64)
+                one = np.frombuffer(raw, np.uint8 if len(raw) == CHUNK else np.uint32).astype(np.int64)
                 sums[k] = sums[k] + one if k in sums else one
         for k, v in sums.items():
             yield pa.RecordBatch.from_pydict({"chunk": [k], "level": [np.log2(v + 1).astype(np.uint8).tobytes()]})
@@ -95,7 +102,7 @@ def levels(docs: DataFrame, width: int = WIDTH) -> np.ndarray:
 
 
 def cell(tokens: np.ndarray) -> np.ndarray:
-    return (tokens >> _U(64 - 21)).astype(np.int64)
+    return (tokens >> _U(64 - LEVEL_BITS)).astype(np.int64)
 
 
 def prefix_size(n: int, num: int = NUM, den: int = DEN) -> int:
@@ -103,7 +110,10 @@ def prefix_size(n: int, num: int = NUM, den: int = DEN) -> int:
 
 
 def prefixes(tokens: np.ndarray, level: np.ndarray, num: int, den: int) -> list[np.ndarray]:
-    """The first tokens of a set under each order, in that order: rarer cells first, then by a hash of the order's own."""
+    """The first tokens of a set under each order, in that order: rarer cells first, then by a hash of the order's own.
+
+    Of the later orders half of each token's bits are kept: prefixes that meet still meet.
+    """
     p = prefix_size(len(tokens), num, den)
     high = level[cell(tokens)].astype(_U) << _U(58)
     out = []
@@ -111,7 +121,7 @@ def prefixes(tokens: np.ndarray, level: np.ndarray, num: int, den: int) -> list[
         key = high | (mixed(tokens, 21 + k) >> _U(6))
         first = np.argpartition(key, p - 1)[:p] if p < len(key) else np.arange(len(key))
         out.append(tokens[first[np.argsort(key[first])]].view(np.int64))
-    return out
+    return [out[0], *(x.astype(np.int32) for x in out[1:])]
 
 
 def set_cells(tokens: np.ndarray) -> bytes:
@@ -126,7 +136,7 @@ def may_link(n_a: np.ndarray, n_b: np.ndarray, apart: np.ndarray, num: int, den:
     return (whole - apart) * den >= (whole + apart) * num
 
 
-INFO = "doc_id long, mark long, n long, c long, cells binary, p1 array<long>, p2 array<long>, p3 array<long>"
+INFO = "doc_id long, mark long, n long, c long, cells binary, p1 array<long>, p2 array<int>, p3 array<int>"
 
 
 def described(docs: DataFrame, level: np.ndarray, width: int, num: int, den: int) -> DataFrame:
@@ -135,7 +145,7 @@ def described(docs: DataFrame, level: np.ndarray, width: int, num: int, den: int
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
-        longs = pa.list_(pa.int64())
+        kinds = [pa.list_(pa.int64())] + [pa.list_(pa.int32())] * (ORDERS - 1)
         for batch in batches:
             ids, marks, texts = (batch.column(k) for k in range(3))
             for at in range(0, len(batch), 256):
@@ -153,7 +163,7 @@ def described(docs: DataFrame, level: np.ndarray, width: int, num: int, den: int
                     cells.append(set_cells(tokens) if fresh else None)
                     for column, made in zip(first, prefixes(tokens, sent.value, num, den) if fresh else (None,) * ORDERS, strict=True):
                         column.append(made)
-                yield pa.RecordBatch.from_arrays([ids.slice(at, 256), marks.slice(at, 256), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(cells, pa.binary()), *[pa.array(x, longs) for x in first]], names=["doc_id", "mark", "n", "c", "cells", "p1", "p2", "p3"])
+                yield pa.RecordBatch.from_arrays([ids.slice(at, 256), marks.slice(at, 256), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(cells, pa.binary()), *[pa.array(x, kind) for x, kind in zip(first, kinds, strict=True)]], names=["doc_id", "mark", "n", "c", "cells", "p1", "p2", "p3"])
 
     return docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("mark"), "text").mapInArrow(run, INFO)
 
@@ -166,15 +176,19 @@ def _ids(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.explode(F.array("a", "b")).alias("c")).distinct()
 
 
-def passed(pairs: DataFrame, info: DataFrame, num: int, den: int) -> DataFrame:
-    """The pairs whose prefixes meet under every other order and whose cell counts do not rule out a link."""
-    wanted = written(_ids(pairs), "wanted")
-    facts = written(info.where("cells is not null").select("c", "n", "cells", "p2", "p3").join(_sent(wanted), "c", "left_semi").dropDuplicates(["c"]), "facts")
+def _facts(pairs: DataFrame, info: DataFrame, columns: list[str], name: str) -> DataFrame:
+    """pairs with columns of both classes, as k_a and k_b."""
+    wanted = _sent(written(_ids(pairs), f"{name}-ids"))
+    facts = written(info.where("cells is not null").select("c", *columns).join(wanted, "c", "left_semi").dropDuplicates(["c"]), name)
+
+    def side(end: str) -> DataFrame:
+        return facts.select(F.col("c").alias(end), *[F.col(k).alias(f"{k}_{end}") for k in columns])
 
-    def side(name: str) -> DataFrame:
-        return facts.select(F.col("c").alias(name), *[F.col(k).alias(f"{k}_{name}") for k in ("n", "cells", "p2", "p3")])
+    return pairs.join(side("a"), "a").join(side("b"), "b")
 
-    both = pairs.join(side("a"), "a").join(side("b"), "b").where(F.arrays_overlap("p2_a", "p2_b") & F.arrays_overlap("p3_a", "p3_b")).select("a", "b", "n_a", "n_b", "cells_a", "cells_b")
+
+def passed(pairs: DataFrame, info: DataFrame, num: int, den: int) -> DataFrame:
+    """The pairs whose cell counts do not rule out a link and whose prefixes meet under every other order. The lighter filter comes first."""
 
     def screen(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -185,41 +199,67 @@ def passed(pairs: DataFrame, info: DataFrame, num: int, den: int) -> DataFrame:
             keep = may_link(n_a, n_b, np.abs(x - y).sum(axis=1), num, den)
             yield pa.RecordBatch.from_arrays([pa.array(a[keep]), pa.array(b[keep])], names=["a", "b"])
 
-    return both.mapInArrow(screen, "a long, b long")
+    both = _facts(pairs, info, ["n", "cells"], "cells").where(_sizes(F.col("n_a"), F.col("n_b"), num, den))
+    close = written(both.select("a", "b", "n_a", "n_b", "cells_a", "cells_b").mapInArrow(screen, "a long, b long"), "close")
+    return _facts(close, info, ["p2", "p3"], "prefixes").where(F.arrays_overlap("p2_a", "p2_b") & F.arrays_overlap("p3_a", "p3_b")).select("a", "b")
+
+
+def pieces_of(tokens: np.ndarray) -> tuple[int, list[tuple[int, np.ndarray]]]:
+    """Bits, and the parts of an increasing set by its tokens' top bits, about `PIECE` tokens each."""
+    bits = max(0, (len(tokens) - 1).bit_length() - PIECE.bit_length() + 1) if len(tokens) else 0
+    if not bits:
+        return 0, [(0, tokens)]
+    top = tokens >> _U(64 - bits)
+    cuts = np.searchsorted(top, np.arange(2**bits + 1, dtype=_U))
+    return bits, [(k, tokens[cuts[k] : cuts[k + 1]]) for k in range(2**bits) if cuts[k] < cuts[k + 1]]
 
 
 def verified(pairs: DataFrame, docs: DataFrame, info: DataFrame, width: int, num: int, den: int) -> DataFrame:
-    """The pairs whose whole sets are similar."""
+    """The pairs whose whole sets are similar. Sets travel in pieces, so that a row stays small however long a text is."""
     wanted = written(_ids(pairs), "verify")
     marks = written(info.select("c", "mark").join(_sent(wanted), "c", "left_semi").groupBy("c").agg(F.min("mark").alias("mark")), "marks")
+    schema = pa.schema([("c", pa.int64()), ("n", pa.int64()), ("bits", pa.int32()), ("piece", pa.int32()), ("tokens", pa.binary())])
 
     def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple] = []
         for batch in batches:
-            for at in range(0, len(batch), 128):
-                sets = [shingles(t.as_py() or b"", width) for t in batch.column(0).slice(at, 128).cast(pa.binary())]
-                keys = [set_key(s)[0] if len(s) else None for s in sets]
-                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["c", "tokens"])
+            for text in batch.column(0).cast(pa.binary()):
+                tokens = shingles(text.as_py() or b"", width)
+                if len(tokens):
+                    bits, parts = pieces_of(tokens)
+                    c = set_key(tokens)[0]
+                    held += [(c, len(tokens), bits, k, part.tobytes()) for k, part in parts]
+                if len(held) >= 1024:
+                    yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*held, strict=True), schema, strict=True)], schema=schema)
+                    held = []
+        if held:
+            yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*held, strict=True), schema, strict=True)], schema=schema)
 
     texts = docs.select("text", F.xxhash64("text").alias("mark")).join(_sent(marks.select("mark").distinct()), "mark", "left_semi").dropDuplicates(["mark"]).select("text")
-    sets = written(texts.mapInArrow(whole, "c long, tokens binary").where("c is not null").dropDuplicates(["c"]), "sets")
+    sets = written(texts.mapInArrow(whole, "c long, n long, bits int, piece int, tokens binary"), "sets")
+    heads = sets.select("c", "n", "bits").distinct()
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            kept = []
-            for a, b, x, y in zip(*(batch.column(k) for k in range(4)), strict=True):
-                x, y = np.frombuffer(x.as_py(), _U), np.frombuffer(y.as_py(), _U)
-                common = len(np.intersect1d(x, y, assume_unique=True))
-                if common * den >= (len(x) + len(y) - common) * num:
-                    kept.append((a.as_py(), b.as_py()))
-            yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in kept], pa.int64()), pa.array([k[1] for k in kept], pa.int64())], names=["a", "b"])
+            common = [len(np.intersect1d(np.frombuffer(x.as_py(), _U), np.frombuffer(y.as_py(), _U), assume_unique=True)) for x, y in zip(batch.column(4), batch.column(5), strict=True)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(common, pa.int64())], names=["a", "b", "n_a", "n_b", "common"])
+
+    def ends(end: str) -> DataFrame:
+        return heads.select(F.col("c").alias(end), F.col("n").alias(f"n_{end}"), F.col("bits").alias(f"bits_{end}"))
+
+    def side(end: str, tokens: str) -> DataFrame:
+        return sets.select(F.col("c").alias(end), F.col("piece").alias(f"piece_{end}"), F.col("tokens").alias(tokens))
 
-    left, right = sets.select(F.col("c").alias("a"), F.col("tokens").alias("x")), sets.select(F.col("c").alias("b"), F.col("tokens").alias("y"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(check, "a long, b long")
+    each = pairs.join(ends("a"), "a").join(ends("b"), "b").withColumn("piece", F.explode(F.sequence(F.lit(0), F.expr("shiftleft(1, greatest(bits_a, bits_b)) - 1"))))
+    each = each.select("a", "b", "n_a", "n_b", *[F.expr(f"shiftright(piece, greatest(bits_a, bits_b) - bits_{e})").alias(f"piece_{e}") for e in "ab"])
+    rows = each.join(side("a", "x"), ["a", "piece_a"]).join(side("b", "y"), ["b", "piece_b"]).select("a", "b", "n_a", "n_b", "x", "y")
+    found = rows.mapInArrow(check, "a long, b long, n_a long, n_b long, common long").groupBy("a", "b", "n_a", "n_b").agg(F.sum("common").alias("common"))
+    return found.where(F.col("common") * den >= (F.col("n_a") + F.col("n_b") - F.col("common")) * num).select("a", "b")
 
 
 def stars(info: DataFrame) -> DataFrame:
     """Pairs of a class and the one with the smallest doc_id among those with the same first token, for each order."""
-    firsts = info.where("cells is not null").select("c", "doc_id", F.posexplode(F.array(*[F.element_at(f"p{k + 1}", 1) for k in range(ORDERS)])).alias("k", "token"))
+    firsts = info.where("cells is not null").select("c", "doc_id", F.posexplode(F.array(*[F.element_at(f"p{k + 1}", 1).cast("long") for k in range(ORDERS)])).alias("k", "token"))
     centre = firsts.groupBy("k", "token").agg(F.min(F.struct(F.coalesce("doc_id", F.lit(2**63 - 1)).alias("d"), "c"))["c"].alias("centre"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
     return firsts.join(centre, ["k", "token"]).where("c <> centre").select(F.least("c", "centre").alias("a"), F.greatest("c", "centre").alias("b")).distinct()
 
@@ -238,7 +278,7 @@ def shared_tokens(info: DataFrame) -> DataFrame:
     """token, c, n, i, m: prefix tokens of the first order that m > 1 classes have."""
     tokens = info.where("p1 is not null").select("c", "n", F.posexplode("p1").alias("i", "token")).repartition(F.col("token"))
     each = tokens.groupBy("token", "c").agg(F.min("n").alias("n"), F.min("i").alias("i"))
-    return each.join(each.groupBy("token").agg(F.count(F.lit(1)).alias("m")).where("m > 1"), "token")
+    return each.withColumn("m", F.count(F.lit(1)).over(Window.partitionBy("token"))).where("m > 1")
 
 
 def labelled(rows: DataFrame, labels: DataFrame) -> DataFrame:
