@@ -86,7 +86,7 @@ def decode_numeric(col: Column) -> Column:
 
     def piece(p: Column) -> Column:
         digits = F.regexp_extract(p, "^([0-9]{1,7}|[xX][0-9a-fA-F]{1,6});", 1)
-        hexed = F.when(F.lower(F.substring(digits, 1, 1)) == "x", F.expr("1")).isNotNull()
+        hexed = F.lower(F.substring(digits, 1, 1)) == "x"
         code = F.when(hexed, F.conv(F.substring(digits, 2, 7), 16, 10)).otherwise(F.conv(digits, 10, 10)).cast("long")
         good = (digits != "") & (code > 0) & (code < 0x110000) & ~code.between(0xD800, 0xDFFF)
         char = F.decode(F.unhex(F.lpad(F.hex(F.when(good, code).otherwise(F.lit(32).cast("long"))), 8, "0")), "UTF-32")

@@ -55,16 +55,16 @@ def test_weights():
 
 @pytest.mark.parametrize("n", [1, 2, 3, 4])
 def test_probabilities_sum_to_one(spark, n):
+    """After every history with renormalised weights; else after histories that were seen at every length, and at most one after others."""
     rng = random.Random(n)
     texts = ["".join(rng.choice("abc ") for _ in range(30)) for _ in range(20)]
     counts = ngrams.count_pair(corpus(spark, texts, texts[:10]), n).toPandas()
+    start, strange = "\x02" * (n - 1), "z" * (n - 1)
     for unseen in ("zero", "renorm"):
         p = model.pair_of(counts, n, 0.6, alphabet.LEXICAL, unseen).clean
-        for hist in ("abc "[:1] * (n - 1), "\x02" * (n - 1), "zzz"[: n - 1]):
-            grams = model._keys(pd.Series([hist + chr(c) for c in range(32, 127)]), n)
-            total = p.prob(grams).sum()
-            seen = any(hist[k:] in "|".join(texts[:10]) for k in range(1)) or unseen == "renorm" or n == 1
-            assert total == pytest.approx(1) if seen and hist != "zzz"[: n - 1] or unseen == "renorm" else total <= 1 + 1e-9
+        total = {h: p.prob(model._keys(pd.Series([h + chr(c) for c in range(32, 127)]), n)).sum() for h in (start, strange)}
+        assert total[start] == pytest.approx(1)
+        assert total[strange] == pytest.approx(1 if unseen == "renorm" else ngrams.weights(n, 0.6)[-1])
 
 
 def test_characters_never_seen(spark):
