@@ -460,6 +460,13 @@ def test_packing(spark, odd):
     assert packing.pack(odd).count() == odd.count() and packing.pack(odd.limit(0)).count() == 0
 
 
+def test_written_and_forgotten(spark):
+    common.forget(spark)
+    df = common.written(spark.range(5).toDF("v"), "five")
+    assert sorted(r.v for r in df.collect()) == list(range(5)) and df.count() == 5
+    assert common.forget(spark) == 1 and common.forget(spark) == 0
+
+
 def test_ranked(spark):
     df = spark.range(1000).selectExpr("id % 3 as g", "id as v", "id div 100 as b")
     got = common.ranked(df, ["g"], "b", ["v"]).collect()
