@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from segsieve.llm.common import free, written
+from segsieve.llm.common import batches_of, free, written
 from segsieve.llm.components import components
 from segsieve.llm.shingles import mixed, set_key, shingles
 
@@ -52,6 +52,8 @@ BLOCK = 256
 BACK = 16
 #: Tables of keys of at most so many rows are sent to all executors; larger ones are joined by shuffle.
 SENT_ROWS = 200_000
+#: Rows of an Arrow batch: texts and sets may be long.
+BATCH_ROWS = 500
 #: Tokens of a set in one row, about.
 PIECE = 256
 #: Classes that a worker remembers as having sent already.
@@ -343,18 +345,19 @@ def block_pairs(shared: DataFrame, info: DataFrame, labels: DataFrame, num: int,
 
 def similar(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> tuple[DataFrame, DataFrame]:
     """(documents: doc_id, mark, n, c; links: a, b): each document's class, and enough verified links to connect every component."""
-    info = written(described(docs, levels(docs, width), width, num, den), "sets-described")
-
-    def linked(pairs: DataFrame, name: str) -> DataFrame:
-        some = written(passed(written(pairs.distinct(), f"{name}-pairs"), info, num, den), f"{name}-passed")
-        return written(verified(some, docs, info, width, num, den), f"{name}-links")
-
-    links = linked(stars(info), "star")
-    labels = components(links)
-    shared = written(shared_tokens(info), "shared-tokens")
-    links = links.unionByName(linked(block_pairs(shared, info, labels, num, den, True), "nearest"))
-    labels = components(links)
-    return info, links.unionByName(linked(few_pairs(shared, labels, num, den).unionByName(block_pairs(shared, info, labels, num, den, False)), "other"))
+    with batches_of(docs.sparkSession, BATCH_ROWS):
+        info = written(described(docs, levels(docs, width), width, num, den), "sets-described")
+
+        def linked(pairs: DataFrame, name: str) -> DataFrame:
+            some = written(passed(written(pairs.distinct(), f"{name}-pairs"), info, num, den), f"{name}-passed")
+            return written(verified(some, docs, info, width, num, den), f"{name}-links")
+
+        links = linked(stars(info), "star")
+        labels = components(links)
+        shared = written(shared_tokens(info), "shared-tokens")
+        links = links.unionByName(linked(block_pairs(shared, info, labels, num, den, True), "nearest"))
+        labels = components(links)
+        return info, links.unionByName(linked(few_pairs(shared, labels, num, den).unionByName(block_pairs(shared, info, labels, num, den, False)), "other"))
 
 
 def near_duplicates(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> DataFrame:
