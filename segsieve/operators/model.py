@@ -17,8 +17,6 @@ from segsieve.operators import gold, ngrams
 
 FLOOR = -1e9
 DEFAULTS, TUNED = (3, 0.5), (6, 0.6)
-#: Pages that models are trained on: more does not help, and the counts that reach the driver stay bounded.
-TRAIN_PAGES = 400
 BASE = 256
 DENSE_ORDER = 3
 
@@ -156,14 +154,14 @@ def pair_of(counts: pd.DataFrame, n: int, q: float, alphabet: Alphabet = LEXICAL
     return Pair(made[0], made[1], alphabet.name, n, q, int((dirty < 0).sum()))
 
 
-def training_pages(pages: DataFrame, n_pages: int = TRAIN_PAGES, first: int = 0, last: int = 4) -> DataFrame:
-    """A bounded sample of the pages of some folds, in the order of a hash of their ids."""
-    f = gold.fold(F.col("page_id"))
-    return pages.where(f.between(first, last)).orderBy(F.md5(F.col("page_id").cast("string").cast("binary"))).limit(n_pages)
+def training_pages(pages: DataFrame, n_pages: int | None = None, first: int = 0, last: int = 4) -> DataFrame:
+    """All pages of some folds; where a number is given, so many of them in the order of a hash of their ids."""
+    some = pages.where(gold.fold(F.col("page_id")).between(first, last))
+    return some if n_pages is None else some.orderBy(F.md5(F.col("page_id").cast("string").cast("binary"))).limit(n_pages)
 
 
 def train(pages: DataFrame, n: int = 3, q: float = 0.5, alphabet: Alphabet = LEXICAL, unseen: str = "zero") -> Pair:
-    """Both models from pages with their gold. The counts on the driver have at most as many rows as the pages have characters."""
+    """Both models from pages with their gold. Spark counts; the driver gets one row for each distinct n-gram, which alphabet and order bound."""
     return pair_of(ngrams.count_pair(ngrams.corpus_segments(pages, alphabet), n).toPandas(), n, q, alphabet, unseen)
 
 

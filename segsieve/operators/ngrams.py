@@ -8,11 +8,12 @@ from pyspark.sql import functions as F
 from segsieve.functions.alphabet import LEXICAL, PAD, Alphabet
 from segsieve.operators import gold
 
+SENT_ORDER = 3
 
 def grams(folded: Column, n: int) -> Column:
     """array<string>: the n characters that end at each character, with pads before the first."""
     padded = F.concat(F.lit(PAD * (n - 1)), folded)
-    return F.when(F.length(folded) > 0, F.transform(F.sequence(F.lit(1), F.length(folded)), lambda i: F.substring(padded, i, F.lit(n)))).otherwise(F.array().cast("array<string>"))
+    return F.regexp_extract_all(padded, F.lit(f"(?s)(?=(.{{{n}}}))."), F.lit(1))
 
 
 def split_gram(df: DataFrame, n: int, column: str = "g") -> DataFrame:
@@ -96,6 +97,11 @@ def weights(n: int, q: float) -> list[float]:
     return [p / sum(powers) for p in powers]
 
 
+def _sent(df: DataFrame, k: int) -> DataFrame:
+    """Rows by n-grams of order k: broadcast where the alphabet bounds them, else left to the planner."""
+    return F.broadcast(df) if k <= SENT_ORDER else df
+
+
 def smoothed(counts: DataFrame, n: int, q: float, size: int) -> DataFrame:
     """hist, ch, p of the seen n-grams of the highest order, interpolated over all orders."""
     probs = probabilities(orders(counts, n), size)
@@ -104,7 +110,7 @@ def smoothed(counts: DataFrame, n: int, q: float, size: int) -> DataFrame:
     for j, w in enumerate(weights(n, q)):
         k = n - j
         one = probs.where(F.col("k") == k).select(F.col("hist").alias("_h"), F.col("ch").alias("_c"), F.col("p").alias(f"p{k}"))
-        out = out.join(F.broadcast(one), (F.expr(f"right(hist, {k - 1})") == F.col("_h")) & (F.col("ch") == F.col("_c")), "left").drop("_h", "_c")
+        out = out.join(_sent(one, k), (F.expr(f"right(hist, {k - 1})") == F.col("_h")) & (F.col("ch") == F.col("_c")), "left").drop("_h", "_c")
         total = total + w * F.coalesce(f"p{k}", F.lit(0.0))
     return out.select("hist", "ch", total.alias("p"))
 
@@ -117,11 +123,11 @@ def gram_scores(wanted: DataFrame, counts: DataFrame, n: int, q: float, size: in
     for j, w in enumerate(weights(n, q)):
         k = n - j
         one = ordered.where(F.col("k") == k).select(F.col("hist").alias("_h"), F.col("ch").alias("_c"), F.col("cnt").alias(f"c{k}"), F.col("total").alias(f"t{k}"))
-        out = out.join(F.broadcast(one.drop(f"t{k}")), (F.expr(f"right(hist, {k - 1})") == F.col("_h")) & (F.col("ch") == F.col("_c")), "left").drop("_h", "_c")
+        out = out.join(_sent(one.drop(f"t{k}"), k), (F.expr(f"right(hist, {k - 1})") == F.col("_h")) & (F.col("ch") == F.col("_c")), "left").drop("_h", "_c")
         if k == 1:
             continue
         known = one.select("_h", f"t{k}").distinct()
-        out = out.join(F.broadcast(known), F.expr(f"right(hist, {k - 1})") == F.col("_h"), "left").drop("_h")
+        out = out.join(_sent(known, k), F.expr(f"right(hist, {k - 1})") == F.col("_h"), "left").drop("_h")
         total = total + w * F.coalesce(F.col(f"c{k}") / F.col(f"t{k}"), F.lit(0.0))
         mass = mass + F.when(F.col(f"t{k}").isNotNull(), w).otherwise(0.0)
     out = out.crossJoin(F.broadcast(whole))
@@ -134,4 +140,4 @@ def log_prob(segs: DataFrame, counts: DataFrame, n: int, q: float, size: int, ke
     """keys, natural logarithm of each segment's probability: the relational path."""
     each = explode_grams(segs, n, keys)
     scored = gram_scores(each.select("hist", "ch").distinct(), counts, n, q, size).withColumn("_l", F.when(F.col("p") > 0, F.log("p")).otherwise(-1e9))
-    return each.join(F.broadcast(scored.drop("p")), ["hist", "ch"]).groupBy(*keys).agg(F.sum("_l").alias(out))
+    return each.join(_sent(scored.drop("p"), n), ["hist", "ch"]).groupBy(*keys).agg(F.sum("_l").alias(out))

@@ -303,10 +303,9 @@ def xent_insample(spark, sf_dir):
 
 @query()
 def w2_tuning_grid(spark, sf_dir):
-    """The whole grid, to order 8, over a bounded sample of pages; with the best q of each order marked."""
+    """Orders to 8 over all pages, with the best q of each order marked."""
     ns, qs = [1, 2, 3, 4, 6, 8], [0.0, 0.1, 0.3, 0.5, 0.6, 0.7, 0.9, 0.95, 1.0]
-    sample = model.training_pages(_pages(spark, sf_dir), 2 * model.TRAIN_PAGES, 0, 9)
-    means = tune.over_folds(tune.grid(tune.fold_counts(ngrams.corpus_segments(sample), 8), 8, ns, qs, SIZE))
+    means = tune.over_folds(tune.grid(_fold_counts(spark, sf_dir, 8), 8, ns, qs, SIZE))
     top = tune.best_q_per_n(means).select("n", F.col("q").alias("best_q"))
     return means.join(F.broadcast(top), "n").select("n", "q", "xent", (F.col("q") == F.col("best_q")).alias("best"))
 
@@ -332,8 +331,7 @@ def all_systems(pages: DataFrame, lexical, nonlexical, key=None, text: bool = Fa
 def internal_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     """File scores of four systems by cross-validation: each page is scored by the models that did not see its fold, in one pass."""
     pages = _pages(spark, sf_dir)
-    sample = model.training_pages(pages, 2 * model.TRAIN_PAGES, 0, 9)
-    lexical, nonlexical = (model.train_folds(sample, N, QQ, a) for a in (alphabet.LEXICAL, alphabet.NONLEXICAL))
+    lexical, nonlexical = (model.train_folds(pages, N, QQ, a) for a in (alphabet.LEXICAL, alphabet.NONLEXICAL))
     own = gold.fold(F.col("page_id")).cast("string")
     return evaluate.with_scores(evaluate.aligned(all_systems(pages, lexical, nonlexical, own)))
 
@@ -400,7 +398,8 @@ def align_lcs(spark, sf_dir):
     return a.withColumnRenamed("n_match", "n_difflib").join(b.select("doc_id", F.col("n_match").alias("n_lcs")), "doc_id")
 
 
-LEARNING = [1, 2, 5, 10, 20, 40, 80, 400]
+#: Numbers of pages; None stands for all.
+LEARNING = [1, 2, 5, 10, 20, 40, 80, 400, None]
 
 
 @query()
@@ -410,17 +409,17 @@ def w8_learning_curve(spark, sf_dir):
     test = pages.where(TEST)
     truth, out = gold.gold_segments(test), None
     for size in LEARNING:
-        one = baselines.compared(f"{size:04d}", baselines.full(test, model.train(model.training_pages(pages, size))), truth)
+        one = baselines.compared("all" if size is None else f"{size:04d}", baselines.full(test, model.train(model.training_pages(pages, size))), truth)
         out = one if out is None else out.unionByName(one)
     return evaluate.micro(evaluate.aligned(out)).withColumnRenamed("system", "n_pages")
 
 
 def accuracy_grid(spark: SparkSession, sf_dir: str, ns: list[int], qs: list[float]) -> DataFrame:
     pages = _pages(spark, sf_dir)
-    test, sample = pages.where(TEST), model.training_pages(pages)
+    test, training = pages.where(TEST), model.training_pages(pages)
     truth, out = gold.gold_segments(test), None
     for n in ns:
-        counts = ngrams.count_pair(ngrams.corpus_segments(sample), n).toPandas()
+        counts = ngrams.count_pair(ngrams.corpus_segments(training), n).toPandas()
         for q in qs:
             one = baselines.compared(f"{n}/{q}", baselines.full(test, model.pair_of(counts, n, q)), truth)
             out = one if out is None else out.unionByName(one)
