@@ -45,6 +45,11 @@ def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.line_report(table(spark, sf_dir, "documents"))
 
 
+def op8_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Line dedup that misses no repeated run of lines with over 50 words; the SQL of `op8_line_dedup` fixes the chunks alone."""
+    return line_dedup.line_report(table(spark, sf_dir, "documents"), exact=True)
+
+
 def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.token_report(table(spark, sf_dir, "documents"))
 
@@ -54,7 +59,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_decontamination, op2_media, op3_sharding, op4_near_dup, op5_toxicity, op6_quality, op7_preference, op8_line_dedup, op9_token_counts, op10_packing)
+    f.__name__: f for f in (op1_decontamination, op2_media, op3_sharding, op4_near_dup, op5_toxicity, op6_quality, op7_preference, op8_line_dedup, op8_repeated_passages, op9_token_counts, op10_packing)
 }
 
 ORACLE: dict[str, str] = {
