@@ -261,6 +261,16 @@ def levenshtein_segments(spark, sf_dir):
     return table(spark, sf_dir, "documents").select("doc_id", F.levenshtein(head, F.reverse(head)).cast("long").alias("d"))
 
 
+@query()
+def levenshtein_lines(spark, sf_dir):
+    """Distance of every line of a document, in its whole length, to its reverse; `levenshtein_segments` and its SQL stop at 40 characters of a text."""
+    from segsieve.operators import segments
+
+    folded = alphabet.fold_tilde(F.col("text"))
+    lines = segments.rows(segments.text_segments(table(spark, sf_dir, "documents")))
+    return lines.select("doc_id", F.col("seg_no").cast("long"), F.levenshtein(folded, F.reverse(folded)).cast("long").alias("d"))
+
+
 @query("select l_returnflag, l_linestatus, round(sum(l_quantity), 2) as sum_qty, round(sum(l_extendedprice * (1 - l_discount)), 2) as revenue, round(avg(l_discount), 6) as avg_disc, count(*)::bigint as n from lineitem where l_shipdate <= timestamp '1998-09-02' group by all")
 def tpch_pricing(spark, sf_dir):
     li = table(spark, sf_dir, "lineitem").where(F.col("l_shipdate") <= F.lit("1998-09-02").cast("timestamp_ntz"))

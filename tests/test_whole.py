@@ -9,3 +9,21 @@ def test_alignment_contrast_covers_the_test_half(spark):
     got = {r.doc_id: r for r in catalog.QUERIES["align_lcs"](spark, SMALL).collect()}
     want = {r.page_id for r in spark.read.parquet(f"{SMALL}/pages.parquet").where("page_id % 10 >= 5").select("page_id").collect()}
     assert got.keys() == want and all(r.n_difflib <= r.n_lcs for r in got.values())
+
+
+def distance(a, b):
+    row = list(range(len(b) + 1))
+    for i, x in enumerate(a, 1):
+        last, row[0] = row[0], i
+        for j, y in enumerate(b, 1):
+            last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+    return row[-1]
+
+
+def test_distance_of_whole_lines(spark, tmp_path):
+    lines = ["abc", "a" * 40 + "the rest counts too", "short one", "long " * 30 + "end"]
+    rows = [(1, "\n".join(lines[:2]), "en", "s", 0), (2, "\n".join(lines[2:]), "en", "s", 0), (3, None, "en", "s", 0)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {(r.doc_id, r.seg_no): r.d for r in catalog.QUERIES["levenshtein_lines"](spark, str(tmp_path)).collect()}
+    assert got == {(1 + i // 2, 1 + i % 2): distance(x, x[::-1]) for i, x in enumerate(lines)}
+    assert all(got[2, 2] != distance(x[:40], x[:40][::-1]) for x in lines[3:])
