@@ -304,7 +304,7 @@ def xent_insample(spark, sf_dir):
 @query()
 def w2_tuning_grid(spark, sf_dir):
     """Orders to 8 over all pages, with the best q of each order marked."""
-    ns, qs = [1, 2, 3, 4, 6, 8], [0.0, 0.1, 0.3, 0.5, 0.6, 0.7, 0.9, 0.95, 1.0]
+    ns, qs = [1, 2, 3, 4, 5, 6, 7, 8], [0.0, *tune.QS]
     means = tune.over_folds(tune.grid(_fold_counts(spark, sf_dir, 8), 8, ns, qs, SIZE))
     top = tune.best_q_per_n(means).select("n", F.col("q").alias("best_q"))
     return means.join(F.broadcast(top), "n").select("n", "q", "xent", (F.col("q") == F.col("best_q")).alias("best"))
@@ -429,7 +429,7 @@ def accuracy_grid(spark: SparkSession, sf_dir: str, ns: list[int], qs: list[floa
 
 @query()
 def w9_accuracy_grid(spark, sf_dir):
-    return accuracy_grid(spark, sf_dir, [1, 2, 3, 4, 6], [0.1, 0.5, 0.9])
+    return accuracy_grid(spark, sf_dir, [1, 2, 3, 4, 5, 6], [0.1, 0.3, 0.5, 0.7, 0.9])
 
 
 @query()
