@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -12,9 +13,11 @@ from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share, as the session names it; a temporary one only where none is named."""
+    """The folder that driver and executors share, as the session names it; a temporary one only where none is named and all run on one machine."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not re.fullmatch(r"local(\[[^]]*\])?", spark.sparkContext.master):
+            raise ValueError("name a folder that driver and executors share in spark.checkpoint.dir")
         found = tempfile.mkdtemp(prefix="segsieve-")
         spark.sparkContext.setCheckpointDir(found)
         found = spark.sparkContext.getCheckpointDir()
@@ -32,6 +35,11 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def read_back(name: str, spark: SparkSession) -> DataFrame:
+    """The latest intermediate table of that name in this process."""
+    return spark.read.parquet(next(p for p in reversed(_WRITTEN) if p.rsplit("/", 1)[1].startswith(f"{name}-")))
+
+
 def forget(spark: SparkSession) -> int:
     """Deletes the intermediate tables of this process, once no DataFrame that rests on them is needed; their number."""
     jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
@@ -62,6 +70,14 @@ def free(df: DataFrame, name: str) -> str:
     return name
 
 
+def place_of(*ids: str) -> Column:
+    """The row's place in the input, as text, where an id is null; null elsewhere. Written tables keep it."""
+    none = F.lit(False)
+    for k in ids:
+        none = none | F.col(k).isNull()
+    return F.when(none, F.monotonically_increasing_id().cast("string"))
+
+
 def utf8_size(text: Column) -> Column:
     """Bytes of the UTF-8 form; none for null."""
     return F.coalesce(F.octet_length(text), F.lit(0)).cast("long")

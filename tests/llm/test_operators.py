@@ -8,6 +8,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from segsieve.llm import common, components, decontaminate, line_dedup, media, near_dup, packing, preference, quality, sharding, shingles, tokens, toxicity
 
@@ -305,38 +306,71 @@ def test_hidden_words_and_dual_descent():
 # ---- 7 ---------------------------------------------------------------------------------------------------------------------
 
 
-def test_preferences(spark):
-    rng = random.Random(7)
-    said = []
-    for c in range(60):
-        shared = c % 3
-        for t in range(rng.randint(1, 5)):
-            same = t < 2 and shared
-            said.append((c, t, ["user", "assistant"][t % 2], f"turn {t} of group {shared}" if same else prose(rng, 5)))
-    said += [(100, None, None, None), (100, 1, "assistant", ""), (101, 0, "user", "x"), (101, 0, "user", "x"), (None, 0, "user", "lost")]
-    df = spark.createDataFrame(said, "conv_id long, turn long, role string, text string")
-    got = preference.preferences(df).collect()
-    whole = preference.assembled(preference.preferences(df)).collect()
+def brute_pairs(said, other):
+    """pair_id to (prompt turns, prompt, chosen, rejected, spans of both); `other` gives each conversation's replacing text."""
     convs = {}
     for c, t, r, x in said:
         if c is not None:
             convs.setdefault(c, []).append((-1 if t is None else t, r or "", x or ""))
-    shown = {}
-    for r in got:
-        shown.setdefault(r.pair_id, {}).setdefault(r.part, []).append(r)
-        assert r.masked == (r.part == "prompt" or r.role != "assistant")
-    pairs = {p: {r.conv_id for rs in parts.values() for r in rs} for p, parts in shown.items()}
-    assert set().union(*pairs.values()) <= set(convs)
-    assert len(whole) == len(shown)
-    for w in whole:
-        chosen = "".join(f"<|{r}|>\n{x}<|end|>\n" for _, r, x in sorted(convs[w.pair_id]))
-        assert w.prompt + w.chosen == chosen
-    for parts in shown.values():
-        a = sorted((r.turn, r.rendered) for r in parts.get("chosen", []))
-        b = sorted((r.turn, r.rendered) for r in parts.get("rejected", []))
-        assert not a or not b or [x for x in a if x[0] == a[0][0]] != [x for x in b if x[0] == a[0][0]] or a[0][0] != b[0][0]
-    assert sum(1 for p in shown.values() if "prompt" in p) >= 15
-    assert preference.preferences(df.limit(0)).count() == 0
+    out = {}
+    for c, mine in convs.items():
+        last = max((r == "assistant", t, r, x) for t, r, x in mine)[1:]
+        theirs = [(t, r, other[c] if (t, r, x) == last else x) for t, r, x in mine]
+        turns = sorted({t for t, _, _ in mine})
+        fork = next((t for t in turns if sorted(x for x in mine if x[0] == t) != sorted(x for x in theirs if x[0] == t)), None)
+
+        def shown(rows, keep):
+            text, spans = "", []
+            for _, s, r in sorted((t, f"<|{r}|>\n{x}<|end|>\n", r) for t, r, x in rows if keep(t)):
+                if r == "assistant":
+                    spans.append((len(text) + len(r) + 5, len(text) + len(s)))
+                text += s
+            return text, spans
+
+        prompt = shown(mine, lambda t: fork is None or t < fork)[0]
+        (a, x), (b, y) = (shown(rows, lambda t: fork is not None and t >= fork) for rows in (mine, theirs))
+        out[c] = (prompt, a, b, x, y)
+    return out
+
+
+def test_preferences(spark, monkeypatch):
+    rng = random.Random(7)
+    said = [(c, t, ["user", "assistant"][t % 2], prose(rng, 5)) for c in range(60) for t in range(rng.randint(1, 6))]
+    said += [(100, None, None, None), (100, 1, "assistant", ""), (101, 0, "user", "x"), (101, 0, "user", "x"), (101, 1, "assistant", "y"), (101, 1, "assistant", "y"), (None, 0, "user", "lost")]
+    said += [(102, t, ["user", "assistant"][t % 2], f"long {t}") for t in range(700)] + [(103, 0, "user", "w " * 400_000), (103, 1, "assistant", "z")]
+    df = spark.createDataFrame([(*x, "clash", 1) for x in said], "conv_id long, turn long, role string, text string, part string, fork int")
+    sides = preference.contrasted(df)
+    lots = sorted({c for c, *_ in said if c is not None}, key=lambda c: (hashlib.md5(f"{preference.SEED}/{c}".encode()).hexdigest(), c))
+    lasts = {}
+    for c, t, r, x in said:
+        if c is not None:
+            lasts[c] = max(lasts.get(c, (False, -2, "", "")), (r == "assistant", -1 if t is None else t, r or "", x or ""))
+    want = brute_pairs(said, {c: lasts[lots[(k + 1) % len(lots)]][3] for k, c in enumerate(lots)})
+
+    def whole(rows):
+        got = {}
+        for r in sorted(rows, key=lambda r: (r.pair_id, r.part)):
+            p, a, b, x, y = got.get(r.pair_id, ("", "", "", [], []))
+            x += [(len(a) + s.start, len(a) + s.end) for s in r.chosen_spans]
+            y += [(len(b) + s.start, len(b) + s.end) for s in r.rejected_spans]
+            got[r.pair_id] = (p + r.prompt, a + r.chosen, b + r.rejected, x, y)
+        return got
+
+    rows_ = preference.preferences(sides).collect()
+    assert whole(rows_) == want and sum(r.pair_id == 102 for r in rows_) == 3 and len(rows_) == len(want) + 3
+    assert sum(p != "" for p, *_ in want.values()) > 0.7 * len(want)
+    monkeypatch.setattr(preference, "BLOCK", 2)
+    assert whole(preference.preferences(sides).collect()) == want
+    apart = sides.where("in_chosen").withColumn("in_rejected", F.lit(False)).unionByName(sides.where("in_rejected").withColumn("in_chosen", F.lit(False)))
+    assert whole(preference.preferences(apart).collect()) == want  # two whole conversations a pair give the same
+    assert preference.preference_report(df.limit(0)).count() == 0
+    only = preference.preferences(preference.contrasted(df.where("conv_id = 5"))).collect()
+    assert [(r.chosen, r.rejected) for r in only if r.part == min(x.part for x in only)] == [("", "")]
+
+
+def test_most_pairs_have_a_prompt(spark):
+    got = preference.preference_report(spark.read.parquet("/root/testdata/sf0.01/conversations.parquet")).collect()
+    assert len(got) == 100 and sum(r.prompt != "" for r in got) > 80 and sum(r.chosen != r.rejected for r in got) > 95
 
 
 # ---- 8 ---------------------------------------------------------------------------------------------------------------------
@@ -390,25 +424,46 @@ def test_line_dedup(spark, odd, monkeypatch):
 # ---- 9 ---------------------------------------------------------------------------------------------------------------------
 
 
-def test_token_counts(spark, odd):
-    from tokenizers import Tokenizer
-
+def test_token_counts(spark, odd, monkeypatch):
     path = tokens.default_path()
-    t = Tokenizer.from_file(path)
+    t = tokens.encoder(path)[0]
     got = tokens.token_report(odd).collect()
     assert len(got) == odd.count()
     count = {x: len(t.encode(x or "", add_special_tokens=False)) for x in {r.text for r in odd.collect()}}
     assert sorted(r.n_tokens for r in got) == sorted(count[r.text] for r in odd.collect())
-    texts = ["<|endoftext|>", "a <|endoftext|> b", "日本語 のテキスト", "it's  we'll\n\n x\r\n\ty", "\x00\x1c\x1f   z", "x " * 50_000, " " * 3000 + "y"]
-    assert tokens.lengths(texts, path) == [len(t.encode(x, add_special_tokens=False)) for x in texts]
-
-
-def test_both_encoders_agree_on_latin():
-    chars = [chr(c) for c in [*range(0x250), *range(0x2010, 0x2020)]]
-    texts = ["".join(f"{a}{b}x {a} {b}" for b in chars) for a in chars[::3]]
-    slow = [len(e) for e in tokens.encoder(tokens.default_path()).encode_batch(texts, add_special_tokens=False)]
-    quick = tokens.ranks_encoder(tokens.default_path())
-    assert [len(quick.encode_ordinary(x)) for x in texts] == slow
+    assert sorted(r.n_bytes for r in got) == sorted(len((r.text or "").encode()) for r in odd.collect())
+    rng = random.Random(20)
+    signs = ["a", "Zb", "é", "ß", "字", "かな", "。", "，", "한", " ", "  ", "\n", "\t", "\r\n", "\u00a0", "\u3000", "\u2028", "\x1c", "\x1f", "\x85", "'", "'s", "'ll", "7", "42", "!", "-", "<|endoftext|>", "<|", "🙂", "\u0301", "\x00", "\ufffd"]
+    texts = ["".join(rng.choice(signs) for _ in range(rng.randint(0, 60))) for _ in range(3000)]
+    texts += ["<|endoftext|>", "a <|endoftext|> b", "x<|endoftext|>  y", "it's  we'll\n\n x\r\n\ty", " " * 3000 + "y", "x\n" * 3000]
+    want = [len(e) for e in t.encode_batch(texts, add_special_tokens=False)]
+    for stretch, batch in ((500_000, 400_000), (1, 1), (7, 50)):
+        monkeypatch.setattr(tokens, "STRETCH", stretch)
+        monkeypatch.setattr(tokens.stretches, "__defaults__", (stretch,))
+        monkeypatch.setattr(tokens, "REMEMBERED", 100 * batch)
+        assert tokens.lengths(texts, path, batch) == want
+    with pytest.raises(ValueError):
+        tokens.with_token_counts(odd, out="score")
+
+
+def test_token_counts_of_whole_tables_and_very_long_texts(spark):
+    t = tokens.encoder(tokens.default_path())[0]
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    texts = {r.doc_id: r.text or "" for r in docs.collect()}
+    want = dict(zip(texts, map(len, t.encode_batch(list(texts.values()), add_special_tokens=False)), strict=True))
+    assert {r.doc_id: r.n_tokens for r in tokens.token_report(docs).collect()} == want
+    rng = random.Random(21)
+    han = [chr(rng.randrange(0x4E00, 0x9FA6)) for _ in range(500)]
+    long = ["".join(rng.choice(han) + ("。" if k % 40 == 39 else "") for k in range(1_700_000)), "\n".join(rng.choice(WORDS) for _ in range(900_000)), " ".join(rng.choice(WORDS) for _ in range(900_000)), "".join(rng.choice(han) for _ in range(200_000))]
+    assert all(len(list(tokens.stretches(x))) > 3 and "".join(tokens.stretches(x)) == x for x in long[:3])
+    assert len(list(tokens.stretches(long[3], 1000))) == 1  # no safe boundary: whole
+    got = tokens.lengths(long, tokens.default_path())
+    assert got == [len(t.encode(x, add_special_tokens=False)) for x in long]
+
+
+def test_groups_of_rows():
+    assert list(tokens.groups([], 5)) == [] and list(tokens.groups([3, 3, 9, 0, 0, 5], 6)) == [(0, 2), (2, 1), (3, 3)]
+    assert list(tokens.groups([100, 1], 6)) == [(0, 1), (1, 1)]
 
 
 # ---- 10 --------------------------------------------------------------------------------------------------------------------
@@ -436,30 +491,65 @@ def test_bucket_bounds():
     assert packing.best_bounds(np.array([]), np.array([]), 4) == []
 
 
-def test_packing(spark, odd):
-    rng = random.Random(10)
-    data = rows(*[prose(rng, int(rng.paretovariate(0.8) * 3)) for _ in range(500)], None, "")
-    got = packing.pack(docs_of(spark, data), budget=200).collect()
-    assert sorted(r.doc_id for r in got) == [d[0] for d in data]
+def check_places(got, length, budget):
+    """Every row once, in a full batch within the budget of tokens; bounds with the least padding."""
     batches = {}
     for r in got:
-        assert r.n_tokens == len((data[r.doc_id][1] or "").split()) <= r.bound and r.n_padding == r.bound - r.n_tokens
+        assert r.n_tokens == length[r.doc_id] <= r.bound and r.n_padding == r.bound - r.n_tokens
         batches.setdefault((r.bucket, r.batch), []).append(r)
     for v in batches.values():
         assert sorted(r.slot for r in v) == list(range(len(v))) and len({r.bound for r in v}) == 1
-        assert len(v) == 1 or len(v) * v[0].bound <= 200
+        assert len(v) == 1 or len(v) * v[0].bound <= budget
     for bucket in {b for b, _ in batches}:
         numbers = sorted(n for b, n in batches if b == bucket)
         assert numbers == list(range(len(numbers)))
-    lengths = [r.n_tokens for r in got]
-    exact = packing.pack(docs_of(spark, data), budget=200, exact=10**9).collect()
-    x, c = np.unique(lengths, return_counts=True)
-    bounds = packing.best_bounds(x, c, packing.N_BUCKETS)
-    assert sum(r.n_padding for r in got) <= 1.01 * sum(r.n_padding for r in exact)
-    assert sum(r.n_padding for r in exact) == sum(min(b for b in bounds if b >= n) - n for n in lengths)
+        assert all((len(batches[bucket, n]) + 1) * batches[bucket, n][0].bound > budget for n in numbers[:-1])
+    x, c = np.unique([r.n_tokens for r in got], return_counts=True)
+    assert sum(r.n_padding for r in got) == least_padding(x, c, packing.N_BUCKETS)
+
+
+def least_padding(x, c, k):
+    """The plain quadratic programme."""
+    x, c = x.astype(float), c.astype(float)
+    number, mass = np.concatenate([[0], np.cumsum(c)]), np.concatenate([[0], np.cumsum(c * x)])
+    best = np.concatenate([[0], x * number[1:] - mass[1:]])
+    for _ in range(min(k, len(x)) - 1):
+        best = np.array([0.0, *(min(best[i] + x[j - 1] * (number[j] - number[i]) - (mass[j] - mass[i]) for i in range(j)) for j in range(1, len(x) + 1))])
+    return best[-1]
+
+
+def test_packing(spark, odd):
+    rng = random.Random(10)
+    data = rows(*[prose(rng, int(rng.paretovariate(0.8) * 3)) for _ in range(300)], None, "")
+    t = tokens.encoder(tokens.default_path())[0]
+    check_places(packing.pack(docs_of(spark, data), budget=900).collect(), {d[0]: len(t.encode(d[1] or "")) for d in data}, 900)
+    words = F.coalesce(F.regexp_count("text", F.lit(r"\S+")), F.lit(0))
+    check_places(packing.pack(docs_of(spark, data), budget=200, length=words).collect(), {d[0]: len((d[1] or "").split()) for d in data}, 200)
     assert packing.pack(odd).count() == odd.count() and packing.pack(odd.limit(0)).count() == 0
 
 
+def test_packing_of_documents(spark):
+    """The registered query: real tokens, all batches within the budget or of one row."""
+    from segsieve.llm import queries
+
+    t = tokens.encoder(tokens.default_path())[0]
+    got = queries.op10_packing(spark, "/root/testdata/sf0.001").collect()
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").collect()}
+    assert sorted(texts) == sorted(r.doc_id for r in got)
+    check_places(got, {k: len(t.encode(v, add_special_tokens=False)) for k, v in texts.items()}, packing.TOKEN_BUDGET)
+
+
+def test_rows_without_ids_spread(spark):
+    same = spark.createDataFrame([(None, "one text", "en", f"s{i}" if i < 20_000 else "hot", 1) for i in range(30_000)], DOCS).repartition(8)
+    got = sharding.shards(same)
+    sizes = [r["count"] for r in got.groupBy("shard").count().collect()]
+    assert len(sizes) == 24 and max(sizes) - min(sizes) <= 1
+    hot = [r["count"] for r in got.where("source = 'hot'").groupBy("shard").count().collect()]
+    assert len(hot) == 24 and max(hot) - min(hot) < 60
+    lots = {r.lot for r in common.read_back("shard-rows", spark).collect()}
+    assert len(lots) == 30_000
+
+
 def test_written_and_forgotten(spark):
     common.forget(spark)
     df = common.written(spark.range(5).toDF("v"), "five")

@@ -1,10 +1,8 @@
 """The pipeline's stages, each judged on its own input by brute force."""
 
-import numpy as np
-
 import corpus_pipeline
-from segsieve.llm import packing, quality
-from tests.llm.test_operators import brute_components, brute_hits, brute_lines
+from segsieve.llm import packing, quality, tokens
+from tests.llm.test_operators import brute_components, brute_hits, brute_lines, check_places
 
 SMALL = "/root/testdata/sf0.001"
 
@@ -40,8 +38,6 @@ def test_stages(spark):
 
     fifth = told(stages["packing"](spark, fourth, SMALL))
     texts = {i: r.text for i, r in told(fourth).items()}
-    assert {i: r.n_tokens for i, r in fifth.items()} == {i: len(t.split()) for i, t in texts.items()}
-    x, c = np.unique([r.n_tokens for r in fifth.values()], return_counts=True)
-    bounds = packing.best_bounds(x, c, packing.N_BUCKETS)
-    assert all(r.bound == min(b for b in bounds if b >= r.n_tokens) for r in fifth.values())
+    encoder = tokens.encoder(tokens.default_path())[0]
+    check_places(list(fifth.values()), {i: len(encoder.encode(t or "", add_special_tokens=False)) for i, t in texts.items()}, packing.TOKEN_BUDGET)
     assert {tuple(r) for r in corpus_pipeline.run(spark, SMALL).collect()} == {tuple(r) for r in fifth.values()}
