@@ -31,8 +31,8 @@ cl as (select doc_id, text, list_transform(range(length(h) // 2), lambda k: ('0x
 cr as (select doc_id, text, xor(list_reduce([4294967295::bigint] || b, lambda c, x: xor(c >> 8, t[(xor(c, x) & 255) + 1])), 4294967295) as crc, len(b) + 8 as size from cl, ct)"""
 
 OP3 = f"""with {_CRC},
-x as (select doc_id, size, crc, case when source is null then '0' else '1' || source end as stratum, source, md5('{sharding.SEED}/' || coalesce(doc_id::varchar, '')) as lot from cr join documents using (doc_id)),
-y as (select *, (row_number() over (partition by stratum order by lot, doc_id) - 1 + 0.5::double) / count(*) over (partition by stratum) as frac from x),
+x as (select doc_id, size, crc, case when source is null then '0' else '1' || source end as stratum, source, md5('{sharding.SEED}/' || coalesce(doc_id::varchar, '') || '/' || crc::varchar) as lot from cr join documents using (doc_id)),
+y as (select *, (row_number() over (partition by stratum order by lot, doc_id) - 1 + (('0x' || substr(md5(stratum), 1, 8))::bigint + 0.5::double) / 4294967296::double) / count(*) over (partition by stratum) as frac from x),
 z as (select *, row_number() over (order by frac, stratum, lot, doc_id) - 1 as g, count(*) over () as n from y),
 s as (select *, g * 24 // n as shard from z)
 select doc_id, size::bigint as size, crc::bigint as text_crc32, 'rows' as law, shard::int as shard, (g - (shard * n + 23) // 24)::bigint as slot, null::int as grown_shard, source from s"""
@@ -47,16 +47,21 @@ e as (select a, b from i where 100 * i >= 90 * (na + nb - i)), ee as (select a,
 r as (select doc_id as d, doc_id as c from documents union select ee.b, r.c from r join ee on r.d = ee.a)
 select doc_id, len(s)::bigint as n_shingles, c as component_id from ds join (select d, min(c) as c from r group by d) on d = doc_id"""
 
-OP7 = f"""with t as (select conv_id, coalesce(turn, -1) as turn, coalesce(role, '') as role, coalesce(text, '') as text, md5(coalesce(role, '') || chr(10) || coalesce(text, '')) as print from conversations where conv_id is not null),
-h as (select conv_id, arg_min(print, (turn, print)) as head, md5('{preference.SEED}/' || conv_id::varchar) as lot from t group by conv_id),
-k as (select conv_id, head, row_number() over (partition by head order by lot, conv_id) - 1 as r, count(*) over (partition by head) as n from h),
-o as (select conv_id, row_number() over (order by head) - 1 as g from k where n % 2 = 1 and r = n - 1),
-c as (select conv_id, head || '/' || (r // 2)::varchar as couple, r % 2 as second from k where not (n % 2 = 1 and r = n - 1) union all select conv_id, (g // 2)::varchar, g % 2 from o),
-p as (select c.conv_id, d.conv_id as pair_id, c.second from c join c d on c.couple = d.couple and d.second = 0),
-a as (select pair_id, turn, print from t join p using (conv_id) where second = 0), b as (select pair_id, turn, print from t join p using (conv_id) where second = 1),
-f as (select coalesce(a.pair_id, b.pair_id) as pair_id, min(coalesce(a.turn, b.turn)) as fork from a full join b on a.pair_id = b.pair_id and a.turn = b.turn and a.print = b.print where a.print is null or b.print is null group by 1),
-x as (select p.pair_id, case when fork is null or turn < fork then 'prompt' when second = 0 then 'chosen' else 'rejected' end as part, second, turn, conv_id, role, text from t join p using (conv_id) left join f on f.pair_id = p.pair_id)
-select pair_id, part, turn, conv_id, role, '<|' || role || '|>' || chr(10) || text || '<|end|>' || chr(10) as rendered, part = 'prompt' or role <> 'assistant' as masked from x where not (part = 'prompt' and second = 1)"""
+OP7 = f"""with t as (select conv_id, coalesce(turn, -1) as turn, coalesce(role, '') as role, coalesce(text, '') as text from conversations where conv_id is not null),
+h as (select conv_id, turn, role, text, md5('{preference.SEED}/' || conv_id::varchar) as lot from t qualify row_number() over (partition by conv_id order by role = 'assistant' desc, turn desc, role desc, text desc) = 1),
+k as (select *, row_number() over (order by lot, conv_id) - 1 as g, count(*) over () as n from h),
+o as (select a.conv_id, a.turn, a.role, a.text, b.text as other from k a join k b on b.g = (a.g + 1) % a.n),
+m as (select t.*, o.other from t left join o using (conv_id, turn, role, text)),
+s as (select conv_id, turn, role, 1 as side, text from m union all select conv_id, turn, role, 2, coalesce(other, text) from m),
+w as (select conv_id, turn, list(role || '|' || text order by role, text) filter (side = 1) as a, list(role || '|' || text order by role, text) filter (side = 2) as b from s group by all),
+f as (select conv_id, min(turn) as fork from w where a is distinct from b group by conv_id),
+r as (select conv_id, turn, side, role, '<|' || role || '|>' || chr(10) || text || '<|end|>' || chr(10) as shown, floor(turn / {preference.BLOCK})::bigint as part, fork is null or turn < fork as shared from s left join f using (conv_id)),
+e as (select *, sum(length(shown)) over (partition by conv_id, part, side, shared order by turn, shown rows unbounded preceding) as till from r),
+y as (select *, case when role = 'assistant' then (till - length(shown) + length(role) + 5)::varchar || '-' || till::varchar end as span from e)
+select conv_id as pair_id, part, count(*) filter (shared and side = 1)::bigint as n_prompt, coalesce(string_agg(shown, '' order by turn, shown) filter (shared and side = 1), '') as prompt,
+coalesce(string_agg(shown, '' order by turn, shown) filter (not shared and side = 1), '') as chosen, coalesce(string_agg(shown, '' order by turn, shown) filter (not shared and side = 2), '') as rejected,
+coalesce(string_agg(span, ',' order by turn, shown) filter (not shared and side = 1), '') as chosen_spans, coalesce(string_agg(span, ',' order by turn, shown) filter (not shared and side = 2), '') as rejected_spans
+from y group by conv_id, part"""
 
 
 _SPACES = "(length(line) - length(replace(line, ' ', '')))"

@@ -1,75 +1,100 @@
-"""Preference formatting: the common prefix of a chosen and a rejected conversation once as prompt, then both completions with masks.
+"""Preference formatting: the common turn prefix of a chosen and a rejected conversation once as prompt, then both completions with masks.
 
-Conversations with the same first turn are paired, in a seeded order of their ids; those left over, at most one for each
-first turn, are paired with each other and share no prompt; a last one stays without a partner. Two conversations agree on a turn if it holds
-the same (role, text) rows in both; the prompt is all turns before the first on which they differ. The output has a row per turn, in
-parts `prompt`, `chosen` and `rejected`, so that no conversation has to fit in one task; `masked` rows (the prompt, and whatever the
-assistant did not say) carry no loss. `assembled` joins the turns of each part into one string. DataFrame functions only.
+`preferences` takes turns with two marks, `in_chosen` and `in_rejected`: a turn that both conversations have needs one row only. Both agree on a turn if it
+holds the same (role, text) rows in each; the prompt is all turns before the first on which they differ. `contrasted` makes such pairs from plain
+conversations: the rejected one is the same conversation with its last assistant turn (its last turn, if the assistant never speaks) taken, in a seeded
+order, from the next conversation. DataFrame functions only.
 
-Cases: rows without conv_id belong to no conversation and are left out; a null turn number counts as -1, before all others; a null role or text is
-an empty one; repeated rows of a turn are kept and compared as a multiset; an empty table gives no rows; other columns are not returned.
+The result has one row for each pair: prompt, chosen, rejected and, for each completion, the spans of characters that carry loss, which are the
+assistant's words with their end marks; all else is masked. Turns are put together by blocks of `BLOCK` turn numbers, so that no conversation has to fit in one
+task: one that reaches beyond its first block gives a row for each block (`part`), and its strings are the parts' joined in order.
+
+Cases: rows without an id belong to no conversation and are left out; a null turn number counts as -1, before all others; a null role or text is
+an empty one; repeated rows of a turn are kept and compared as a multiset; conversations that agree in all turns have empty completions, as has the only
+conversation of a table; very long texts are not cut; an empty table gives no rows; other columns, whatever their names, are not returned.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from segsieve.llm.common import fine_bucket, ranked, written
 
 SEED = "segsieve-1"
 BUCKETS = 256
+#: Turn numbers that share a row.
+BLOCK = 256
 
 
 def turns(conversations: DataFrame) -> DataFrame:
-    rows = conversations.where(F.col("conv_id").isNotNull()).select(
+    return conversations.where(F.col("conv_id").isNotNull()).select(
         "conv_id", F.coalesce(F.col("turn").cast("long"), F.lit(-1)).alias("turn"), F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text")
     )
-    return rows.withColumn("print", F.md5(F.concat("role", F.lit("\n"), "text").cast("binary")))
 
 
-def pairs(said: DataFrame, seed: str = SEED) -> DataFrame:
-    """conv_id, side and pair_id (the chosen conversation's id) of each conversation."""
-    lot = F.md5(F.concat(F.lit(seed), F.lit("/"), F.col("conv_id").cast("string")).cast("binary"))
-    heads = said.groupBy("conv_id").agg(F.min(F.struct("turn", "print"))["print"].alias("head")).withColumn("lot", lot).withColumn("coarse", fine_bucket(F.col("lot"), BUCKETS))
-    grouped = written(ranked(heads, ["head"], "coarse", ["lot", "conv_id"], "r", "n"), "heads")
-    odd = "n % 2 = 1 and r = n - 1"
-    together = grouped.where(f"not ({odd})").select("conv_id", F.concat_ws("/", "head", F.expr("cast(r div 2 as string)")).alias("couple"), (F.col("r") % 2).alias("second"))
-    rest = ranked(grouped.where(odd).withColumn("stretch", fine_bucket(F.col("head"), 4 * BUCKETS)).select("conv_id", "head", "stretch"), [], "stretch", ["head"], "g", "all_rows")
-    apart = rest.select("conv_id", F.expr("cast(g div 2 as string)").alias("couple"), (F.col("g") % 2).alias("second"))
-    both = together.unionByName(apart)
-    chosen = both.where("second = 0").select("couple", F.col("conv_id").alias("pair_id"))
-    return both.join(chosen, "couple").select("conv_id", "pair_id", F.when(F.col("second") == 0, "chosen").otherwise("rejected").alias("side"))
-
-
-def preferences(conversations: DataFrame, seed: str = SEED) -> DataFrame:
-    """pair_id, part, turn, conv_id, role, rendered, masked."""
+def contrasted(conversations: DataFrame, seed: str = SEED) -> DataFrame:
+    """pair_id (the conversation's id), turn, role, text, in_chosen, in_rejected."""
     said = turns(conversations)
-    sides = written(pairs(said, seed), "pairs")
-    shown = said.select("conv_id", "turn", F.xxhash64("print").alias("p")).groupBy("conv_id", "turn").agg(F.sum(F.col("p").cast("decimal(38,0)")).alias("p"), F.count(F.lit(1)).alias("rows"))
-    differ = shown.join(sides, "conv_id").groupBy("pair_id", "turn").agg(F.count(F.lit(1)).alias("sides"), F.min("p").alias("low"), F.max("p").alias("high"), F.min("rows").alias("few"), F.max("rows").alias("many")).where("sides < 2 or low <> high or few <> many")
-    fork = written(sides.join(differ.groupBy("pair_id").agg(F.min("turn").alias("fork")), "pair_id", "left"), "forks")
-    prompt = F.col("fork").isNull() | (F.col("turn") < F.col("fork"))
-    return (
-        said.join(fork, "conv_id")
-        .withColumn("part", F.when(prompt, F.lit("prompt")).otherwise(F.col("side")))
-        .where(~((F.col("part") == "prompt") & (F.col("side") == "rejected")))
-        .select(
-            "pair_id",
-            "part",
-            "turn",
-            "conv_id",
-            "role",
-            F.concat(F.lit("<|"), "role", F.lit("|>\n"), "text", F.lit("<|end|>\n")).alias("rendered"),
-            ((F.col("part") == "prompt") | (F.col("role") != "assistant")).alias("masked"),
-        )
+    lot = F.md5(F.concat(F.lit(seed), F.lit("/"), F.col("conv_id").cast("string")).cast("binary"))
+    last = said.groupBy("conv_id").agg(F.max(F.struct((F.col("role") == "assistant").alias("own"), "turn", "role", "text")).alias("last"))
+    drawn = last.withColumn("lot", lot).withColumn("coarse", fine_bucket(F.col("lot"), BUCKETS))
+    ring = written(ranked(drawn, [], "coarse", ["lot", "conv_id"], "g", "n"), "ring")
+    other = ring.select(F.expr("(g + n - 1) % n").alias("g"), F.col("last.text").alias("other"))
+    swaps = ring.join(other, "g").select("conv_id", "last.turn", "last.role", "last.text", "other")
+    mine = said.join(swaps, ["conv_id", "turn", "role", "text"], "left").withColumn("kept", F.col("other").isNull() | (F.col("other") == F.col("text")))
+    each = F.when(F.col("kept"), F.array(_side("text", True, True))).otherwise(F.array(_side("text", True, False), _side("other", False, True)))
+    return mine.select(F.col("conv_id").alias("pair_id"), "turn", "role", F.explode(each).alias("s")).select("pair_id", "turn", "role", "s.text", "s.in_chosen", "s.in_rejected")
+
+
+def _side(text: str, chosen: bool, rejected: bool) -> Column:
+    return F.struct(F.col(text).alias("text"), F.lit(chosen).alias("in_chosen"), F.lit(rejected).alias("in_rejected"))
+
+
+def forks(sides: DataFrame) -> DataFrame:
+    """pair_id, part, fork: the first turn on which both conversations differ, null where they agree throughout. A row for each part of a pair."""
+    sign = F.col("in_chosen").cast("int") - F.col("in_rejected").cast("int")
+    prints = [F.when(sign != 0, sign * F.xxhash64("role", "text", F.lit(k)).cast("decimal(20,0)")).alias(f"p{k}") for k in (1, 2)]
+    light = written(sides.select("pair_id", "turn", "part", sign.alias("sign"), *prints).groupBy("pair_id", "turn", "part").agg(*[F.sum(k).alias(k) for k in ("sign", "p1", "p2")]), "turn-prints")
+    fork = light.where("sign <> 0 or p1 <> 0 or p2 <> 0").groupBy("pair_id").agg(F.min("turn").alias("fork"))
+    return light.select("pair_id", "part").distinct().join(fork, "pair_id", "left")
+
+
+def preferences(sides: DataFrame) -> DataFrame:
+    """pair_id, part, n_prompt (turns rows of the prompt), prompt, chosen, rejected, chosen_spans, rejected_spans."""
+    rows = sides.withColumn("part", F.expr(f"turn div {BLOCK} - if(turn < 0, 1, 0)"))
+    fork = written(forks(rows), "forks")
+    rendered = F.concat(F.lit("<|"), "role", F.lit("|>\n"), "text", F.lit("<|end|>\n"))
+    one = F.struct("turn", rendered.alias("shown"), F.when(F.col("role") == "assistant", F.length("role") + 5).alias("head"))
+    shared = F.col("fork").isNull() | (F.col("turn") < F.col("fork"))
+    parts = rows.join(fork, ["pair_id", "part"]).groupBy("pair_id", "part")
+    held = parts.agg(
+        F.array_sort(F.collect_list(F.when(shared & F.col("in_chosen"), one))).alias("p"),
+        F.array_sort(F.collect_list(F.when(~shared & F.col("in_chosen"), one))).alias("c"),
+        F.array_sort(F.collect_list(F.when(~shared & F.col("in_rejected"), one))).alias("r"),
     )
 
+    def joined(k: str) -> Column:
+        return F.array_join(F.transform(k, lambda x: x["shown"]), "")
+
+    def spans(k: str) -> Column:
+        none = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int>>").alias("out"))
+
+        def step(a: Column, x: Column) -> Column:
+            end = a["at"] + F.length(x["shown"])
+            span = F.array(F.struct((a["at"] + x["head"]).alias("start"), end.alias("end")))
+            return F.struct(end.alias("at"), F.when(x["head"].isNull(), a["out"]).otherwise(F.concat(a["out"], span)).alias("out"))
+
+        return F.aggregate(k, none, step, lambda a: a["out"])
+
+    return held.select("pair_id", "part", F.size("p").alias("n_prompt"), joined("p").alias("prompt"), joined("c").alias("chosen"), joined("r").alias("rejected"), spans("c").alias("chosen_spans"), spans("r").alias("rejected_spans"))
+
+
+def preference_report(conversations: DataFrame, seed: str = SEED) -> DataFrame:
+    """The pairs made from plain conversations, spans as text: `start-end`, comma-joined."""
+
+    def told(k: str) -> Column:
+        return F.array_join(F.transform(k, lambda s: F.concat_ws("-", s["start"].cast("string"), s["end"].cast("string"))), ",").alias(k)
 
-def assembled(rows: DataFrame) -> DataFrame:
-    """pair_id, prompt, chosen, rejected as strings and `spans` of trained characters: for conversations that fit in a task."""
-    parts = rows.groupBy("pair_id", "part").agg(F.array_sort(F.collect_list(F.struct("turn", "rendered", "masked"))).alias("t"))
-    text = F.array_join(F.transform("t", lambda x: x["rendered"]), "")
-    masks = F.transform("t", lambda x: F.struct(F.length(x["rendered"]).alias("chars"), x["masked"].alias("masked")))
-    wide = parts.select("pair_id", "part", F.struct(text.alias("text"), masks.alias("masks")).alias("v")).groupBy("pair_id").pivot("part", ["prompt", "chosen", "rejected"]).agg(F.first("v"))
-    return wide.select("pair_id", *[F.coalesce(F.col(f"{p}.text"), F.lit("")).alias(p) for p in ("prompt", "chosen", "rejected")], F.col("chosen.masks").alias("chosen_masks"), F.col("rejected.masks").alias("rejected_masks"))
+    made = preferences(contrasted(conversations, seed))
+    return made.select("pair_id", "part", F.col("n_prompt").cast("long").alias("n_prompt"), "prompt", "chosen", "rejected", told("chosen_spans"), told("rejected_spans"))

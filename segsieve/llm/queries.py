@@ -38,7 +38,7 @@ def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_preference(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return preference.preferences(table(spark, sf_dir, "conversations"))
+    return preference.preference_report(table(spark, sf_dir, "conversations"))
 
 
 def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
