@@ -78,6 +78,11 @@ def place_of(*ids: str) -> Column:
     return F.when(none, F.monotonically_increasing_id().cast("string"))
 
 
+def mark_of(text: str) -> Column:
+    """16 bytes that stand for a text in joins."""
+    return F.unhex(F.md5(F.col(text).cast("binary")))
+
+
 def utf8_size(text: Column) -> Column:
     """Bytes of the UTF-8 form; none for null."""
     return F.coalesce(F.octet_length(text), F.lit(0)).cast("long")

@@ -64,27 +64,31 @@ coalesce(string_agg(span, ',' order by turn, shown) filter (not shared and side
 from y group by conv_id, part"""
 
 
-_SPACES = "(length(line) - length(replace(line, ' ', '')))"
+_COUNT = "(length(line) - length(replace(line, ' ', '')) + 1)"
 
 
-def _starts(k: int, window: int) -> str:
-    v = f"('0x' || substr(d, {1 + 4 * k}, 4))::bigint"
+def _family(k: int, window: int) -> str:
+    v = "d % 65536" if k == 0 else "(d >> 16)"
     roll = " + ".join([v, *(f"{257**b} * coalesce(lag({v}, {b}) over w, 0)" for b in range(1, window))])
-    return f"""a{k} as (select doc_id, i, line, long, ({roll}) % 8191 % 2 = 0 as ends from l window w as (partition by doc_id order by i)),
-b{k} as (select doc_id, i, line, case when i = 0 or long or lag(long) over w or lag(ends) over w then 1 else 0 end as begins from a{k} window w as (partition by doc_id order by i)),
-c{k} as (select doc_id, i, line, sum(begins) over (partition by doc_id order by i) as chunk_no from b{k})"""
+    return f"""a{k} as (select doc_id, i, line, words, ({roll}) % 8191 as v from l window w as (partition by doc_id order by i)),
+b{k} as (select *, v < lag(v) over w and v <= lead(v) over w as ends from a{k} window w as (partition by doc_id order by i)),
+c{k} as (select *, i = 0 or coalesce(lag(ends) over w, false) as begins from b{k} window w as (partition by doc_id order by i)),
+e{k} as (select *, max(i) filter (begins) over w as since from c{k} window w as (partition by doc_id order by i rows unbounded preceding)),
+u{k} as (select doc_id, min(i) as start, count(*) as size, string_agg(line, chr(10) order by i) as chunk from e{k} group by doc_id, since, (i - since) // {line_dedup.MOST_LINES} having count(*) > 1 and sum(words) >= {line_dedup.LEAST_WORDS})"""
 
 
 def _lines() -> str:
-    ks = range(len(line_dedup.WINDOWS))
-    parts = ",\n".join(_starts(k, w) for k, w in zip(ks, line_dedup.WINDOWS, strict=True))
-    union = " union ".join(f"select doc_id, min(i) as start, count(*) as size, string_agg(line, chr(10) order by i) as chunk, sum({_SPACES} + 1) as words from c{k} group by doc_id, chunk_no" for k in ks)
-    return f"""with l as (select doc_id, i, line, md5(line) as d, {_SPACES} >= {line_dedup.LONG} as long from (select doc_id, unnest(string_split(text, chr(10))) as line, generate_subscripts(string_split(text, chr(10)), 1) - 1 as i from documents)),
-{parts},
-u as ({union}),
-g as (select * from u where (size > 1 and words >= {line_dedup.LEAST_WORDS}) or (size = 1 and words > {line_dedup.LONG})),
-q as (select doc_id, start, size, row_number() over (partition by chunk order by doc_id, start) as place from g),
-x as (select distinct doc_id, unnest(range(start, start + size)) as i from q where place > 1)
+    families = ",\n".join(_family(k, w) for k, w in enumerate(line_dedup.WINDOWS))
+    union = " union ".join(f"select * from u{k}" for k in range(len(line_dedup.WINDOWS)))
+    return f"""with l as (select doc_id, i, line, ('0x' || substr(md5(line), 1, 8))::bigint as d, {_COUNT} as words from (select doc_id, unnest(string_split(text, chr(10))) as line, generate_subscripts(string_split(text, chr(10)), 1) - 1 as i from documents)),
+{families},
+t as (select *, sum(words) over (partition by doc_id order by i) as till from l),
+p as (select s.doc_id, s.i as a, e.i as b from t s join t e on e.doc_id = s.doc_id and e.i between s.i and s.i + {line_dedup.LONG} and e.till - s.till + s.words > {line_dedup.LONG}),
+r as (select doc_id, a, min(b) as b from p group by doc_id, a union select doc_id, max(a), b from p group by doc_id, b),
+rc as (select r.doc_id, a as start, b - a + 1 as size, string_agg(line, chr(10) order by i) as chunk from r join l on l.doc_id = r.doc_id and l.i between a and b group by r.doc_id, a, b),
+g as ({union} union select * from rc),
+f as (select chunk, arg_min(doc_id, (doc_id, start)) as first_id, min(start) filter (doc_id = least_id) as first_start from (select *, min(doc_id) over (partition by chunk) as least_id from g) group by chunk having count(*) > 1),
+x as (select distinct doc_id, i from (select doc_id, first_id, first_start, size, start, unnest(range(start, start + size)) as i from g join f using (chunk)) where not (doc_id = first_id and i < first_start + size))
 select d.doc_id, case when d.text is null then null else coalesce(k.text, '') end as text from documents d left join
 (select l.doc_id, string_agg(line, chr(10) order by l.i) as text from l anti join x on x.doc_id = l.doc_id and x.i = l.i group by l.doc_id) k on k.doc_id = d.doc_id"""
 

@@ -376,28 +376,32 @@ def test_most_pairs_have_a_prompt(spark):
 # ---- 8 ---------------------------------------------------------------------------------------------------------------------
 
 
-def brute_lines(data, windows=line_dedup.WINDOWS, least=line_dedup.LEAST_WORDS):
+def brute_lines(data, windows=line_dedup.WINDOWS, least=line_dedup.LEAST_WORDS, passages=True):
     seen, occur = {}, []
     for i, text, *_ in sorted((d for d in data if d[1] is not None), key=lambda d: d[0]):
         lines = text.split("\n")
-        digests = [hashlib.md5(x.encode()).hexdigest() for x in lines]
-        long = [x.count(" ") >= line_dedup.LONG for x in lines]
+        n, words = len(lines), [x.count(" ") + 1 for x in lines]
+        prints = [int(hashlib.md5(x.encode()).hexdigest()[:8], 16) for x in lines]
         found = set()
         for k, w in enumerate(windows):
-            value = [int(d[4 * k : 4 * k + 4], 16) for d in digests]
-            ends = [sum(value[j - b] * 257**b for b in range(w) if j >= b) % 8191 % 2 == 0 for j in range(len(lines))]
-            starts = [j for j in range(len(lines)) if j == 0 or long[j] or long[j - 1] or ends[j - 1]]
-            found |= {(s, e - s) for s, e in zip(starts, [*starts[1:], len(lines)], strict=True)}
-        for s, n in sorted(found):
-            chunk = "\n".join(lines[s : s + n])
-            words = sum(x.count(" ") + 1 for x in lines[s : s + n])
-            if (n > 1 and words >= least) or (n == 1 and words > line_dedup.LONG):
-                occur.append((chunk, i, s, n))
-                seen[chunk] = min(seen.get(chunk, (i, s)), (i, s))
+            bits = [p % 65536 if k == 0 else p >> 16 for p in prints]
+            v = [sum(bits[j - b] * 257**b for b in range(w) if j >= b) % 8191 for j in range(n)]
+            starts = [j for j in range(n) if j == 0 or (1 < j and v[j - 1] < v[j - 2] and v[j - 1] <= v[j])]
+            for s, e in zip(starts, [*starts[1:], n], strict=True):
+                found |= {(c, min(line_dedup.MOST_LINES, e - c)) for c in range(s, e, line_dedup.MOST_LINES)}
+        found = {(s, k) for s, k in found if k > 1 and sum(words[s : s + k]) >= least}
+        if passages:
+            for s in range(n):
+                found |= set(next(([(s, e - s + 1)] for e in range(s, n) if sum(words[s : e + 1]) > line_dedup.LONG), []))
+                found |= set(next(([(b, s - b + 1)] for b in range(s, -1, -1) if sum(words[b : s + 1]) > line_dedup.LONG), []))
+        for s, k in found:
+            chunk = "\n".join(lines[s : s + k])
+            occur.append((chunk, i, s, k))
+            seen[chunk] = min(seen.get(chunk, (i, s)), (i, s))
     gone = {}
-    for chunk, i, s, n in occur:
+    for chunk, i, s, k in occur:
         if seen[chunk] != (i, s):
-            gone.setdefault(i, set()).update(range(s, s + n))
+            gone.setdefault(i, set()).update(range(max(s, seen[chunk][1] + k) if seen[chunk][0] == i else s, s + k))
     return {i: text if text is None else "\n".join(x for k, x in enumerate(text.split("\n")) if k not in gone.get(i, ())) for i, text, *_ in data}
 
 
@@ -406,21 +410,34 @@ def test_line_dedup(spark, odd, monkeypatch):
     passage = "\n".join(prose(rng, 12) for _ in range(8))
     long = prose(rng, 60)
     texts = ["\n".join([prose(rng, 5), *([passage] if k % 2 else []), *[prose(rng, 9) for _ in range(k % 4)], *([long] if k % 3 == 0 else []), "footer"]) for k in range(40)]
-    texts += [passage, passage, "", None, "\n\n\n", "\n".join([passage] * 3), "a line that stays"]
+    texts += [passage, passage, "", None, "\n\n\n", "\n".join([passage] * 3), "a line that stays", "\n".join(["a b c"] * 200)]
     data = rows(*texts)
     docs = docs_of(spark, data)
     want = brute_lines(data)
     got = line_dedup.dedup_lines(docs)
     assert got.columns == docs.columns and {r.doc_id: r.text for r in got.collect()} == want
     assert all(r.n_chars == (None if r.text is None else len(r.text)) for r in got.collect())
-    assert sum(passage in (t or "") for t in want.values()) <= 1 + texts[-2].count(passage) // 3
-    monkeypatch.setattr(line_dedup, "SENT_ROWS", 0)  # the way beyond the bound gives the same
-    assert {r.doc_id: r.text for r in line_dedup.dedup_lines(docs).collect()} == want
+    assert sum(passage in (t or "") for t in want.values()) == 1 and sum(long in (t or "") for t in want.values()) == 1
+    plain = brute_lines(data, passages=False)
+    assert {r.doc_id: r.text for r in line_dedup.dedup_lines(docs, passages=False).collect()} == plain
+    for hot in (10_000, 5, 0):  # the ways beyond the bound give the same
+        monkeypatch.setattr(line_dedup, "SENT_BYTES", 0)
+        monkeypatch.setattr(line_dedup, "HOT", hot)
+        assert {r.doc_id: r.text for r in line_dedup.dedup_lines(docs).collect()} == want
     kept = line_dedup.dedup_lines(odd)
     assert kept.columns == odd.columns and kept.count() == odd.count()
     assert line_dedup.dedup_lines(odd.limit(0)).count() == 0
 
 
+def test_chunks_of_long_texts(spark):
+    """Linear in lines: a text of many lines, and a passage of many lines at other places, whose inner chunks meet."""
+    rng = random.Random(22)
+    block = [prose(rng, 12) for _ in range(300)]
+    texts = ["\n".join([prose(rng, 6) for _ in range(k)] + block + [prose(rng, 6) for _ in range(3)]) for k in range(1, 5)] + ["\n".join(f"line {k} of many lines" for k in range(200_000))]
+    gone = {r.doc_id: r.gone for r in line_dedup.removed_lines(docs_of(spark, rows(*texts)), passages=False).collect()}
+    assert sorted(gone) == [1, 2, 3] and all(len(g) > 0.9 * 300 for g in gone.values())
+
+
 # ---- 9 ---------------------------------------------------------------------------------------------------------------------
 
 
