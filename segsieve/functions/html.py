@@ -37,7 +37,7 @@ HIDDEN = [
     (r"(?is)<([a-z]+)\b[^>]*display[ ]*:[ ]*none[^>]*>[^<]*</[a-z]+>", ""),
 ]
 
-# Named entities; the ampersand comes last, so that nothing is decoded twice.
+# Named entities. The ampersand comes last, for whoever replaces them one by one.
 ENTITIES = [
     ("&nbsp;", " "), ("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&apos;", "'"), ("&copy;", "©"), ("&reg;", "®"), ("&trade;", "™"), ("&middot;", "·"), ("&bull;", "•"),
     ("&hellip;", "…"), ("&mdash;", "—"), ("&ndash;", "–"), ("&laquo;", "«"), ("&raquo;", "»"), ("&lsquo;", "‘"), ("&rsquo;", "’"), ("&ldquo;", "“"), ("&rdquo;", "”"), ("&euro;", "€"),
@@ -81,25 +81,24 @@ def normalise(col: Column) -> Column:
     return replaced(col, STAGE1)
 
 
-def decode_numeric(col: Column) -> Column:
-    """Decimal and hexadecimal references, natively: each piece after `&#` gives its code point up to the semicolon."""
+def decode_entities(col: Column, numeric: bool = True) -> Column:
+    """Named, decimal and hexadecimal references, each decoded once: a piece after `&` gives its character and what follows, or stays as it is."""
+    names = F.create_map(*[F.lit(x) for name, char in ENTITIES for x in (name[1:-1], char)])
 
     def piece(p: Column) -> Column:
-        digits = F.regexp_extract(p, "^([0-9]{1,7}|[xX][0-9a-fA-F]{1,6});", 1)
-        hexed = F.lower(F.substring(digits, 1, 1)) == "x"
-        code = F.when(hexed, F.conv(F.substring(digits, 2, 7), 16, 10)).otherwise(F.conv(digits, 10, 10)).cast("long")
-        good = (digits != "") & (code > 0) & (code < 0x110000) & ~code.between(0xD800, 0xDFFF)
-        char = F.decode(F.unhex(F.lpad(F.hex(F.when(good, code).otherwise(F.lit(32).cast("long"))), 8, "0")), "UTF-32")
-        return F.when(good, F.concat(char, F.regexp_replace(p, "^[^;]*;", ""))).otherwise(F.concat(F.lit("&#"), p))
-
-    parts = F.split(col, "&#", -1)
+        named = F.try_element_at(names, F.regexp_extract(p, "^([a-zA-Z]{2,6});", 1))
+        if numeric:
+            digits = F.regexp_extract(p, "^#([0-9]{1,7}|[xX][0-9a-fA-F]{1,6});", 1)
+            hexed = F.lower(F.substring(digits, 1, 1)) == "x"
+            code = F.when(hexed, F.conv(F.substring(digits, 2, 7), 16, 10)).otherwise(F.conv(digits, 10, 10)).cast("long")
+            good = (digits != "") & (code > 0) & (code < 0x110000) & ~code.between(0xD800, 0xDFFF)
+            char = F.decode(F.unhex(F.lpad(F.hex(F.when(good, code).otherwise(F.lit(32).cast("long"))), 8, "0")), "UTF-32")
+            named = F.coalesce(named, F.when(good, char))
+        return F.transform(F.array(named), lambda c: F.when(c.isNull(), F.concat(F.lit("&"), p)).otherwise(F.concat(c, F.regexp_replace(p, "^[^;]*;", ""))))[0]
+
+    parts = F.split(col, "&", -1)
     decoded = F.concat(F.get(parts, F.lit(0)), F.array_join(F.transform(F.slice(parts, F.lit(2), F.greatest(F.size(parts) - 1, F.lit(0))), piece), ""))
-    return F.when(F.contains(col, F.lit("&#")), decoded).otherwise(col)
-
-
-def decode_entities(col: Column, numeric: bool = True) -> Column:
-    col = decode_numeric(col) if numeric else col
-    return reduce(lambda c, e: F.replace(c, F.lit(e[0]), F.lit(e[1])), ENTITIES, col)
+    return F.when(F.contains(col, F.lit("&")), decoded).otherwise(col)
 
 
 def drop_hidden(col: Column) -> Column:
@@ -125,11 +124,25 @@ def charset(raw: Column) -> Column:
     return F.when(found == "", F.lit("UTF-8")).otherwise(found)
 
 
+# What stands at 0x80 to 0x9F in Windows-1252, which leaves five places free; and where ISO-8859-15 differs from ISO-8859-1.
+WINDOWS = {0x80: "€", 0x82: "‚", 0x83: "ƒ", 0x84: "„", 0x85: "…", 0x86: "†", 0x87: "‡", 0x88: "ˆ", 0x89: "‰", 0x8A: "Š", 0x8B: "‹", 0x8C: "Œ", 0x8E: "Ž",
+           0x91: "‘", 0x92: "’", 0x93: "“", 0x94: "”", 0x95: "•", 0x96: "–", 0x97: "—", 0x98: "˜", 0x99: "™", 0x9A: "š", 0x9B: "›", 0x9C: "œ", 0x9E: "ž", 0x9F: "Ÿ"}
+LATIN9 = {0xA4: "€", 0xA6: "Š", 0xA8: "š", 0xB4: "Ž", 0xB8: "ž", 0xBC: "Œ", 0xBD: "œ", 0xBE: "Ÿ"}
+
+
 def decode_bytes(raw: Column, declared: Column | None = None) -> Column:
-    """Bytes to text by the declared charset: UTF-8, Latin-1 and its superset by the browsers' rule, or UTF-16."""
+    """Bytes to text by the declared charset: UTF-8 or UTF-16, Latin-1 and ASCII as their superset Windows-1252 by the browsers' rule, Latin-9. Any other counts as UTF-8."""
     declared = charset(raw) if declared is None else declared
-    latin = declared.isin("ISO-8859-1", "LATIN1", "LATIN-1", "ISO-8859-15", "WINDOWS-1252", "US-ASCII", "ASCII")
-    return F.when(latin, F.decode(raw, "ISO-8859-1")).when(declared == "UTF-16", F.decode(raw, "UTF-16")).otherwise(F.decode(raw, "UTF-8"))
+    single = F.decode(raw, "ISO-8859-1")
+
+    def moved(table: dict[int, str]) -> Column:
+        return F.translate(single, "".join(map(chr, table)), "".join(table.values()))
+
+    windows = declared.isin("ISO-8859-1", "LATIN1", "LATIN-1", "WINDOWS-1252", "CP1252", "US-ASCII", "ASCII")
+    out = F.when(windows, moved(WINDOWS)).when(declared.isin("ISO-8859-15", "LATIN-9", "LATIN9"), moved(LATIN9))
+    for name in ("UTF-16", "UTF-16LE", "UTF-16BE"):
+        out = out.when(declared == name, F.decode(raw, name))
+    return out.otherwise(F.decode(raw, "UTF-8"))
 
 
 def normalise_html(df: DataFrame, column: str = "html") -> DataFrame:

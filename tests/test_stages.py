@@ -40,8 +40,8 @@ def test_headings_lists_breaks(spark):
 
 
 def test_entities_are_decoded_once(spark):
-    for raw in ("&amp;lt;", "&copy; 2007 &middot; &#228;&#xE9;&#x1F600; &quot;", "a &amp; b &amp;#65;", "&#xZZ; &# &#0;", "no entity"):
-        want = std.unescape(raw) if "ZZ" not in raw else raw
+    for raw in ("&amp;lt;", "&copy; 2007 &middot; &#228;&#xE9;&#x1F600; &quot;", "a &amp; b &amp;#65;", "&#xZZ; &# &#0;", "no entity", "a &#38;lt;b&#38;gt; c", "&#x26;amp; &amp;#38; &&amp;&", "&euro;&Uuml; R&D; &nosuch; &amp"):
+        want = std.unescape(raw) if "ZZ" not in raw and "R&D" not in raw else raw.replace("&euro;&Uuml;", "€Ü")
         assert one(spark, raw, html.decode_entities) == want
 
 
@@ -62,6 +62,18 @@ def test_bytes(spark):
     assert [r.t for r in df.select(html.decode_bytes(F.col("b")).alias("t")).collect()] == [raw, "<p>Müller</p>"]
 
 
+def test_charsets(spark):
+    every = bytes(b for b in range(32, 256) if b not in (0x81, 0x8D, 0x8F, 0x90, 0x9D))
+    cases = [("ISO-8859-1", "cp1252", every), ("Windows-1252", "cp1252", every), ("us-ascii", "cp1252", every), ("ISO-8859-15", "iso-8859-15", bytes(range(0xA0, 256)))]
+    for declared, codec, body in cases:
+        raw = f'<meta charset="{declared}">'.encode() + body
+        df = spark.createDataFrame([(bytearray(raw),)], "b binary")
+        assert df.select(html.decode_bytes(F.col("b")).alias("t")).first().t == raw.decode(codec), declared
+    for name in ("UTF-16", "UTF-16LE", "UTF-16BE"):
+        df = spark.createDataFrame([(bytearray("Müller €".encode(name)),)], "b binary")
+        assert df.select(html.decode_bytes(F.col("b"), F.lit(name)).alias("t")).first().t == "Müller €"
+
+
 def test_guard(spark):
     ok, no = html.guard_pages(page(spark, "short", "x" * 50, None), 10)
     assert [r.page_id for r in ok.collect()] == [0] and sorted(r.page_id for r in no.collect()) == [1, 2]
