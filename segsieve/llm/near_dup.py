@@ -5,7 +5,8 @@ Under any total order of tokens, two such sets share a token among the first `n
 prefixes. Several orders are used: all put frequent tokens last, by counts over the whole table, and shuffle the rest in their own way.
 
 1. Token counts over all rows, in 2^23 cells: what is sent back is of fixed size.
-2. For each class its prefixes under three orders, and the number of its tokens in each of 128 cells.
+2. For each class its prefixes under three orders, and the number of its tokens in each of 128 cells. Where cells hold so many tokens that frequent ones get
+   into prefixes, the `KNOWN` most frequent of these are counted exactly and put last, and prefixes are made anew.
 3. Stars: classes with one first token under an order are tried against the class with the smallest doc_id there; then, within tokens of
    many classes, each class against the one that seems closest. Links that hold give labels: two classes with one label
    are known to be connected and need no further look, so a large group of copies costs a few links for each copy.
@@ -15,24 +16,26 @@ prefixes. Several orders are used: all put frequent tokens last, by counts over
 5. Pairs must also pass the cell counts and share prefix tokens under the other orders; the rest are verified on whole sets.
 6. Components of all links.
 
-Every filter is exact: no pair of similar sets is lost, however frequent a token or large a group. Tokens are 64-bit hashes, two sets in a
-pair agree falsely on a token with a chance of about 1e-14.
+`near_duplicates` stops when every component is connected; `all_links` returns every link between classes, and members of classes, for whoever needs the join
+itself. Every filter is exact: no pair of similar sets is lost, however frequent a token or large a group. Classes are told apart by 128 bits, texts by
+as many. Tokens are 64-bit hashes, two sets in a pair agree falsely on a token with a chance of about 1e-14.
 
 Cases: null and empty texts, and texts of white space, have the empty set and link with nothing; texts of fewer than three words have their
-whole sequence as one shingle; equal and repeated rows are one class; a null doc_id gets the smallest id of its component, null if there is
-none; an empty table gives no rows; other columns are ignored.
+whole sequence as one shingle; very long texts are hashed a stretch at a time and travel as sets in pieces; equal and repeated rows are one class; a null
+doc_id gets the smallest id of its component, null if there is none; an empty table gives no rows; other columns, whatever their names, are ignored.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from segsieve.llm.common import batches_of, free, written
+from segsieve.llm.common import batches_of, free, mark_of, written
 from segsieve.llm.components import components
 from segsieve.llm.shingles import mixed, set_key, shingles
 
@@ -58,6 +61,11 @@ BATCH_ROWS = 500
 PIECE = 256
 #: Classes that a worker remembers as having sent already.
 REMEMBERED = 500_000
+#: Frequent tokens that are put last by exact counts, and the comparisons a class that call for it.
+KNOWN = 1 << 18
+COMPARISONS = 5_000
+#: Bits of the first half of a class's key that are used: all, but in tests.
+KEY_BITS = 64
 
 _U = np.uint64
 
@@ -111,13 +119,36 @@ def prefix_size(n: int, num: int = NUM, den: int = DEN) -> int:
     return n - -(-n * num // den) + 1 if n else 0
 
 
-def prefixes(tokens: np.ndarray, level: np.ndarray, num: int, den: int) -> list[np.ndarray]:
+@dataclass
+class Frequency:
+    """log2 of the counts of cells; and tokens known to be frequent, increasing, with places behind all cells."""
+
+    cells: np.ndarray
+    known: np.ndarray
+    place: np.ndarray
+
+    def of(self, tokens: np.ndarray) -> np.ndarray:
+        out = self.cells[cell(tokens)].astype(_U)
+        if len(self.known):
+            at = np.minimum(np.searchsorted(self.known, tokens), len(self.known) - 1)
+            out = np.where(self.known[at] == tokens, self.place[at], out)
+        return out
+
+
+def frequency(level: np.ndarray, known: list[tuple[int, int]] = ()) -> Frequency:
+    """known: (token, classes) pairs."""
+    tokens = np.array([t for t, _ in known], np.int64).view(_U)
+    order = np.argsort(tokens)
+    return Frequency(level, tokens[order], 44 + np.minimum(np.log2([m + 1 for _, m in known]), 19).astype(_U)[order])
+
+
+def prefixes(tokens: np.ndarray, rate: Frequency, num: int, den: int) -> list[np.ndarray]:
     """The first tokens of a set under each order, in that order: rarer cells first, then by a hash of the order's own.
 
     Of the later orders half of each token's bits are kept: prefixes that meet still meet.
     """
     p = prefix_size(len(tokens), num, den)
-    high = level[cell(tokens)].astype(_U) << _U(58)
+    high = rate.of(tokens) << _U(58)
     out = []
     for k in range(ORDERS):
         key = high | (mixed(tokens, 21 + k) >> _U(6))
@@ -138,25 +169,32 @@ def may_link(n_a: np.ndarray, n_b: np.ndarray, apart: np.ndarray, num: int, den:
     return (whole - apart) * den >= (whole + apart) * num
 
 
-INFO = "doc_id long, mark long, n long, c long, cells binary, p1 array<long>, p2 array<int>, p3 array<int>"
+INFO = "doc_id long, mark binary, n long, c long, e long, cells binary, p1 array<long>, p2 array<int>, p3 array<int>"
+
 
+def class_key(tokens: np.ndarray, bits: int) -> tuple[int, int]:
+    """c, the name of a set's class, and e, which tells classes of one name apart."""
+    c, e = set_key(tokens)
+    return c >> (64 - bits), e
 
-def described(docs: DataFrame, level: np.ndarray, width: int, num: int, den: int) -> DataFrame:
+
+def described(docs: DataFrame, rate: Frequency, width: int, num: int, den: int) -> DataFrame:
     """A row per document; cells and prefixes only once for each class and task."""
-    sent = docs.sparkSession.sparkContext.broadcast(level)
+    sent, bits = docs.sparkSession.sparkContext.broadcast(rate), KEY_BITS
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: set[int] = set()
+        seen: set[tuple[int, int]] = set()
         kinds = [pa.list_(pa.int64())] + [pa.list_(pa.int32())] * (ORDERS - 1)
         for batch in batches:
             ids, marks, texts = (batch.column(k) for k in range(3))
             for at in range(0, len(batch), 256):
-                n, c, cells, first = [], [], [], ([], [], [])
+                n, c, e, cells, first = [], [], [], [], ([], [], [])
                 for text in texts.slice(at, 256).cast(pa.binary()):
                     tokens = shingles(text.as_py() or b"", width)
                     n.append(len(tokens))
-                    key = set_key(tokens)[0] if len(tokens) else None
-                    c.append(key)
+                    key = class_key(tokens, bits) if len(tokens) else None
+                    c.append(key and key[0])
+                    e.append(key and key[1])
                     fresh = key is not None and key not in seen
                     if fresh:
                         if len(seen) >= REMEMBERED:
@@ -165,9 +203,27 @@ def described(docs: DataFrame, level: np.ndarray, width: int, num: int, den: int
                     cells.append(set_cells(tokens) if fresh else None)
                     for column, made in zip(first, prefixes(tokens, sent.value, num, den) if fresh else (None,) * ORDERS, strict=True):
                         column.append(made)
-                yield pa.RecordBatch.from_arrays([ids.slice(at, 256), marks.slice(at, 256), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(cells, pa.binary()), *[pa.array(x, kind) for x, kind in zip(first, kinds, strict=True)]], names=["doc_id", "mark", "n", "c", "cells", "p1", "p2", "p3"])
+                yield pa.RecordBatch.from_arrays([ids.slice(at, 256), marks.slice(at, 256), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(e, pa.int64()), pa.array(cells, pa.binary()), *[pa.array(x, kind) for x, kind in zip(first, kinds, strict=True)]], names=["doc_id", "mark", "n", "c", "e", "cells", "p1", "p2", "p3"])
+
+    return docs.select(F.col("doc_id").cast("long"), mark_of("text").alias("mark"), "text").mapInArrow(run, INFO)
+
+
+class Names:
+    """Classes that share a name by chance get names made of both halves of their keys, until no two share one."""
 
-    return docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("mark"), "text").mapInArrow(run, INFO)
+    def __init__(self, info: DataFrame) -> None:
+        self.shared: list[DataFrame] = []
+        while True:
+            again = written(self.of(info).where("c is not null").groupBy("c").agg(F.min("e").alias("low"), F.max("e").alias("high")).where("low <> high").select("c"), "shared-names")
+            if not again.limit(1).count():
+                break
+            self.shared.append(again)
+
+    def of(self, rows: DataFrame) -> DataFrame:
+        for k, names in enumerate(self.shared):
+            told = names.select("c", F.lit(True).alias("_again"))
+            rows = rows.join(_sent(told), "c", "left").withColumn("c", F.when(F.col("_again"), F.xxhash64("c", "e", F.lit(k))).otherwise(F.col("c"))).drop("_again")
+        return rows
 
 
 def _sent(df: DataFrame) -> DataFrame:
@@ -216,11 +272,12 @@ def pieces_of(tokens: np.ndarray) -> tuple[int, list[tuple[int, np.ndarray]]]:
     return bits, [(k, tokens[cuts[k] : cuts[k + 1]]) for k in range(2**bits) if cuts[k] < cuts[k + 1]]
 
 
-def verified(pairs: DataFrame, docs: DataFrame, info: DataFrame, width: int, num: int, den: int) -> DataFrame:
+def verified(pairs: DataFrame, docs: DataFrame, info: DataFrame, names: Names, width: int, num: int, den: int) -> DataFrame:
     """The pairs whose whole sets are similar. Sets travel in pieces, so that a row stays small however long a text is."""
+    key_bits = KEY_BITS
     wanted = written(_ids(pairs), "verify")
     marks = written(info.select("c", "mark").join(_sent(wanted), "c", "left_semi").groupBy("c").agg(F.min("mark").alias("mark")), "marks")
-    schema = pa.schema([("c", pa.int64()), ("n", pa.int64()), ("bits", pa.int32()), ("piece", pa.int32()), ("tokens", pa.binary())])
+    schema = pa.schema([("c", pa.int64()), ("e", pa.int64()), ("n", pa.int64()), ("bits", pa.int32()), ("piece", pa.int32()), ("tokens", pa.binary())])
 
     def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
@@ -229,16 +286,16 @@ def verified(pairs: DataFrame, docs: DataFrame, info: DataFrame, width: int, num
                 tokens = shingles(text.as_py() or b"", width)
                 if len(tokens):
                     bits, parts = pieces_of(tokens)
-                    c = set_key(tokens)[0]
-                    held += [(c, len(tokens), bits, k, part.tobytes()) for k, part in parts]
+                    c, e = class_key(tokens, key_bits)
+                    held += [(c, e, len(tokens), bits, k, part.tobytes()) for k, part in parts]
                 if len(held) >= 1024:
                     yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*held, strict=True), schema, strict=True)], schema=schema)
                     held = []
         if held:
             yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*held, strict=True), schema, strict=True)], schema=schema)
 
-    texts = docs.select("text", F.xxhash64("text").alias("mark")).join(_sent(marks.select("mark").distinct()), "mark", "left_semi").dropDuplicates(["mark"]).select("text")
-    sets = written(texts.mapInArrow(whole, "c long, n long, bits int, piece int, tokens binary"), "sets")
+    texts = docs.select("text", mark_of("text").alias("mark")).join(_sent(marks.select("mark").distinct()), "mark", "left_semi").dropDuplicates(["mark"]).select("text")
+    sets = written(names.of(texts.mapInArrow(whole, "c long, e long, n long, bits int, piece int, tokens binary")), "sets")
     heads = sets.select("c", "n", "bits").distinct()
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -283,11 +340,13 @@ def shared_tokens(info: DataFrame) -> DataFrame:
     return each.withColumn("m", F.count(F.lit(1)).over(Window.partitionBy("token"))).where("m > 1")
 
 
-def labelled(rows: DataFrame, labels: DataFrame) -> DataFrame:
+def labelled(rows: DataFrame, labels: DataFrame | None) -> DataFrame:
+    if labels is None:
+        return rows.withColumn("label", F.col("c"))
     return rows.join(labels.select(F.col("v").alias("c"), "label"), "c", "left").withColumn("label", F.coalesce("label", "c"))
 
 
-def few_pairs(shared: DataFrame, labels: DataFrame, num: int, den: int) -> DataFrame:
+def few_pairs(shared: DataFrame, labels: DataFrame | None, num: int, den: int) -> DataFrame:
     """Pairs with different labels within tokens of up to `FEW` classes."""
     few = written(labelled(shared.where(F.col("m") <= FEW), labels), "few")
     left, right = (few.select("token", *[F.col(k).alias(f"{k}_{s}") for k in ("c", "n", "i", "label")]) for s in ("a", "b"))
@@ -295,19 +354,20 @@ def few_pairs(shared: DataFrame, labels: DataFrame, num: int, den: int) -> DataF
     return joined.select(F.col("c_a").alias("a"), F.col("c_b").alias("b"))
 
 
-def block_pairs(shared: DataFrame, info: DataFrame, labels: DataFrame, num: int, den: int, nearest: bool) -> DataFrame:
+def block_pairs(shared: DataFrame, info: DataFrame, labels: DataFrame | None, num: int, den: int, nearest: bool) -> DataFrame:
     """Pairs with different labels within tokens of more classes: each two blocks of a token's classes meet in one task, as arrays.
 
     nearest: for each class only the one in a block that seems closest. Otherwise all pairs that may link, but not where both have an earlier
-    token of this kind in common, among the last `BACK`: they meet there too.
+    token of this kind in common, among the last `BACK`: they meet there too. A token all of whose classes have one label is left out.
     """
-    hot = shared.where(F.col("m") > FEW)
+    earlier = F.collect_list("token").over(Window.partitionBy("c").orderBy("i").rowsBetween(-BACK, -1))
+    hot = written(labelled(shared.where(F.col("m") > FEW).withColumn("earlier", earlier), labels), "hot-tokens")
+    apart = written(hot.groupBy("token").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("token"), "apart")
+    hot = hot.join(_sent(apart), "token", "left_semi")
     facts = info.where("cells is not null").select("c", "cells").join(_sent(written(hot.select("c").distinct(), "hot")), "c", "left_semi").dropDuplicates(["c"])
     n_blocks = F.ceil(F.col("m") / BLOCK).cast("int")
-    earlier = F.collect_list("token").over(Window.partitionBy("c").orderBy("i").rowsBetween(-BACK, -1))
     dealt = (
-        labelled(hot.withColumn("earlier", earlier), labels)
-        .join(facts, "c")
+        hot.join(facts, "c")
         .withColumn("own", F.pmod(F.xxhash64("c"), n_blocks).cast("int"))
         .withColumn("other", F.explode(F.sequence(F.lit(0), n_blocks - 1)))
         .select("token", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "own", "c", "n", "i", "label", "cells", "earlier")
@@ -343,41 +403,81 @@ def block_pairs(shared: DataFrame, info: DataFrame, labels: DataFrame, num: int,
     return dealt.groupBy("token", "low", "high").applyInArrow(meet, "a long, b long")
 
 
-def similar(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> tuple[DataFrame, DataFrame]:
-    """(documents: doc_id, mark, n, c; links: a, b): each document's class, and enough verified links to connect every component."""
+def prepared(docs: DataFrame, width: int, num: int, den: int) -> tuple[DataFrame, Names, DataFrame]:
+    """Documents with their classes and prefixes, names of classes, shared tokens; frequent tokens are moved to the end if they cost too much."""
+    level, known, before, names = levels(docs, width), [], None, None
+    while True:
+        made = written(described(docs, frequency(level, known), width, num, den), "sets-described")
+        names = names or Names(made)
+        info = names.of(made)
+        shared = written(shared_tokens(info), "shared-tokens")
+        heavy = shared.where(F.col("m") > FEW).groupBy("token").agg(F.max("m").alias("m"))
+        planned = heavy.agg(F.coalesce(F.sum(F.col("m").cast("double") * F.col("m") / 2), F.lit(0.0))).first()[0]
+        if planned <= COMPARISONS * max(1, info.where("cells is not null").count()) or (before is not None and planned > before / 2):
+            return info, names, shared
+        known += [(r.token, r.m) for r in heavy.orderBy(F.desc("m"), "token").limit(KNOWN).collect()]
+        before = planned
+
+
+def similar(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN, every: bool = False) -> tuple[DataFrame, DataFrame]:
+    """(documents: doc_id, mark, n, c; links: a, b): each document's class, and enough verified links to connect every component, or every link."""
     with batches_of(docs.sparkSession, BATCH_ROWS):
-        info = written(described(docs, levels(docs, width), width, num, den), "sets-described")
+        info, names, shared = prepared(docs, width, num, den)
 
         def linked(pairs: DataFrame, name: str) -> DataFrame:
             some = written(passed(written(pairs.distinct(), f"{name}-pairs"), info, num, den), f"{name}-passed")
-            return written(verified(some, docs, info, width, num, den), f"{name}-links")
+            return written(verified(some, docs, info, names, width, num, den), f"{name}-links")
 
+        if every:
+            return info, linked(few_pairs(shared, None, num, den).unionByName(block_pairs(shared, info, None, num, den, False)), "every")
         links = linked(stars(info), "star")
         labels = components(links)
-        shared = written(shared_tokens(info), "shared-tokens")
         links = links.unionByName(linked(block_pairs(shared, info, labels, num, den, True), "nearest"))
         labels = components(links)
         return info, links.unionByName(linked(few_pairs(shared, labels, num, den).unionByName(block_pairs(shared, info, labels, num, den, False)), "other"))
 
 
-def near_duplicates(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> DataFrame:
-    """doc_id, mark, n_shingles, component_id for every row."""
+def grouped(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> DataFrame:
+    """doc_id, mark, n_shingles, label (of the component, null for an empty set), first_id, first_mark (of the component's first document), alone."""
     info, links = similar(docs, width, num, den)
     reach = components(links)
-    classes = info.where("c is not null").groupBy("c").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("rows"))
-    joined = classes.join(reach.select(F.col("v").alias("c"), "label"), "c", "left").withColumn("label", F.coalesce("label", "c"))
-    by_label = joined.groupBy("label").agg(F.min("least").alias("component"), F.sum("rows").alias("rows")).where("rows > 1")
-    named = written(joined.select("c", "label").join(by_label.select("label", "component"), "label").select("c", "component"), "components")
-    return info.join(_sent(named), "c", "left").select("doc_id", "mark", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"))
+    place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "mark")
+    classes = info.where("c is not null").groupBy("c").agg(F.min(place).alias("least"), F.count(F.lit(1)).alias("rows"))
+    joined = written(classes.join(reach.select(F.col("v").alias("c"), "label"), "c", "left").withColumn("label", F.coalesce("label", "c")), "classes")
+    by_label = joined.groupBy("label").agg(F.min("least").alias("first"), F.sum("rows").alias("rows")).where("rows > 1")
+    named = written(joined.select("c", "label").join(by_label, "label").select("c", "label", F.col("first.doc_id").alias("first_id"), F.col("first.mark").alias("first_mark")), "components")
+    return info.join(_sent(named), "c", "left").select("doc_id", "mark", F.col("n").alias("n_shingles"), F.when(F.col("c").isNotNull(), F.coalesce("label", "c")).alias("label"), "first_id", "first_mark", F.col("label").isNull().alias("alone"))
+
+
+def near_duplicates(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> DataFrame:
+    """doc_id, mark, n_shingles, component_id for every row."""
+    return grouped(docs, width, num, den).select("doc_id", "mark", "n_shingles", F.coalesce("first_id", "doc_id").alias("component_id"))
 
 
 def near_report(docs: DataFrame) -> DataFrame:
     return near_duplicates(docs).select("doc_id", "n_shingles", "component_id")
 
 
+def all_links(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> tuple[DataFrame, DataFrame]:
+    """(members: doc_id, mark, class, n_links; links: a, b): every link between different classes; copies share a class and are not spelled out."""
+    info, links = similar(docs, width, num, den, every=True)
+    number = links.select(F.explode(F.array("a", "b")).alias("c")).groupBy("c").agg(F.count(F.lit(1)).alias("n_links"))
+    members = info.select("doc_id", "mark", "c").join(number, "c", "left")
+    return members.select("doc_id", "mark", F.col("c").alias("class"), F.coalesce("n_links", F.lit(0)).alias("n_links")), links
+
+
 def one_of_each(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> DataFrame:
-    """The documents whose id is their component's smallest, with their own columns; those without an id all stay."""
-    found = near_duplicates(docs, width, num, den).where(F.col("doc_id").isNotNull() & (F.col("doc_id") != F.col("component_id")))
-    one, mark = free(docs, "id"), free(docs, "mark")
-    gone = _sent(written(found.select(F.col("doc_id").alias(one), F.col("mark").alias(mark)).distinct(), "near-copies"))
-    return docs.join(gone, (F.col("doc_id") == F.col(one)) & (F.xxhash64("text") == F.col(mark)), "left_anti")
+    """One document of each component, the one with the smallest id and, among equal ids or none, the smallest digest of its text, with its own columns.
+
+    Rows equal in id and text count as copies too: one stays. Documents with an empty set all stay.
+    """
+    found = written(grouped(docs, width, num, den).where("not alone"), "near-copies")
+    first = F.col("doc_id").eqNullSafe(F.col("first_id")) & (F.col("mark") == F.col("first_mark"))
+    one, mark, many = (free(docs, k) for k in ("id", "mark", "many"))
+    twice = found.where(first).groupBy("doc_id", "mark").count().where("count > 1").select("doc_id", "mark", F.lit(True).alias(many))
+    gone = found.where(~first).select("doc_id", "mark", F.lit(False).alias(many)).distinct().unionByName(twice)
+    judged = _sent(written(gone.select(F.col("doc_id").alias(one), F.col("mark").alias(mark), many), "judged"))
+    told = docs.join(judged, F.col("doc_id").eqNullSafe(F.col(one)) & (mark_of("text") == F.col(mark)), "left")
+    if not twice.limit(1).count():
+        return told.where(F.col(many).isNull()).select(docs.columns)
+    return told.where(F.col(many).isNull()).unionByName(told.where(F.col(many)).dropDuplicates([one, mark])).select(docs.columns)
