@@ -78,6 +78,13 @@ def place_of(*ids: str) -> Column:
     return F.when(none, F.monotonically_increasing_id().cast("string"))
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """The name, if no column of df has it; an error otherwise."""
+    if name.lower() in {c.lower() for c in df.columns}:
+        raise ValueError(f"there is a column {name} already; name another by `out`")
+    return name
+
+
 def mark_of(text: str) -> Column:
     """16 bytes that stand for a text in joins."""
     return F.unhex(F.md5(F.col(text).cast("binary")))

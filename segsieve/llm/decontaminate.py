@@ -4,8 +4,11 @@ Words are maximal runs of ASCII letters (lower-cased A-Z), digits and non-ASCII
 words of an item; an item with fewer words, but at least one, is a single window. Texts are normalised bytewise by a
 256-entry table that keeps every byte in its place, so a hit's position in the original text is known without a search.
 
-Cases: a null or empty text has no words and no hits; an item without words, text or id has no windows; repeated rows are
-judged alike; an empty benchmark leaves every document clean; other columns of the documents pass through.
+A benchmark of any size is scanned for in blocks of `BLOCK_BYTES`, one pass over the documents for each; its blocks come to the driver one at a time.
+
+Cases: a null or empty text has no words and no hits; very long texts are scanned whole, in memory in proportion to their bytes; an item without words or
+text has no windows; one without an id hits words but is in no list of items; repeated rows are judged alike; an empty benchmark leaves every document
+clean; other columns of the documents pass through, and a column that already has the name of the result is an error.
 """
 
 from __future__ import annotations
@@ -20,12 +23,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from segsieve.llm.common import free
+from segsieve.llm.common import free, unused
 
 #: Text bytes of the items that one automaton may hold; a larger benchmark is scanned for in several passes.
 BLOCK_BYTES = 2_000_000
-#: A benchmark beyond this is refused rather than sent to every worker.
-MOST_BYTES = 512_000_000
 
 _KEPT = [b if b >= 128 or chr(b).isalnum() else 32 for b in range(256)]
 TABLE = bytes(b + 32 if 65 <= b <= 90 else b for b in _KEPT)
@@ -57,12 +58,12 @@ def windows(raw: bytes, width: int) -> Iterator[tuple[bytes, int]]:
             yield b" " + b" ".join(words[i : i + size]) + b" ", size
 
 
-def patterns(items: list[tuple[str, bytes]], width: int) -> list[tuple[bytes, int, tuple[str, ...]]]:
+def patterns(items: list[tuple[str | None, bytes]], width: int) -> list[tuple[bytes, int, tuple[str, ...]]]:
     """Each distinct window with its number of words and the items that hold it."""
     owners: dict[bytes, tuple[int, set[str]]] = {}
     for item, raw in items:
         for window, size in windows(raw, width):
-            owners.setdefault(window, (size, set()))[1].add(item)
+            owners.setdefault(window, (size, set()))[1].update(() if item is None else (item,))
     return [(w, size, tuple(sorted(who))) for w, (size, who) in owners.items()]
 
 
@@ -115,25 +116,23 @@ def scan(raw: bytes, a: ahocorasick.Automaton) -> tuple[int, list[tuple[int, int
     return max(0, text.count(b" ") - 1), merged(runs), items
 
 
-def _blocks(benchmark: DataFrame, block_bytes: int) -> list[list[tuple[str, bytes]]]:
-    rows = benchmark.where("item_id is not null and text is not null").select(F.col("item_id").cast("string").alias("item"), F.col("text").cast("binary").alias("raw"))
-    size = rows.agg(F.coalesce(F.sum(F.octet_length("raw")), F.lit(0))).first()[0]
-    if size > MOST_BYTES:
-        raise ValueError(f"the benchmark has {size} bytes of text; at most {MOST_BYTES} are sent to the workers")
-    out, room = [[]], block_bytes
+def _blocks(benchmark: DataFrame, block_bytes: int) -> Iterator[list[tuple[str | None, bytes]]]:
+    rows = benchmark.where("text is not null").select(F.col("item_id").cast("string").alias("item"), F.col("text").cast("binary").alias("raw"))
+    held, size, some = [], 0, False
     for item, raw in rows.toLocalIterator():
-        if room < 0:
-            out.append([])
-            room = block_bytes
-        out[-1].append((item, bytes(raw)))
-        room -= len(raw)
-    return out
+        held.append((item, bytes(raw)))
+        size += len(raw)
+        if size > block_bytes:
+            yield held
+            held, size, some = [], 0, True
+    if held or not some:
+        yield held
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_bytes: int = BLOCK_BYTES, out: str = "found") -> DataFrame:
     """docs with a struct column `out`: n_words, hit_words (runs of word numbers), items, spans (character offsets)."""
     sc = docs.sparkSession.sparkContext
-    marked = docs.withColumn(out, F.lit(None).cast(FOUND))
+    marked = docs.withColumn(unused(docs, out), F.lit(None).cast(FOUND))
     arrow = pa.struct(
         [
             ("n_words", pa.int64()),

@@ -6,8 +6,9 @@ plans partitions as byte ranges over those archives: the driver knows names and
 itself and takes the members whose headers begin in its range. Members next to each other are read in one go; a member that does not
 match its checksum is fetched again by its own offset, up to `retries` times, without touching the others.
 
-Cases: a null or empty payload is one row of 255s; payloads are padded with 255 to a positive multiple of 576 bytes; ids may be null or
-repeated (a member's name holds the id and its number in the archive); equal payloads give equal images; an empty table gives no rows.
+Cases: a null or empty payload is one row of 255s; payloads are padded with 255 to a positive multiple of 576 bytes; a very long one is one member, held whole
+by the task that writes or reads it; ids are integers, and may be null or repeated (a member's name holds the id and its number in the archive); ids of
+another type are an error; equal payloads give equal images; an empty table gives no rows; other columns are not stored.
 """
 
 from __future__ import annotations
@@ -25,6 +26,7 @@ import pyarrow as pa
 import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from segsieve.llm.common import shared_dir
@@ -34,6 +36,8 @@ SIGNATURE = b"\x89PNG\r\n\x1a\n"
 #: An archive is closed and the next begun at this size; ranges that a task reads; what is read in one go.
 ARCHIVE_BYTES = 64 << 20
 RANGE_BYTES = 8 << 20
+#: The driver plans so many ranges at most: beyond, ranges grow with the whole.
+MOST_RANGES = 200_000
 GULP_BYTES = 2 << 20
 BATCH_ROWS = 256
 #: Bytes of payload in a batch.
@@ -146,6 +150,8 @@ def store(docs: DataFrame, folder: str, archive_bytes: int = ARCHIVE_BYTES) -> l
             made.append(archive.close())
         yield pa.RecordBatch.from_pydict({"uri": [m[0] for m in made], "members": [m[1] for m in made], "bytes": [m[2] for m in made]}, pa.schema([("uri", pa.string()), ("members", pa.int64()), ("bytes", pa.int64())]))
 
+    if not isinstance(docs.schema["doc_id"].dataType, T.IntegralType):
+        raise TypeError("doc_id must be an integer")
     rows = docs.select("doc_id", "payload").mapInArrow(run, "uri string, members long, bytes long").collect()
     return [(r.uri, r.members, r.bytes) for r in rows]
 
@@ -229,7 +235,8 @@ class MemberReader(DataSourceReader):
         self.skip = options.get("on_error", "fail") == "null"
 
     def partitions(self) -> list[ByteRange]:
-        cut = [ByteRange(u, s, a, min(a + self.range, s)) for u, s in self.files for a in range(0, s, self.range)]
+        step = max(self.range, sum(s for _, s in self.files) // MOST_RANGES)
+        cut = [ByteRange(u, s, a, min(a + step, s)) for u, s in self.files for a in range(0, s, step)]
         return cut or [ByteRange("", 0, 0, 0)]
 
     def read(self, partition: ByteRange) -> Iterator[pa.RecordBatch]:

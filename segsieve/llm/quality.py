@@ -6,8 +6,8 @@ dual coordinate descent, then mixed with the mean weight. A logistic curve, fitt
 
 The model learns from at most `SAMPLE` labelled documents; scoring covers every whole text.
 
-Cases: null and empty texts have no indicators and get the score of the bias alone; without labels, or with one class only, every score is the smoothed share of
-label 1; null ids are scored and count as not held out; repeated rows are scored alike; an empty table gives no rows; other columns pass through.
+Cases: null and empty texts have no indicators and get the score of the bias alone; very long texts are hashed whole, a stretch at a time; without labels, or with one class only, every score is the smoothed share of
+label 1; null ids are scored and count as not held out; repeated rows are scored alike; an empty table gives no rows; other columns pass through, and a column that already has the name of the result is an error.
 """
 
 from __future__ import annotations
@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from segsieve.llm.common import free
+from segsieve.llm.common import free, unused
 from segsieve.llm.learning import held_out, sample
 
 #: At most so many labelled documents are learnt from.
@@ -31,6 +31,15 @@ STRETCH = 1 << 20
 THRESHOLD = 0.3
 
 
+def by_stretch(raw: bytes, size: int = STRETCH) -> Iterator[bytes]:
+    """The bytes in order, cut before the first plain space after each `size`."""
+    start = 0
+    while len(raw) - start > size and (cut := raw.find(b" ", start + size)) > 0:
+        yield raw[start:cut]
+        start = cut
+    yield raw[start:]
+
+
 def indicators(raw: bytes) -> np.ndarray:
     """The places that a text's n-grams hit, increasing."""
     seen = np.zeros(PLACES, bool)
@@ -41,10 +50,13 @@ def indicators(raw: bytes) -> np.ndarray:
         seen[two >> 16] = True
         three = ((x[:-2] << 16 | x[1:-1] << 8 | x[2:]) * np.uint32(2246822519)) ^ np.uint32(0x9E3779B9)
         seen[(three * np.uint32(3266489917)) >> 16] = True
-    words = raw.split()
-    same = sum(map(bytes.__eq__, words, words[1:]))
+    same, words, last = 0, 0, b""
+    for part in by_stretch(raw):
+        found = part.split()
+        same += sum(map(bytes.__eq__, found, found[1:])) + bool(found and found[0] == last)
+        words, last = words + len(found), found[-1] if found else last
     if same:
-        share = 8 * same // max(1, len(words) - 1)
+        share = 8 * same // max(1, words - 1)
         seen[[256 + k for k in range(share + 1)]] = True
     return np.flatnonzero(seen)
 
@@ -138,7 +150,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", bound: int
 def with_quality(docs: DataFrame, model: Model, out: str = "score") -> DataFrame:
     """docs with the score of every whole text."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
-    bare = docs.withColumn(out, F.lit(0.0))
+    bare = docs.withColumn(unused(docs, out), F.lit(0.0))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

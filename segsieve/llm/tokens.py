@@ -22,6 +22,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from segsieve.llm.common import unused
+
 #: Characters after which a text is cut at the next safe boundary.
 STRETCH = 500_000
 #: UTF-8 bytes that are given to the encoder at once, and bytes of texts that are counted together.
@@ -125,10 +127,8 @@ def groups(sizes: list[int], most: int) -> Iterator[tuple[int, int]]:
 
 def with_token_counts(docs: DataFrame, path: str | None = None, column: str = "text", out: str = "n_tokens", keep_text: bool = True) -> DataFrame:
     """docs with their numbers of tokens, the text left out if it is not wanted. `path` is the vocabulary file; by default the installed one, looked up on each executor."""
-    if out.lower() in {c.lower() for c in docs.columns}:
-        raise ValueError(f"there is a column {out} already; name another by `out`")
     kept = [f for f in docs.schema.fields if keep_text or f.name != column]
-    schema = T.StructType([*kept, T.StructField(out, T.LongType())])
+    schema = T.StructType([*kept, T.StructField(unused(docs, out), T.LongType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         file = path or default_path()

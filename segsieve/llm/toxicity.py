@@ -2,17 +2,17 @@
 
 The lexicon has two halves: abusive words that are stated below, and stems learnt from the labelled sample, since abuse in other languages or of new coinage is
 not in any list. A stem is a word or the first 4 to 10 bytes of words; it is learnt if the number of toxic and other documents that hold it would hardly
-come by chance (`LEAST_GAIN`) and most are toxic.
+come by chance (`LEAST_GAIN`) and most are toxic; the `MOST_STEMS` with the largest gain are kept.
 
 Features of a text: rates of lexicon words per word, plain and counted, the same of learnt stems, of either near a second person, of lexicon words that only show when
-digits, signs and inserted marks are undone, capitals, exclamation and other punctuation, repeated letters and words, length. Trees of
+digits and signs are read as letters and inserted marks are left out, capitals, exclamation and other punctuation, repeated letters and words, length. Trees of
 depth 3 on binned features fit the logistic loss; pooled adjacent violators on documents that the trees did not see map the raw score to a share of label 1.
 A hundredth of the raw probability stays in the score, so that documents in one step of the staircase keep their order.
 
 The model learns from at most `SAMPLE` labelled documents; scoring covers every whole text.
 
-Cases: null and empty texts have the features of no words; without labels, or with one class only, every score is the smoothed share of label 1, and 0 without any
-label; null ids are scored and count as not held out; repeated rows are scored alike; an empty table gives no rows; other columns pass through.
+Cases: null and empty texts have the features of no words; very long texts are scored whole, in memory in proportion to their words; without labels, or with one class only, every score is the smoothed share of label 1, and 0 without any
+label; null ids are scored and count as not held out; repeated rows are scored alike; an empty table gives no rows; other columns pass through, and a column that already has the name of the result is an error.
 """
 
 from __future__ import annotations
@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from segsieve.llm.common import written
+from segsieve.llm.common import unused, written
 from segsieve.llm.learning import held_out, sample
 
 #: At most so many labelled documents are learnt from.
@@ -49,6 +49,9 @@ for _sign, _letter in zip(b"0134578@$!|", b"oieastbasil", strict=True):
     _UNDONE[_sign] = _letter
 _UNDONE = bytes(_UNDONE)
 _MARKS = b"*.-_'`~^%&#+="
+#: Words with a sign or mark that may stand for a letter or hide one: not those whose only one ends them as punctuation does.
+_SIGNS = re.escape(bytes(b for b in range(33, 127) if (b in _MARKS or _UNDONE[b] != 32) and _WORDS[b] == 32))
+_VEILED = re.compile(rb"(?<!\S)[^\s" + _SIGNS + rb"]*(?:[" + _SIGNS + rb"][^\s]+|[0134578@$|](?!\S))")
 _AGAIN = re.compile(rb"([A-Za-z])\1\1")
 N_FEATURES = 15
 
@@ -84,16 +87,20 @@ class Stems:
         return found
 
 
+def veiled(word: bytes) -> int:
+    """Lexicon words in a stretch without white space that only show when signs become letters and marks go."""
+    if not LEXICON.isdisjoint(word.translate(_WORDS).split()):
+        return 0
+    return sum(1 for w in word.rstrip(b"!.,;:?").translate(_UNDONE, _MARKS).split() if w in LEXICON)
+
+
 def features(raw: bytes, learnt: Stems) -> list[float]:
     words = raw.translate(_WORDS).split()
     n = max(1, len(words))
     hits = [i for i, w in enumerate(words) if w in LEXICON]
     own = [i for i, w in enumerate(words) if learnt.hit(w)] if learnt.stems else []
     near = sum(1 for i in {*hits, *own} if not SECOND.isdisjoint(words[max(0, i - NEAR) : i + NEAR + 1]))
-    hidden = 0
-    if any(s in raw for s in (b"0", b"1", b"3", b"4", b"5", b"7", b"@", b"$", b"*", b"-", b"_")):
-        undone = raw.translate(_UNDONE, _MARKS).split()
-        hidden = max(0, sum(1 for w in undone if w in LEXICON) - len(hits))
+    hidden = sum(map(veiled, _VEILED.findall(raw)))
     size = max(1, len(raw))
     shown = np.bincount(np.frombuffer(raw, np.uint8), minlength=256) if raw else np.zeros(256, int)
     capitals = int(shown[65:91].sum())
@@ -289,7 +296,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", bound: int =
 def with_toxicity(docs: DataFrame, model: Trees, out: str = "score") -> DataFrame:
     """docs with the score of every whole text."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
-    bare = docs.withColumn(out, F.lit(0.0))
+    bare = docs.withColumn(unused(docs, out), F.lit(0.0))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

@@ -2,6 +2,7 @@
 
 import hashlib
 import itertools
+import math
 import random
 import re
 import zlib
@@ -76,6 +77,11 @@ def test_decontamination(spark, odd):
         assert small[r.doc_id] == r.found  # several automata, one result
         text = data[r.doc_id][1]
         assert all(len(words_of(text[s.start : s.end])) == h.last - h.first + 1 for s, h in zip(r.found.spans, r.found.hit_words, strict=True))
+    nameless = spark.createDataFrame([(None, items[0][1]), (3, items[3][1])], "item_id long, text string")
+    for r in decontaminate.report(docs, nameless).collect():
+        assert (r.n_words, r.n_hit) == brute_hits(data[r.doc_id][1], [(0, items[0][1]), (3, items[3][1])])[:2] and r.n_items <= 1
+    with pytest.raises(ValueError):
+        decontaminate.decontaminate(odd, bench)
     assert decontaminate.clean(odd, bench).columns == odd.columns
     assert decontaminate.report(odd, bench.limit(0)).where("contaminated").count() == 0
     assert decontaminate.report(odd.limit(0), bench).count() == 0
@@ -95,7 +101,28 @@ def test_media(spark, odd, tmp_path):
     for r in got:
         assert r.payload_bytes % 576 == 0 and r.payload_bytes >= max(576, r.n_bytes)
         assert by_payload.setdefault(r.payload_sha256, (r.media_sha256, r.feature, r.tail_crc32)) == (r.media_sha256, r.feature, r.tail_crc32)
+    texts = {(r.doc_id, len((r.text or "").encode())): (r.text or "").encode() for r in odd.collect()}
+    for r in got:
+        raw = texts[r.doc_id, r.n_bytes]
+        payload = raw + b"\xff" * (max(576, -(-len(raw) // 576) * 576) - len(raw))
+        lines = b"".join(b"\0" + payload[k : k + 576] for k in range(0, len(payload), 576))
+        parts = [(b"IHDR", (576).to_bytes(4, "big") + (len(payload) // 576).to_bytes(4, "big") + bytes([8, 0, 0, 0, 0])), (b"IDAT", zlib.compress(lines, 1)), (b"IEND", b"")]
+        image = b"\x89PNG\r\n\x1a\n" + b"".join(len(b).to_bytes(4, "big") + k + b + zlib.crc32(k + b).to_bytes(4, "big") for k, b in parts)
+        assert (r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]))
+        assert (r.media_bytes, r.media_sha256) == (len(image), hashlib.sha256(image).hexdigest())
+        mean = sum(payload) / len(payload)
+        deviation = math.sqrt(sum((b - mean) ** 2 for b in payload) / len(payload))
+        shares = [payload.count(b) / len(payload) for b in set(payload)]
+        size = len(payload) // 72
+        sums = [sum(payload[k * size : (k + 1) * size]) for k in range(72)]
+        steps = sum((sums[9 * i + j + 1] > sums[9 * i + j]) << (63 - 8 * i - j) for i in range(8) for j in range(8))
+        want = f"mean={mean:.4f};sd={deviation:.4f};bits={-sum(s * math.log2(s) for s in shares) + 0.0:.4f};steps={steps:016x}"
+        assert r.feature.replace("bits=-0.0000", "bits=0.0000") == want.replace("bits=-0.0000", "bits=0.0000")
     assert media.media_report(odd.limit(0), str(tmp_path / "none")).count() == 0
+    with pytest.raises(TypeError):
+        media.media_report(odd.selectExpr("cast(doc_id as string) doc_id", "text"), str(tmp_path / "text-ids"))
+    files = "\n".join(f"a{k}|{10**9}" for k in range(1000))
+    assert len(media.MemberReader({"archives": files, "range_bytes": "100"}).partitions()) <= media.MOST_RANGES + 1000
 
 
 def test_media_ranges_and_retries(spark, tmp_path):
@@ -164,12 +191,17 @@ def test_sharding(spark, odd):
 # ---- 4 ---------------------------------------------------------------------------------------------------------------------
 
 
-def brute_components(data, width, num, den):
+def brute_sets(data, width):
     lower = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
     sets = {}
     for i, text, *_ in data:
         w = [x for x in re.split(r"[\x20\x09-\x0D]+", (text or "").translate(lower)) if x]
         sets[i] = frozenset(tuple(w[k : k + width]) for k in range(len(w) - width + 1)) if len(w) >= width else frozenset([tuple(w)] if w else [])
+    return sets
+
+
+def brute_components(data, width, num, den):
+    sets = brute_sets(data, width)
     root = {i: i for i in sets}
 
     def find(x):
@@ -203,6 +235,41 @@ def test_near_duplicates(spark, width, num, den):
     assert got == brute_components(data, width, num, den)
 
 
+def test_near_duplicates_by_other_ways(spark, monkeypatch):
+    """Names that clash, tables beyond the bounds, tokens put last by exact counts, and the whole join: all give the same components."""
+    rng = random.Random(23)
+    base, other = prose(rng, 100).split(), prose(rng, 90).split()
+    texts = [prose(rng, rng.randint(0, 40)) for _ in range(40)] + [""]
+    for k in range(150):
+        copy = list(base if k % 3 else other)
+        for _ in range(k % 4):
+            copy[rng.randrange(len(copy))] = "changed" + str(rng.randint(0, 99))
+        texts.append(" ".join(copy))
+    texts += texts[-20:] + [f"{prose(rng, 8)} {' '.join(base[:12])} {prose(rng, 8)}" for _ in range(60)]
+    data = rows(*texts)
+    docs, want = docs_of(spark, data), brute_components(data, 3, 9, 10)
+
+    def same():
+        return {r.doc_id: (r.n_shingles, r.component_id) for r in near_dup.near_duplicates(docs).collect()} == want
+
+    sets = brute_sets(data, 3)
+    members, links = near_dup.all_links(docs)
+    of = {r.doc_id: (r["class"], r.n_links) for r in members.collect()}
+    different = {sets[i] for i in sets if sets[i]}
+    number = {x: sum(x != y and 10 * len(x & y) >= 9 * len(x | y) for y in different) for x in different}
+    assert all(of[i] == (None, 0) if not sets[i] else of[i][1] == number[sets[i]] for i in sets)
+    assert links.count() == sum(number.values()) // 2 and len({c for c, _ in of.values()}) == len(different) + 1
+    monkeypatch.setattr(near_dup, "KEY_BITS", 5)
+    assert same()
+    monkeypatch.setattr(near_dup, "KEY_BITS", 64)
+    monkeypatch.setattr(near_dup, "SENT_ROWS", 0)
+    monkeypatch.setattr(near_dup, "COMPARISONS", 0)
+    monkeypatch.setattr(components, "HUB", 3)
+    assert same()
+    kept = {r.doc_id for r in near_dup.one_of_each(docs).collect()}
+    assert kept == {c for _, c in want.values()}
+
+
 def test_near_duplicates_odd(spark, odd):
     got = near_dup.near_report(odd).collect()
     assert len(got) == odd.count()
@@ -210,7 +277,10 @@ def test_near_duplicates_odd(spark, odd):
     assert all(r.component_id == r.doc_id for r in got if r.n_shingles == 0)
     assert [r.component_id for r in got if r.doc_id is None] == [None, None]
     one = near_dup.one_of_each(odd)
-    assert one.columns == odd.columns and one.count() == 13
+    assert one.columns == odd.columns and one.count() == 12
+    assert one.where("doc_id is null").count() == 1
+    same = odd.unionByName(odd.where("doc_id = 6")).unionByName(odd.where("doc_id = 6").selectExpr("doc_id", "'y z a b c' as text", *odd.columns[2:]))
+    assert near_dup.one_of_each(same).where("doc_id = 6").count() == 2
 
 
 def test_shingles_by_stretches(monkeypatch):
@@ -298,11 +368,108 @@ def test_trees_and_staircase():
 def test_hidden_words_and_dual_descent():
     plain, hidden = (toxicity.features(x, toxicity.Stems()) for x in (b"you are an idiot", b"you are an 1d10t or an id*iot"))
     assert (plain[1], plain[6], plain[4]) == (1, 0, 1 / 4) and (hidden[1], hidden[6]) == (0, 2)
+    for text, n in ((b"you id!ot here now", 1), (b"i.d.i.o.t", 1), (b"1d!ot", 1), (b"you|d|ot m0r0n. ~l~o~s~e~r~", 2), (b"an idiot! trash.", 0), (b"3 of 4 - $5 a.m. x#y e=mc", 0), (b"", 0)):
+        assert toxicity.features(text, toxicity.Stems())[6] == n, text
     rows_ = [np.array([0, 1]), np.array([0, 2]), np.array([0, 1, 3]), np.array([0, 2, 4])]
     w, b = quality.descend(rows_, np.array([1.0, -1.0, 1.0, -1.0]), np.ones(quality.PLACES), 1.0, 100)
     assert w[1] > 0 > w[2]
 
 
+def test_toxic_features_against_plain_python():
+    rng = random.Random(30)
+    stems = frozenset([b"zork", b"blub|"])
+    learnt = toxicity.Stems(stems)
+    pool = ["idiot", "zorkish", "blub", "blubber", "you", "YOU", "Ünï", "waaay", "the the", "end.", "m0ron", "!!", "#%", "fine, then", "tu"]
+    for _ in range(60):
+        text = " ".join(rng.choice(pool) for _ in range(rng.randint(0, 25)))
+        raw = text.encode()
+        words = re.findall(rb"[a-z\x80-\xff]+", re.sub(rb"[A-Z]", lambda m: m[0].lower(), raw))
+        n, size = max(1, len(words)), max(1, len(raw))
+        plain = [w in toxicity.LEXICON for w in words]
+        own = [w.startswith(b"zork") or w == b"blub" for w in words]
+        near = sum((a or b) and any(x in toxicity.SECOND for x in words[max(0, i - 5) : i + 6]) for i, (a, b) in enumerate(zip(plain, own, strict=True)))
+        hidden = raw.split().count(b"m0ron")
+        capitals, letters = sum(65 <= b <= 90 for b in raw), sum(65 <= b <= 90 or 97 <= b <= 122 or b >= 128 for b in raw)
+        again = len(re.findall(rb"([A-Za-z])\1\1", raw))
+        want = [sum(plain) / n, sum(plain), sum(own) / n, sum(own), near / n, hidden / n, hidden, capitals / max(1, letters), raw.count(b"!") / size, sum(raw.count(c) for c in (b",", b".", b":", b";", b"?")) / size]
+        want += [sum(raw.count(c) for c in (b"#", b"$", b"%", b"&", b"*", b"@", b"^", b"|", b"~")) / size, again / n, sum(a == b for a, b in zip(words, words[1:], strict=False)) / n, sum(w in toxicity.SECOND for w in words) / n, np.log1p(len(words))]
+        assert np.allclose(toxicity.features(raw, learnt), want), text
+
+
+def test_isotonic_steps_against_the_minimax_formula():
+    rng = np.random.default_rng(31)
+    p, y = rng.random(60), (rng.random(60) < 0.4).astype(float)
+    order = np.argsort(p)
+    z = y[order]
+    fitted = [max(min(z[i : j + 1].mean() for j in range(k, 60)) for i in range(k + 1)) for k in range(60)]
+    blocks = [(v, [i for i in range(60) if fitted[i] == v]) for v in sorted(set(fitted))]
+    centres, heights = toxicity.staircase(p, y)
+    assert np.allclose(centres, [p[order][rows_].mean() for _, rows_ in blocks])
+    assert np.allclose(heights, np.maximum.accumulate([(v * len(rows_) + 0.5) / (len(rows_) + 1) for v, rows_ in blocks]))
+
+
+def test_first_split_against_every_split():
+    rng = np.random.default_rng(32)
+    x = rng.integers(0, 9, (300, 3)).astype(float)
+    y = (x[:, 1] + rng.normal(0, 2, 300) > 5).astype(float)
+    model = toxicity.grow(x, y, n_trees=1, depth=1)
+    g, h = y.mean() - y, np.full(300, y.mean() * (1 - y.mean()))
+
+    def gain(k, t):
+        left = x[:, k] <= t
+        return sum(g[m].sum() ** 2 / (h[m].sum() + 1) for m in (left, ~left))
+
+    best = max(((gain(k, t), k, t) for k in range(3) for t in range(8)), key=lambda v: v[0])
+    assert (model.feature[0][0], model.limit[0][0]) == best[1:]
+    left = x[:, best[1]] <= best[2]
+    assert np.allclose(model.leaf[0], [-0.15 * g[m].sum() / (h[m].sum() + 1) for m in (left, ~left)])
+
+
+def test_quality_indicators_against_plain_python(monkeypatch):
+    def brute(raw):
+        seen = set(raw)
+        seen |= {((a << 8 | b) * 2654435761 % 2**32) >> 16 for a, b in zip(raw, raw[1:], strict=False)}
+        for a, b, c in zip(raw, raw[1:], raw[2:], strict=False):
+            three = ((a << 16 | b << 8 | c) * 2246822519 % 2**32) ^ 0x9E3779B9
+            seen.add((three * 3266489917 % 2**32) >> 16)
+        words = raw.split()
+        same = sum(a == b for a, b in zip(words, words[1:], strict=False))
+        return sorted(seen | ({256 + k for k in range(8 * same // max(1, len(words) - 1) + 1)} if same else set()))
+
+    rng = random.Random(33)
+    texts = [b"", b"a", b"ab", b"a a a b"] + [prose(rng, 40).encode() + b" x x" * rng.randint(0, 3) for _ in range(20)]
+    for size in (1 << 20, 16):
+        monkeypatch.setattr(quality, "STRETCH", size)
+        monkeypatch.setattr(quality.by_stretch, "__defaults__", (size,))
+        assert all(quality.indicators(t).tolist() == brute(t) for t in texts)
+
+
+def test_quality_fit_against_a_plain_solver():
+    """Ratios from counts; the dual solution against projected gradient steps on the whole dual."""
+    rng = np.random.default_rng(34)
+    rows_ = [np.flatnonzero(rng.random(30) < (0.3 + 0.3 * (k % 2) * (np.arange(30) < 8))) for k in range(40)]
+    y = np.array([1.0 if k % 2 else -1.0 for k in range(40)])
+    p, q = (1 + np.bincount(np.concatenate([r for r, s in zip(rows_, y, strict=True) if s == sign]), minlength=quality.PLACES) for sign in (1, -1))
+    ratio = np.log((p / p.sum()) / (q / q.sum()))
+    x = np.zeros((40, 31))
+    for k, r in enumerate(rows_):
+        x[k, r], x[k, 30] = ratio[r] / np.sqrt(max(1, len(r))), 1.0
+    gram = (x @ x.T) * np.outer(y, y)
+    alpha = np.zeros(40)
+    for _ in range(200_000):
+        alpha = np.clip(alpha - 0.02 * (gram @ alpha - 1), 0, 1.0)
+    want = (alpha * y) @ x
+    w, b = quality.descend(rows_, y, ratio, 1.0, 20_000)
+
+    def loss(w, b):
+        return (w @ w + b * b) / 2 + sum(max(0.0, 1 - s * (v @ w + b)) for s, v in zip(y, x[:, :30], strict=True))
+
+    assert abs(loss(w[:30], b) - loss(want[:30], want[30])) < 1e-3 * loss(want[:30], want[30])
+    model = quality.fit(rows_, (y > 0).astype(int), np.zeros(40, int), epochs=20_000)
+    own = (0.75 * np.abs(w).mean() + 0.25 * w) * ratio
+    assert np.allclose(model.weights, own, atol=1e-6) and abs(model.bias - 0.25 * b) < 1e-6
+
+
 # ---- 7 ---------------------------------------------------------------------------------------------------------------------
 
 
