@@ -8,9 +8,11 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from segsieve.functions.ordered import running, value_bucket
+
 
 def words(text: Column) -> Column:
     return F.filter(F.split(F.coalesce(text, F.lit("")), "[ \t\r\n]+", -1), lambda w: w != "")
@@ -128,6 +130,16 @@ def two_sided_p(t: float, df: int) -> float:
     return front * fraction(x, a, b) / a if x < (a + 1) / (a + b + 2) else 1 - front * fraction(1 - x, b, a) / b
 
 
+def p_value(t: str, df: str) -> Column:
+    """Two-sided probability of each t value; null for none."""
+
+    @F.pandas_udf("double")
+    def p(ts: pd.Series, dfs: pd.Series) -> pd.Series:
+        return pd.Series([None if pd.isna(a) else two_sided_p(a, int(b)) for a, b in zip(ts, dfs, strict=True)], dtype="float64")
+
+    return p(t, df)
+
+
 def gain_histogram(scores: DataFrame, a: str, b: str, measure: str = "p", width: float = 0.05) -> DataFrame:
     """bin (of `width`, by its lower edge's number), n files: how far a is above b."""
     return paired(scores, a, b, measure).groupBy(F.floor(F.round(F.col("d") / width, 9)).cast("int").alias("bin")).agg(F.count(F.lit(1)).alias("n"))
@@ -176,10 +188,9 @@ def seg_bag(df: DataFrame, keys: list[str] | None = None) -> DataFrame:
 
 
 def auc(scored: DataFrame, score: str, positive: Column) -> DataFrame:
-    """Chance that a positive row outranks a negative one, ties counting half. Scores meet as counts by distinct value, not as rows."""
+    """Chance that a positive row outranks a negative one, ties counting half. Scores meet as counts by distinct value, within stretches of the range."""
     by = scored.where(F.col(score).isNotNull()).groupBy(F.col(score).alias("s")).agg(F.count_if(positive).alias("a"), F.count_if(~positive).alias("b"))
-    below = F.coalesce(F.sum("b").over(Window.orderBy("s").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    got = by.withColumn("below", below).agg(F.sum(F.col("a") * (F.col("below") + F.col("b") / 2)).alias("u"), F.sum("a").alias("a"), F.sum("b").alias("b"))
+    got = running(by, value_bucket("s"), ["s"], {"till": "b"}).withColumn("below", F.col("till") - F.col("b")).agg(F.sum(F.col("a") * (F.col("below") + F.col("b") / 2)).alias("u"), F.sum("a").alias("a"), F.sum("b").alias("b"))
     return got.select(F.when((F.col("a") > 0) & (F.col("b") > 0), F.col("u") / (F.col("a") * F.col("b"))).alias("auc"), F.col("a").alias("n_positive"), F.col("b").alias("n_negative"))
 
 

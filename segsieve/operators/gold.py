@@ -12,6 +12,12 @@ ARTICLE = r"(?is)<article\b.*?</article[ \t\r\n]*>"
 FOLDS = 10
 
 
+def with_article(pages: DataFrame) -> DataFrame:
+    """pages with `_gold`: the segments of the article."""
+    article = F.regexp_extract(F.col("html"), ARTICLE, 0)
+    return pages.withColumn("_gold", segments.nested(html.to_text(html.normalise(article))))
+
+
 def gold_segments(pages: DataFrame) -> DataFrame:
     """doc_id, segs of the article, through the same stages as the whole page."""
     article = F.regexp_extract(F.col("html"), ARTICLE, 0)

@@ -136,8 +136,16 @@ def gram_scores(wanted: DataFrame, counts: DataFrame, n: int, q: float, size: in
     return out.select("hist", "ch", (total / (mass + last) if unseen == "renorm" else total).alias("p"))
 
 
+def log_probs(segs: DataFrame, models: dict[str, DataFrame], n: int, q: float, size: int, keys: list[str]) -> DataFrame:
+    """keys, and for each name the natural logarithm of each segment's probability under that name's counts: the relational path, n-grams cut once."""
+    each, scores = explode_grams(segs, n, keys), None
+    wanted = each.select("hist", "ch").distinct()
+    for name, counts in models.items():
+        one = gram_scores(wanted, counts, n, q, size).select("hist", "ch", F.when(F.col("p") > 0, F.log("p")).otherwise(-1e9).alias(name))
+        scores = one if scores is None else scores.join(one, ["hist", "ch"])
+    return each.join(_sent(scores, n), ["hist", "ch"]).groupBy(*keys).agg(*[F.sum(name).alias(name) for name in models])
+
+
 def log_prob(segs: DataFrame, counts: DataFrame, n: int, q: float, size: int, keys: list[str], out: str = "lp") -> DataFrame:
-    """keys, natural logarithm of each segment's probability: the relational path."""
-    each = explode_grams(segs, n, keys)
-    scored = gram_scores(each.select("hist", "ch").distinct(), counts, n, q, size).withColumn("_l", F.when(F.col("p") > 0, F.log("p")).otherwise(-1e9))
-    return each.join(_sent(scored.drop("p"), n), ["hist", "ch"]).groupBy(*keys).agg(F.sum("_l").alias(out))
+    """The same under one model."""
+    return log_probs(segs, {out: counts}, n, q, size, keys)

@@ -16,8 +16,8 @@ from segsieve.operators.model import Pair
 DEFAULT = ""
 
 
-def scored(segmented: DataFrame, models: Pair | dict[str, Pair], key: Column | None = None) -> DataFrame:
-    """segmented (doc_id, segs, ...) with `lp`: arrays of log-probabilities, clean and dirty, aligned with segs.
+def scored(segmented: DataFrame, models: Pair | dict[str, Pair], key: Column | None = None, segs: str = "segs", out: str = "lp") -> DataFrame:
+    """segmented (doc_id, segs, ...) with `out`: arrays of log-probabilities, clean and dirty, aligned with segs.
 
     With several models, `key` names each row's; rows whose key has none take the model of the empty key, or else keep everything.
     """
@@ -40,8 +40,8 @@ def scored(segmented: DataFrame, models: Pair | dict[str, Pair], key: Column | N
                     start = end
             yield pd.DataFrame({"clean": clean, "dirty": dirty})
 
-    folded = F.transform("segs", lambda s: alphabet.fold(s["text"]))
-    return segmented.withColumn("lp", logs(folded, F.coalesce(key if key is not None else F.lit(DEFAULT), F.lit(DEFAULT))))
+    folded = F.transform(segs, lambda s: alphabet.fold(s["text"]))
+    return segmented.withColumn(out, logs(folded, F.coalesce(key if key is not None else F.lit(DEFAULT), F.lit(DEFAULT))))
 
 
 def kept(tau: float = 0.0) -> Column:

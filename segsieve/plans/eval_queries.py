@@ -6,15 +6,17 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from segsieve.functions import alphabet, html
+from segsieve.functions.ordered import hex_bucket, running
 from segsieve.operators import baselines, evaluate, gold, model, ngrams, score, segments, tune
+from segsieve.operators.baselines import System
 from segsieve.plans import sql as Q
 from segsieve.plans.registry import query
-from segsieve.plans.stage_queries import N, QQ, SIZE, TEST, TRAIN
+from segsieve.plans.stage_queries import N, QQ, SIZE, TEST, TRAIN, pages_of
 from segsieve.sources.tables import table
 
 
 def _pages(spark, sf_dir):
-    return table(spark, sf_dir, "pages")
+    return pages_of(spark, sf_dir)
 
 
 # ---- systems ---------------------------------------------------------------------------------------------------------------
@@ -94,12 +96,8 @@ def word_counts(spark, sf_dir):
 
 def _systems(spark, sf_dir) -> DataFrame:
     """system, doc_id, out_words, gold_words of the plain dump, the heuristics and the full system, on the test half."""
-    pages = _pages(spark, sf_dir).where(TEST)
-    truth = gold.gold_segments(pages)
-    pair = _trained(spark, sf_dir)
-    parts = [("baseline", baselines.plain(pages)), ("heuristics", baselines.heuristics_only(pages)), ("full", baselines.full(pages, pair))]
-    out = [baselines.compared(name, kept, truth) for name, kept in parts]
-    return out[0].unionByName(out[1]).unionByName(out[2])
+    systems = [System("baseline"), System("heuristics", heuristics=True), System("full", _trained(spark, sf_dir), True)]
+    return baselines.side_by_side(_pages(spark, sf_dir).where(TEST), systems)
 
 
 _BAG = f"""with {Q.page_rows('s', where=TEST)}, {Q.page_rows('hs', heuristics=True, where=TEST)}, {Q.gold_rows('g', where=TEST)},
@@ -230,11 +228,10 @@ def quality_auc(spark, sf_dir):
 
 @query(f"with {Q.gold_rows('g')}, w as (select doc_id, sum(len({Q.words('text')})) as n from g group by doc_id) select doc_id, n::bigint as n_words, (sum(n) over (order by md5(doc_id::varchar) rows unbounded preceding))::bigint as running from w")
 def train_prefixes(spark, sf_dir):
-    """Words of the nested training prefixes, in the order of a hash of ids. The window has one row per gold page."""
-    from pyspark.sql import Window
-
+    """Words of the nested training prefixes, in the order of a hash of ids."""
     counts = gold.gold_segments(_pages(spark, sf_dir)).select("doc_id", F.size(evaluate.words(segments.rendered(F.col("segs")))).cast("long").alias("n_words"))
-    return counts.withColumn("running", F.sum("n_words").over(Window.orderBy(F.md5(F.col("doc_id").cast("string").cast("binary"))).rowsBetween(Window.unboundedPreceding, 0)))
+    lots = counts.withColumn("lot", F.md5(F.col("doc_id").cast("string").cast("binary")))
+    return running(lots, hex_bucket("lot"), ["lot"], {"running": "n_words"}).drop("lot")
 
 
 # ---- tuning ------------------------------------------------------------------------------------------------------------------
@@ -243,7 +240,8 @@ GRID_N = [1, 2, 3]
 
 
 def _fold_counts(spark, sf_dir, n=3):
-    return tune.fold_counts(ngrams.corpus_segments(_pages(spark, sf_dir)), n)
+    """Kept while the query runs: pages are rendered once, though orders and folds read the counts several times. Alphabet and order bound them."""
+    return tune.fold_counts(ngrams.corpus_segments(_pages(spark, sf_dir)), n).persist()
 
 
 _FOLD = f"""{Q.page_rows('s')}, {Q.grams('x', 's', 'doc_id', Q.fold_tilde('text'), 3)},
@@ -315,17 +313,10 @@ def w2_tuning_grid(spark, sf_dir):
 
 def all_systems(pages: DataFrame, lexical, nonlexical, key=None, text: bool = False, marks: bool = False) -> DataFrame:
     """system, doc_id, out_words, gold_words of the compared systems on pages."""
-    truth = gold.gold_segments(pages)
-    parts = [("baseline", baselines.plain(pages)), ("heuristics", baselines.heuristics_only(pages)), ("full", baselines.full(pages, lexical, key)), ("nonlexical", baselines.full(pages, nonlexical, key))]
+    systems = [System("baseline"), System("heuristics", heuristics=True), System("full", lexical, True), System("nonlexical", nonlexical, True)]
     if text:
-        parts += [("full_text", baselines.full_text(pages, lexical)), ("nonlexical_text", baselines.full_text(pages, nonlexical))]
-    out = None
-    for name, kept in parts:
-        one = baselines.compared(name, kept, truth, marks)
-        if marks and name == "baseline":
-            one = one.withColumn("out_words", F.filter("out_words", lambda w: ~w.isin("<p>", "<h>", "<l>")))
-        out = one if out is None else out.unionByName(one)
-    return out
+        systems += [System("full_text", lexical, dump=True), System("nonlexical_text", nonlexical, dump=True)]
+    return baselines.side_by_side(pages, systems, marks, key)
 
 
 def internal_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -346,8 +337,7 @@ def w3_internal(spark, sf_dir):
 def w4_significance(spark, sf_dir):
     s = internal_scores(spark, sf_dir)
     both = evaluate.paired_t(s, "full", "baseline", "f").unionByName(evaluate.paired_t(s, "nonlexical", "baseline", "p"))
-    p = F.udf(lambda t, df: None if t is None else evaluate.two_sided_p(t, df), "double")
-    return both.withColumn("p", p("t", "df"))
+    return both.withColumn("p", evaluate.p_value("t", "df"))
 
 
 @query()
@@ -375,25 +365,23 @@ def w7_segmentation(spark, sf_dir):
 @query()
 def w1_task_score(spark, sf_dir):
     """Text: one minus the edit distance of words over the longer sequence; segmentation: F of marks. Both averaged over files."""
-    pages = _pages(spark, sf_dir).where(TEST)
-    pair = _trained(spark, sf_dir)
-    truth, kept = gold.gold_segments(pages), baselines.full(pages, pair)
-    text = evaluate.aligned(baselines.compared("full", kept, truth), evaluate.distance).select(F.avg(1 - F.col("n_match") / F.greatest("n_out", "n_gold")).alias("text"))
-    seg = evaluate.with_scores(evaluate.segmentation(baselines.compared("full", kept, truth, True))).select(F.avg("f").alias("segmentation"))
+    pages, full = _pages(spark, sf_dir).where(TEST), [System("full", _trained(spark, sf_dir), True)]
+    text = evaluate.aligned(baselines.side_by_side(pages, full), evaluate.distance).select(F.avg(1 - F.col("n_match") / F.greatest("n_out", "n_gold")).alias("text"))
+    seg = evaluate.with_scores(evaluate.segmentation(baselines.side_by_side(pages, full, True))).select(F.avg("f").alias("segmentation"))
     return text.crossJoin(seg)
 
 
 @query()
 def edit_distance_pages(spark, sf_dir):
     pages = _pages(spark, sf_dir).where(TEST)
-    both = baselines.compared("baseline", baselines.plain(pages), gold.gold_segments(pages))
+    both = baselines.side_by_side(pages, [System("baseline")])
     return evaluate.aligned(both, evaluate.distance).select("doc_id", "n_out", "n_gold", F.col("n_match").alias("distance"))
 
 
 @query()
 def align_lcs(spark, sf_dir):
     pages = _pages(spark, sf_dir).where(TEST)
-    both = baselines.compared("full", baselines.full(pages, _trained(spark, sf_dir)), gold.gold_segments(pages))
+    both = baselines.side_by_side(pages, [System("full", _trained(spark, sf_dir), True)])
     a, b = evaluate.aligned(both), evaluate.aligned(both, evaluate.matched_lcs)
     return a.withColumnRenamed("n_match", "n_difflib").join(b.select("doc_id", F.col("n_match").alias("n_lcs")), "doc_id")
 
@@ -406,24 +394,16 @@ LEARNING = [1, 2, 5, 10, 20, 40, 80, 400, None]
 def w8_learning_curve(spark, sf_dir):
     """Micro scores against the number of training pages; each smaller set is part of the next."""
     pages = _pages(spark, sf_dir)
-    test = pages.where(TEST)
-    truth, out = gold.gold_segments(test), None
-    for size in LEARNING:
-        one = baselines.compared("all" if size is None else f"{size:04d}", baselines.full(test, model.train(model.training_pages(pages, size))), truth)
-        out = one if out is None else out.unionByName(one)
-    return evaluate.micro(evaluate.aligned(out)).withColumnRenamed("system", "n_pages")
+    systems = [System("all" if size is None else f"{size:04d}", model.train(model.training_pages(pages, size)), True) for size in LEARNING]
+    return evaluate.micro(evaluate.aligned(baselines.side_by_side(pages.where(TEST), systems))).withColumnRenamed("system", "n_pages")
 
 
 def accuracy_grid(spark: SparkSession, sf_dir: str, ns: list[int], qs: list[float]) -> DataFrame:
-    pages = _pages(spark, sf_dir)
-    test, training = pages.where(TEST), model.training_pages(pages)
-    truth, out = gold.gold_segments(test), None
+    pages, systems = _pages(spark, sf_dir), []
     for n in ns:
-        counts = ngrams.count_pair(ngrams.corpus_segments(training), n).toPandas()
-        for q in qs:
-            one = baselines.compared(f"{n}/{q}", baselines.full(test, model.pair_of(counts, n, q)), truth)
-            out = one if out is None else out.unionByName(one)
-    scores = evaluate.micro(evaluate.aligned(out))
+        counts = ngrams.count_pair(ngrams.corpus_segments(model.training_pages(pages)), n).toPandas()
+        systems += [System(f"{n}/{q}", model.pair_of(counts, n, q), True) for q in qs]
+    scores = evaluate.micro(evaluate.aligned(baselines.side_by_side(pages.where(TEST), systems)))
     return scores.select(F.split("system", "/")[0].cast("int").alias("n"), F.split("system", "/")[1].cast("double").alias("q"), "n_out", "n_gold", "n_match", "p", "r", "f")
 
 
@@ -435,16 +415,16 @@ def w9_accuracy_grid(spark, sf_dir):
 @query()
 def w11_language_transfer(spark, sf_dir):
     """English models on pages of each language, lexical and non-lexical, beside models of the language itself."""
-    pages = _pages(spark, sf_dir).withColumn("lang", score.page_language(F.col("html")))
-    out = None
-    for lang in ("en", "fr", "de", "es"):
-        test = pages.where(TEST).where(F.col("lang") == lang)
-        truth = gold.gold_segments(test)
-        for name, source, a in (("en_lexical", "en", alphabet.LEXICAL), ("en_nonlexical", "en", alphabet.NONLEXICAL), ("own_lexical", lang, alphabet.LEXICAL)):
-            pair = model.train(model.training_pages(pages.where(F.col("lang") == source)), N, QQ, a)
-            one = baselines.compared(f"{lang}/{name}", baselines.full(test, pair), truth)
-            out = one if out is None else out.unionByName(one)
-    return evaluate.micro(evaluate.aligned(out))
+    pages = _pages(spark, sf_dir).withColumn("lang", score.page_language(F.col("html"))).where(F.col("lang").isin(LANGUAGES))
+    training = model.training_pages(pages)
+    own = {lang: model.train(training.where(F.col("lang") == lang)) for lang in LANGUAGES}
+    english = model.train(training.where("lang = 'en'"), N, QQ, alphabet.NONLEXICAL)
+    systems = [System("en_lexical", own["en"], True), System("en_nonlexical", english, True), System("own_lexical", own, True)]
+    both = baselines.side_by_side(pages.where(TEST), systems, key=F.col("lang"), keep=["lang"])
+    return evaluate.micro(evaluate.aligned(both.withColumn("system", F.concat_ws("/", "lang", "system"))))
+
+
+LANGUAGES = ["en", "fr", "de", "es"]
 
 
 def _pool_sql() -> str:

@@ -103,7 +103,7 @@ def pair(name: str, n: int, where: str, fold: str = "lexical") -> str:
     return f"""{page_rows('tr', where=where)}, {gold_rows('tg', where=where)},
 tb as (select 1 as r, text from tr union all select 0, text from tg),
 {grams('tgr', 'tb', 'r', f, n)},
-{name} as (select hist, ch, sum(r)::bigint as raw, sum(1 - r)::bigint as gold from tgr group by all)"""
+{name} as materialized (select hist, ch, sum(r)::bigint as raw, sum(1 - r)::bigint as gold from tgr group by all)"""
 
 
 def orders(name: str, source: str, n: int, by: str = "") -> str:
@@ -111,7 +111,7 @@ def orders(name: str, source: str, n: int, by: str = "") -> str:
     b = f"{by}, " if by else ""
     return f"""{name}_k as (select {b} hist, ch, cnt, unnest(range(1, {n + 1})) as k from {source}),
 {name}_m as (select {b} k, right(hist, k - 1) as hist, ch, sum(cnt)::bigint as cnt from {name}_k group by all),
-{name} as (select {b} k, hist, ch, cnt, sum(cnt) over (partition by {b} k, hist)::bigint as total from {name}_m)"""
+{name} as materialized (select {b} k, hist, ch, cnt, sum(cnt) over (partition by {b} k, hist)::bigint as total from {name}_m)"""
 
 
 def scored_grams(name: str, wanted: str, ordered: str, n: int, q: float, size: int) -> str:
@@ -119,9 +119,10 @@ def scored_grams(name: str, wanted: str, ordered: str, n: int, q: float, size: i
     joins, total = [], []
     for j, w in enumerate(ngrams.weights(n, q)):
         k = n - j
-        joins.append(f"left join {ordered} o{k} on o{k}.k = {k} and o{k}.hist = right(w.hist, {k - 1}) and o{k}.ch = w.ch")
+        joins.append(f"left join (select hist, ch, cnt, total from {ordered} where k = {k}) o{k} on o{k}.hist = w.h{k} and o{k}.ch = w.ch")
         total.append(f"{w!r}::double * (coalesce(o{k}.cnt, 0) + 1) / ((select coalesce(max(total), 0) from {ordered} where k = 1) + {size})" if k == 1 else f"{w!r}::double * coalesce(o{k}.cnt / o{k}.total, 0)")
-    return f"{name} as (select w.hist, w.ch, {' + '.join(total)} as p from {wanted} w {' '.join(joins)})"
+    ends = ", ".join(f"right(hist, {k - 1}) as h{k}" for k in range(1, n + 1))
+    return f"{name}_w as materialized (select hist, ch, {ends} from {wanted}), {name} as (select w.hist, w.ch, {' + '.join(total)} as p from {name}_w w {' '.join(joins)})"
 
 
 def models(n: int, q: float, size: int, where: str, fold: str = "lexical") -> str:

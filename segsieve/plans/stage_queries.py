@@ -9,12 +9,16 @@ from segsieve.functions import alphabet, html
 from segsieve.operators import gold, model, ngrams, score, segments
 from segsieve.plans import sql as Q
 from segsieve.plans.registry import query
-from segsieve.sources.tables import table
+from segsieve.sources.tables import spread, table
 
 TRAIN, TEST = "page_id % 10 < 5", "page_id % 10 >= 5"
 N, QQ, SIZE = 3, 0.5, 95
 
 
+def pages_of(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spread(table(spark, sf_dir, "pages"))
+
+
 def _html(steps_sql: str, fn) -> tuple[str, object]:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         return table(spark, sf_dir, "pages").select("page_id", fn(F.col("html")).alias("html"))
@@ -150,8 +154,9 @@ def fold_sizes(spark, sf_dir):
 # ---- n-grams and models -------------------------------------------------------------------------------------------------------
 
 
-def _pair(spark, sf_dir, n=N, alphabet_=alphabet.LEXICAL):
-    return ngrams.count_pair(ngrams.corpus_segments(model.training_pages(table(spark, sf_dir, "pages")), alphabet_), n)
+def _pair(spark, sf_dir, n=N, alphabet_=alphabet.LEXICAL, keep=False):
+    counts = ngrams.count_pair(ngrams.corpus_segments(model.training_pages(pages_of(spark, sf_dir)), alphabet_), n)
+    return counts.persist() if keep else counts
 
 
 _PAIR = Q.pair("pc", N, TRAIN)
@@ -161,7 +166,7 @@ _DIRTY = f"{_PAIR}, cd as (select hist, ch, raw - gold as cnt from pc where raw
 
 @query(f"with {Q.gold_rows('g')}, {Q.grams('x', 'g', 'doc_id', Q.fold_tilde('text'), 3)} select doc_id, hist, ch, count(*)::bigint as n from x group by all")
 def grams_n3(spark, sf_dir):
-    segs = segments.rows(gold.gold_segments(table(spark, sf_dir, "pages"))).withColumn("folded", alphabet.fold_tilde(F.col("text")))
+    segs = segments.rows(gold.gold_segments(pages_of(spark, sf_dir))).withColumn("folded", alphabet.fold_tilde(F.col("text")))
     return ngrams.explode_grams(segs, 3, ["doc_id"]).groupBy("doc_id", "hist", "ch").agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -172,7 +177,7 @@ def gram_counts(spark, sf_dir):
 
 @query("with " + ", ".join(Q.grams(f"x{n}", "g", "doc_id", Q.fold_tilde("text"), n) for n in (1, 2, 3, 4)).join([Q.gold_rows("g") + ", ", " "]) + " union all ".join(f"select {n}::bigint as n, count(distinct hist || ch)::bigint as n_grams from x{n}" for n in (1, 2, 3, 4)))
 def gram_distinct(spark, sf_dir):
-    segs = segments.rows(gold.gold_segments(table(spark, sf_dir, "pages"))).withColumn("folded", alphabet.fold_tilde(F.col("text")))
+    segs = segments.rows(gold.gold_segments(pages_of(spark, sf_dir))).withColumn("folded", alphabet.fold_tilde(F.col("text")))
 
     def tagged_by(n):
         return F.transform(ngrams.grams(F.col("folded"), n), lambda g: F.struct(F.lit(n).cast("long").alias("n"), g.alias("g")))
@@ -207,7 +212,7 @@ def _smooth(name: str, n: int, q: float) -> None:
 
     @query(sql, name)
     def run(spark, sf_dir):
-        return ngrams.smoothed(ngrams.clean_counts(_pair(spark, sf_dir, n)), n, q, SIZE).select("hist", "ch", F.round("p", 6).alias("p"))
+        return ngrams.smoothed(ngrams.clean_counts(_pair(spark, sf_dir, n, keep=True)), n, q, SIZE).select("hist", "ch", F.round("p", 6).alias("p"))
 
 
 for _a in (("smoothed_probs", 3, 0.5), ("smoothed_q0", 3, 0.0), ("smoothed_q1", 3, 1.0), ("smoothed_tuned", 6, 0.6), ("smoothed_unigram", 1, 0.5)):
@@ -232,7 +237,7 @@ def dirty_clamped(spark, sf_dir):
 
 @query(f"with {_DIRTY}, {Q.page_rows('s', where=TRAIN)}, {Q.gold_rows('g', where=TRAIN)}, o as (select text from s where not exists (select 1 from g where g.doc_id = s.doc_id and g.text = s.text)), {Q.grams('x', 'o', 'text', Q.fold_tilde('text'), N)}, e as (select hist, ch, count(*)::bigint as cnt from x group by all) select coalesce(a.hist, e.hist) as hist, coalesce(a.ch, e.ch) as ch, coalesce(a.cnt, 0)::bigint as differential, coalesce(e.cnt, 0)::bigint as explicit from cd a full join e on a.hist = e.hist and a.ch = e.ch where coalesce(a.cnt, 0) <> coalesce(e.cnt, 0)")
 def dirty_explicit_gap(spark, sf_dir):
-    pages = model.training_pages(table(spark, sf_dir, "pages"))
+    pages = model.training_pages(pages_of(spark, sf_dir))
     outside = gold.inside_gold(pages).where("not in_gold").withColumn("folded", alphabet.fold_tilde(F.col("text")))
     explicit = ngrams.count_grams(outside, N).withColumnRenamed("cnt", "explicit")
     both = ngrams.dirty_counts(_pair(spark, sf_dir)).withColumnRenamed("cnt", "differential").join(explicit, ["hist", "ch"], "full")
@@ -245,16 +250,15 @@ _SEGS = Q.page_rows("s", where=TEST)
 
 @query(f"with {_SEGS}, {Q.models(N, QQ, SIZE, TRAIN)}, {Q.verdicts('s', N, QQ, SIZE)} select doc_id, seg_no, round(lp_clean, 6) as lp_clean, round(lp_dirty, 6) as lp_dirty from v")
 def segment_logprob(spark, sf_dir):
-    pages = table(spark, sf_dir, "pages")
-    pair = _pair(spark, sf_dir)
+    pages = pages_of(spark, sf_dir)
+    pair = _pair(spark, sf_dir, keep=True)
     segs = segments.rows(segments.page_segments(pages.where(TEST))).withColumn("folded", alphabet.fold_tilde(F.col("text"))).withColumn("seg_no", F.col("seg_no").cast("long"))
-    clean = ngrams.log_prob(segs, ngrams.clean_counts(pair), N, QQ, SIZE, ["doc_id", "seg_no"], "lp_clean")
-    dirty = ngrams.log_prob(segs, ngrams.dirty_counts(pair), N, QQ, SIZE, ["doc_id", "seg_no"], "lp_dirty")
-    return clean.join(dirty, ["doc_id", "seg_no"]).select("doc_id", "seg_no", F.round("lp_clean", 6).alias("lp_clean"), F.round("lp_dirty", 6).alias("lp_dirty"))
+    both = ngrams.log_probs(segs, {"lp_clean": ngrams.clean_counts(pair), "lp_dirty": ngrams.dirty_counts(pair)}, N, QQ, SIZE, ["doc_id", "seg_no"])
+    return both.select("doc_id", "seg_no", F.round("lp_clean", 6).alias("lp_clean"), F.round("lp_dirty", 6).alias("lp_dirty"))
 
 
 def _verdicts(spark, sf_dir, alphabet_=alphabet.LEXICAL, where=TEST):
-    pages = table(spark, sf_dir, "pages")
+    pages = pages_of(spark, sf_dir)
     pair = model.train(model.training_pages(pages), N, QQ, alphabet_)
     return score.verdicts(score.scored(segments.page_segments(pages.where(where)), pair)).withColumn("seg_no", F.col("seg_no").cast("long"))
 
@@ -291,7 +295,7 @@ def _longs(df: DataFrame) -> DataFrame:
 
 
 def _trained(spark, sf_dir, alphabet_=alphabet.LEXICAL):
-    return model.train(model.training_pages(table(spark, sf_dir, "pages")), N, QQ, alphabet_)
+    return model.train(model.training_pages(pages_of(spark, sf_dir)), N, QQ, alphabet_)
 
 
 _H = Q.page_rows("s", heuristics=True)
@@ -299,32 +303,32 @@ _H = Q.page_rows("s", heuristics=True)
 
 @query(_sieve_sql("lexical", SIZE, _H, "pages", "page_id"))
 def sieve_html(spark, sf_dir):
-    return _longs(score.sieve_html(table(spark, sf_dir, "pages"), _trained(spark, sf_dir)))
+    return _longs(score.sieve_html(pages_of(spark, sf_dir), _trained(spark, sf_dir)))
 
 
 @query(_sieve_sql("nonlexical", 35, _H, "pages", "page_id"))
 def sieve_nonlexical_html(spark, sf_dir):
-    return _longs(score.sieve_html(table(spark, sf_dir, "pages"), _trained(spark, sf_dir, alphabet.NONLEXICAL)))
+    return _longs(score.sieve_html(pages_of(spark, sf_dir), _trained(spark, sf_dir, alphabet.NONLEXICAL)))
 
 
 @query(_sieve_sql("lexical", SIZE, _LINES, "documents", "doc_id"))
 def sieve_text(spark, sf_dir):
-    return _longs(score.sieve_text(table(spark, sf_dir, "documents"), _trained(spark, sf_dir)))
+    return _longs(score.sieve_text(spread(table(spark, sf_dir, "documents")), _trained(spark, sf_dir)))
 
 
 @query(_sieve_sql("nonlexical", 35, _LINES, "documents", "doc_id"))
 def sieve_nonlexical_text(spark, sf_dir):
-    return _longs(score.sieve_text(table(spark, sf_dir, "documents"), _trained(spark, sf_dir, alphabet.NONLEXICAL)))
+    return _longs(score.sieve_text(spread(table(spark, sf_dir, "documents")), _trained(spark, sf_dir, alphabet.NONLEXICAL)))
 
 
 @query(_sieve_sql("lexical", SIZE, _H, "pages", "page_id"))
 def cleaned_pages(spark, sf_dir):
     """The relational path: verdicts as rows, then an ordered aggregation back to pages."""
-    pages = table(spark, sf_dir, "pages")
-    pair = _pair(spark, sf_dir)
+    pages = pages_of(spark, sf_dir)
+    pair = _pair(spark, sf_dir, keep=True)
     segs = segments.rows(segments.page_segments(pages, heuristics=True)).withColumn("folded", alphabet.fold_tilde(F.col("text")))
     keys = ["doc_id", "seg_no"]
-    lp = ngrams.log_prob(segs, ngrams.clean_counts(pair), N, QQ, SIZE, keys, "a").join(ngrams.log_prob(segs, ngrams.dirty_counts(pair), N, QQ, SIZE, keys, "b"), keys)
+    lp = ngrams.log_probs(segs, {"a": ngrams.clean_counts(pair), "b": ngrams.dirty_counts(pair)}, N, QQ, SIZE, keys)
     one = segs.join(lp, keys).groupBy("doc_id").agg(F.array_sort(F.collect_list(F.when(F.col("a") >= F.col("b"), F.struct("seg_no", "text")))).alias("t"), F.count(F.lit(1)).alias("n"), F.count_if(F.col("b") > F.col("a")).alias("d"))
     return pages.select(F.col("page_id").alias("doc_id")).join(one, "doc_id", "left").select("doc_id", F.coalesce(F.array_join("t.text", "\n"), F.lit("")).alias("text"), F.coalesce("n", F.lit(0)).alias("n_segments"), F.coalesce("d", F.lit(0)).alias("n_dropped"))
 
@@ -347,8 +351,8 @@ def sieve_postings(spark, sf_dir):
 @query()
 def sieve_by_lang(spark, sf_dir):
     """Separate lexical models by language; text mode, languages from the table."""
-    pages = table(spark, sf_dir, "pages")
+    pages = pages_of(spark, sf_dir)
     chosen = pages.withColumn("lang", score.page_language(F.col("html")))
     models = {lang: model.train(model.training_pages(chosen.where(F.col("lang") == lang).select("page_id", "url", "html"))) for lang in ("en", "fr", "de", "es")}
     models[score.DEFAULT] = _trained(spark, sf_dir)
-    return _longs(score.sieve_text(table(spark, sf_dir, "documents"), models, language="lang"))
+    return _longs(score.sieve_text(spread(table(spark, sf_dir, "documents")), models, language="lang"))

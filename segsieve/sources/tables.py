@@ -23,6 +23,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return reader.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """df over all cores: a small table lies in fewer pieces than there are cores, a large one stays as it lies."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df if df.rdd.getNumPartitions() >= cores else df.repartition(cores)
+
+
 def text_files(spark: SparkSession, path: str, whole: bool = True) -> DataFrame:
     """doc (the file's path), text: a document a file, or a line."""
     return spark.read.text(path, wholetext=whole).select(F.col("_metadata.file_path").alias("doc"), F.col("value").alias("text"))

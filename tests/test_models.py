@@ -9,7 +9,7 @@ import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
-from segsieve.functions import alphabet
+from segsieve.functions import alphabet, ordered
 from segsieve.operators import baselines, evaluate, gold, model, ngrams, score, segments, tune
 
 TABLES = "/root/testdata/sf0.001"
@@ -194,3 +194,33 @@ def test_full_system_beats_the_baseline(spark):
     both = baselines.compared("baseline", baselines.plain(test), truth).unionByName(baselines.compared("full", baselines.full(test, p), truth))
     got = {r.system: r for r in evaluate.micro(evaluate.aligned(both)).collect()}
     assert got["full"].p > got["baseline"].p and got["baseline"].r == 1.0
+
+
+def test_systems_side_by_side(spark, pages):
+    """One rendering and one pass give what each system gives by itself."""
+    test, key = pages.where("page_id % 10 >= 5"), F.pmod("page_id", F.lit(10)).cast("string")
+    lexical, other = (model.train_folds(pages, 2, 0.5, a) for a in (alphabet.LEXICAL, alphabet.NONLEXICAL))
+    single = model.train(model.training_pages(pages))
+    S = baselines.System
+    systems = [S("baseline"), S("heuristics", heuristics=True), S("full", lexical, True), S("nonlexical", other, True), S("dump", single, dump=True)]
+    alone = {"baseline": baselines.plain(test), "heuristics": baselines.heuristics_only(test), "full": baselines.full(test, lexical, key), "nonlexical": baselines.full(test, other, key), "dump": baselines.full_text(test, single)}
+    for marks in (False, True):
+        got = {(r.system, r.doc_id): (r.out_words, r.gold_words) for r in baselines.side_by_side(test, systems, marks, key).collect()}
+        for name, kept in alone.items():
+            for r in baselines.compared(name, kept, gold.gold_segments(test), marks).collect():
+                own = [w for w in r.out_words if w not in ("<p>", "<h>", "<l>")] if name == "baseline" else r.out_words
+                assert got[name, r.doc_id] == (own, r.gold_words), (name, marks)
+
+
+def test_running_totals(spark):
+    df = spark.range(1000).select(F.col("id").alias("v"), F.md5(F.col("id").cast("string").cast("binary")).alias("lot"))
+    got = ordered.running(df, ordered.hex_bucket("lot"), ["lot"], {"sum": "v"}).collect()
+    total = 0
+    for r in sorted(got, key=lambda r: r.lot):
+        total += r.v
+        assert r["sum"] == total
+    ties = spark.createDataFrame([(float(i % 7), i % 3 == 0) for i in range(200)], "s double, y boolean")
+    rows = [(r.s, r.y) for r in ties.collect()]
+    pairs = [(a > b) + (a == b) / 2 for a, x in rows for b, y in rows if x and not y]
+    assert evaluate.auc(ties, "s", F.col("y")).first().auc == pytest.approx(sum(pairs) / len(pairs))
+    assert evaluate.auc(ties.limit(0), "s", F.col("y")).first().auc is None
