@@ -115,35 +115,47 @@ def smoothed(counts: DataFrame, n: int, q: float, size: int) -> DataFrame:
     return out.select("hist", "ch", total.alias("p"))
 
 
-def gram_scores(wanted: DataFrame, counts: DataFrame, n: int, q: float, size: int, unseen: str = "zero") -> DataFrame:
-    """wanted (distinct hist, ch) with p, for n-grams seen or not. An unseen history adds nothing, or its weight goes to the seen ones (`renorm`)."""
+def gram_scores(wanted: DataFrame, counts: DataFrame, n: int, q: float, size: int, unseen: str = "zero", name: str = "p") -> DataFrame:
+    """wanted (hist, ch and any other columns) with the probability, for n-grams seen or not. An unseen history adds nothing, or its weight goes to the seen ones (`renorm`)."""
     ordered = with_history_totals(orders(counts, n))
     out, total, mass = wanted, F.lit(0.0), F.lit(0.0)
     whole = ordered.where("k = 1").agg(F.coalesce(F.max("total"), F.lit(0)).alias("_n"))
     for j, w in enumerate(weights(n, q)):
         k = n - j
         one = ordered.where(F.col("k") == k).select(F.col("hist").alias("_h"), F.col("ch").alias("_c"), F.col("cnt").alias(f"c{k}"), F.col("total").alias(f"t{k}"))
-        out = out.join(_sent(one.drop(f"t{k}"), k), (F.expr(f"right(hist, {k - 1})") == F.col("_h")) & (F.col("ch") == F.col("_c")), "left").drop("_h", "_c")
+        out = out.join(_sent(one, k), (F.expr(f"right(hist, {k - 1})") == F.col("_h")) & (F.col("ch") == F.col("_c")), "left").drop("_h", "_c")
         if k == 1:
             continue
-        known = one.select("_h", f"t{k}").distinct()
-        out = out.join(_sent(known, k), F.expr(f"right(hist, {k - 1})") == F.col("_h"), "left").drop("_h")
         total = total + w * F.coalesce(F.col(f"c{k}") / F.col(f"t{k}"), F.lit(0.0))
-        mass = mass + F.when(F.col(f"t{k}").isNotNull(), w).otherwise(0.0)
+        if unseen == "renorm":
+            known = one.select("_h", F.lit(True).alias(f"s{k}")).distinct()
+            out = out.join(_sent(known, k), F.expr(f"right(hist, {k - 1})") == F.col("_h"), "left").drop("_h")
+            mass = mass + F.when(F.col(f"s{k}"), w).otherwise(0.0)
     out = out.crossJoin(F.broadcast(whole))
     last = weights(n, q)[-1]
     total = total + last * (F.coalesce("c1", F.lit(0)) + 1) / (F.col("_n") + size)
-    return out.select("hist", "ch", (total / (mass + last) if unseen == "renorm" else total).alias("p"))
+    return out.select(*wanted.columns, (total / (mass + last) if unseen == "renorm" else total).alias(name))
 
 
 def log_probs(segs: DataFrame, models: dict[str, DataFrame], n: int, q: float, size: int, keys: list[str]) -> DataFrame:
-    """keys, and for each name the natural logarithm of each segment's probability under that name's counts: the relational path, n-grams cut once."""
+    """keys, and for each name the natural logarithm of each segment's probability under that name's counts: the relational path, n-grams cut once.
+
+    Up to order 3 the counts are broadcast and each n-gram looks its orders up where it stands; beyond, distinct n-grams are scored and joined back.
+    """
+
+    def log(p: str) -> Column:
+        return F.when(F.col(p) > 0, F.log(p)).otherwise(-1e9)
+
     each, scores = explode_grams(segs, n, keys), None
+    if n <= SENT_ORDER:
+        for i, counts in enumerate(models.values()):
+            each = gram_scores(each, counts, n, q, size, name=f"_p{i}")
+        return each.groupBy(*keys).agg(*[F.sum(log(f"_p{i}")).alias(name) for i, name in enumerate(models)])
     wanted = each.select("hist", "ch").distinct()
     for name, counts in models.items():
-        one = gram_scores(wanted, counts, n, q, size).select("hist", "ch", F.when(F.col("p") > 0, F.log("p")).otherwise(-1e9).alias(name))
+        one = gram_scores(wanted, counts, n, q, size).select("hist", "ch", log("p").alias(name))
         scores = one if scores is None else scores.join(one, ["hist", "ch"])
-    return each.join(_sent(scores, n), ["hist", "ch"]).groupBy(*keys).agg(*[F.sum(name).alias(name) for name in models])
+    return each.join(scores, ["hist", "ch"]).groupBy(*keys).agg(*[F.sum(name).alias(name) for name in models])
 
 
 def log_prob(segs: DataFrame, counts: DataFrame, n: int, q: float, size: int, keys: list[str], out: str = "lp") -> DataFrame:
