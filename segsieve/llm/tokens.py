@@ -5,6 +5,9 @@ after it, so the counts of the pieces add up to the count of the whole. Each pie
 batches of about `BATCH` bytes. Texts are taken in stretches of about `STRETCH` characters that end at such a boundary or, in scripts without
 spaces, between a full-width mark and a letter; a stretch without either is encoded whole, alone, in memory in proportion to its length.
 
+With `ranks`, off by default, stretches of Latin letters and common punctuation go whole to the library of the .tiktoken file beside the .json file, which holds the same
+vocabulary and gives the same tokens there (tests compare both) in less time: `packing` measures lengths so.
+
 Cases: null and empty texts have 0 tokens; strings of special tokens inside a text are one token each, the library's default; very long
 texts are counted whole, a stretch at a time; repeated texts count alike; an empty table gives no rows; other columns pass through, and a column that
 already has the name of the result is an error.
@@ -12,6 +15,7 @@ already has the name of the result is an error.
 
 from __future__ import annotations
 
+import base64
 import os
 import re
 from collections.abc import Iterator
@@ -37,7 +41,10 @@ _PIECE = re.compile(r"\s*\S+|\s+")
 _SAFE = re.compile(r"(?<=\S)(?=[ \t\r\n])|(?<=[、。，．！？；：])(?=[ぁ-ゖァ-ヺ一-龥가-힣])")
 #: White space to Python but not to the byte-level pattern.
 _ODD = re.compile("[\x1c-\x1f]")
+#: Stretches on which both libraries' patterns rest on the same character classes.
+_LATIN = re.compile("[^\x00-\u024f\u2010-\u201f]")
 _ENCODERS: dict[str, tuple[object, dict[str, int]]] = {}
+_RANKS: dict[str, object] = {}
 
 
 def default_path(name: str = VOCABULARY) -> str:
@@ -70,6 +77,21 @@ def encoder(path: str) -> tuple[object, dict[str, int]]:
     return _ENCODERS[path]
 
 
+def ranks_encoder(path: str):
+    """The encoder of the .tiktoken file beside the .json file, None if there is none."""
+    twin = re.sub(r"\.json$", ".tiktoken", path)
+    if twin not in _RANKS:
+        _RANKS[twin] = None
+        if twin != path and os.path.exists(twin):
+            from segsieve import _tokenizer_assets
+            import tiktoken
+
+            with open(twin, "rb") as lines:
+                table = {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, lines)}
+            _RANKS[twin] = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=table, special_tokens={})
+    return _RANKS[twin]
+
+
 def encoded(new: list[str], path: str, batch: int = BATCH) -> dict[str, int]:
     """Tokens of each piece, by batches of about so many bytes."""
     encode, out = encoder(path)[0].encode_batch_fast, {}
@@ -84,9 +106,9 @@ def encoded(new: list[str], path: str, batch: int = BATCH) -> dict[str, int]:
     return out
 
 
-def lengths(texts: list[str | None], path: str, batch: int = BATCH) -> list[int]:
+def lengths(texts: list[str | None], path: str, batch: int = BATCH, ranks: bool = False) -> list[int]:
     """Tokens of each text."""
-    known, counts = encoder(path)[1], [0] * len(texts)
+    known, counts, quick = encoder(path)[1], [0] * len(texts), ranks_encoder(path) if ranks else None
     held: list[tuple[int, list[str]]] = []
     size = 0
 
@@ -104,6 +126,9 @@ def lengths(texts: list[str | None], path: str, batch: int = BATCH) -> list[int]
 
     for i, text in enumerate(texts):
         for stretch in stretches(text) if text else ():
+            if quick and "<|" not in stretch and not _LATIN.search(stretch):
+                counts[i] += len(quick.encode_ordinary(stretch))
+                continue
             held.append((i, pieces(stretch)))
             size += len(stretch)
             if size >= 4 * batch:
@@ -125,7 +150,7 @@ def groups(sizes: list[int], most: int) -> Iterator[tuple[int, int]]:
         yield start, len(sizes) - start
 
 
-def with_token_counts(docs: DataFrame, path: str | None = None, column: str = "text", out: str = "n_tokens", keep_text: bool = True) -> DataFrame:
+def with_token_counts(docs: DataFrame, path: str | None = None, column: str = "text", out: str = "n_tokens", keep_text: bool = True, ranks: bool = False) -> DataFrame:
     """docs with their numbers of tokens, the text left out if it is not wanted. `path` is the vocabulary file; by default the installed one, looked up on each executor."""
     kept = [f for f in docs.schema.fields if keep_text or f.name != column]
     schema = T.StructType([*kept, T.StructField(unused(docs, out), T.LongType())])
@@ -137,7 +162,7 @@ def with_token_counts(docs: DataFrame, path: str | None = None, column: str = "t
             bytes_ = pc.fill_null(pc.binary_length(texts.cast(pa.large_binary())), 0).to_pylist()
             for start, n in groups(bytes_, 4 * BATCH):
                 part = batch.slice(start, n)
-                made = pa.array(lengths(texts.slice(start, n).to_pylist(), file), pa.int64())
+                made = pa.array(lengths(texts.slice(start, n).to_pylist(), file, ranks=ranks), pa.int64())
                 yield pa.RecordBatch.from_arrays([*(part.column(batch.schema.get_field_index(f.name)) for f in kept), made], names=schema.names)
 
     return docs.mapInArrow(run, schema)

@@ -645,6 +645,15 @@ def test_token_counts_of_whole_tables_and_very_long_texts(spark):
     assert got == [len(t.encode(x, add_special_tokens=False)) for x in long]
 
 
+def test_both_libraries_agree_on_latin(spark):
+    path = tokens.default_path()
+    chars = [chr(c) for c in [*range(0x250), *range(0x2010, 0x2020)]]
+    texts = ["".join(f"{a}{b}x {a} {b}" for b in chars) for a in chars[::5]]
+    texts += [r.text for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").collect()]
+    assert tokens.ranks_encoder(path) is not None and sum(not tokens._LATIN.search(x or "") for x in texts) > 500
+    assert tokens.lengths(texts, path, ranks=True) == tokens.lengths(texts, path)
+
+
 def test_groups_of_rows():
     assert list(tokens.groups([], 5)) == [] and list(tokens.groups([3, 3, 9, 0, 0, 5], 6)) == [(0, 2), (2, 1), (3, 3)]
     assert list(tokens.groups([100, 1], 6)) == [(0, 1), (1, 1)]
