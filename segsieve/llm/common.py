@@ -5,7 +5,7 @@ from __future__ import annotations
 import re
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -30,9 +30,11 @@ _WRITTEN: list[str] = []
 def written(df: DataFrame, name: str) -> DataFrame:
     """df as a table in the shared folder: cuts the lineage, and survives the loss of any executor. `forget` removes such tables."""
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
     _WRITTEN.append(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    df.write.parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.shared_path = path
+    return out
 
 
 def read_back(name: str, spark: SparkSession) -> DataFrame:
@@ -40,16 +42,39 @@ def read_back(name: str, spark: SparkSession) -> DataFrame:
     return spark.read.parquet(next(p for p in reversed(_WRITTEN) if p.rsplit("/", 1)[1].startswith(f"{name}-")))
 
 
-def forget(spark: SparkSession) -> int:
-    """Deletes the intermediate tables of this process, once no DataFrame that rests on them is needed; their number."""
+def forget(spark: SparkSession, start: int = 0, keep: list[str] | None = None) -> int:
+    """Deletes the intermediate tables and folders of this process, once no DataFrame that rests on them is needed; their number."""
     jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    gone = [p for p in _WRITTEN[start:] if p not in (keep or [])]
+    _WRITTEN[start:] = [p for p in _WRITTEN[start:] if p in (keep or [])]
     n = 0
-    while _WRITTEN:
-        path = jvm.org.apache.hadoop.fs.Path(_WRITTEN.pop())
+    for p in gone:
+        path = jvm.org.apache.hadoop.fs.Path(p)
         n += path.getFileSystem(conf).delete(path, True)
     return n
 
 
+def known_folder(path: str) -> str:
+    """A folder that `forget` will remove, with whatever lost attempts left in it."""
+    _WRITTEN.append(path)
+    return path
+
+
+@contextmanager
+def passing(spark: SparkSession) -> Iterator[Callable[[DataFrame], DataFrame]]:
+    """Tables written inside are deleted at the end, but for those given to the function that it yields."""
+    start, keep = len(_WRITTEN), []
+
+    def kept(table: DataFrame) -> DataFrame:
+        keep.append(table.shared_path)
+        return table
+
+    try:
+        yield kept
+    finally:
+        forget(spark, start, keep)
+
+
 @contextmanager
 def batches_of(spark: SparkSession, rows: int) -> Iterator[None]:
     """Arrow batches of at most so many rows for the jobs that run inside: for rows that may be long."""

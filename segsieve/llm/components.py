@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from segsieve.llm.common import written
+from segsieve.llm.common import passing, written
 
 #: A vertex of more edges is a hub: hubs are at most 2 * edges / HUB, and their labels are sent to the edges, not the edges to one task.
 HUB = 10_000
@@ -18,6 +18,11 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     folder, so that the plan stays short and a lost executor costs one round at most. The number of rounds follows the logarithm of
     the longest path for usual graphs. Minima are taken in part before the exchange, so a hub's neighbours cost one row a task.
     """
+    with passing(edges.sparkSession) as kept:
+        return kept(_spread(edges, a, b)).select("v", "label")
+
+
+def _spread(edges: DataFrame, a: str, b: str) -> DataFrame:
     ends = edges.select(F.col(a).alias("v"), F.col(b).alias("w")).where("v is not null and w is not null")
     both = written(ends.union(ends.select(F.col("w").alias("v"), F.col("v").alias("w"))).distinct(), "edges")
     start = both.groupBy("v").agg(F.min("w").alias("w"), F.count(F.lit(1)).alias("degree"))
@@ -33,6 +38,6 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         least = near.groupBy("v").agg(F.min("label").alias("near"))
         spread = written(labels.join(least, "v").select("v", F.col("label").alias("old"), F.least("label", "near").alias("label"), "hub"), "spread")
         if not spread.where("label < old").limit(1).count():
-            return spread.select("v", "label")
+            return spread
         up = spread.select(F.col("v").alias("label"), F.col("label").alias("higher"))
         labels = written(spread.join(up, "label", "left").select("v", F.least("label", F.coalesce("higher", "label")).alias("label"), "hub"), "labels")

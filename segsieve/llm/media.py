@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
-from segsieve.llm.common import shared_dir
+from segsieve.llm.common import known_folder, shared_dir
 
 ROW = 576
 SIGNATURE = b"\x89PNG\r\n\x1a\n"
@@ -302,7 +302,7 @@ def describe(rows: DataFrame) -> DataFrame:
 
 def media_report(docs: DataFrame, folder: str | None = None) -> DataFrame:
     spark = docs.sparkSession
-    folder = folder or f"{shared_dir(spark)}/media-{uuid.uuid4().hex}"
+    folder = folder or known_folder(f"{shared_dir(spark)}/media-{uuid.uuid4().hex}")
     manifest = store(docs.select("doc_id", F.coalesce("text", F.lit("")).cast("binary").alias("payload")), folder)
     return describe(read_members(spark, manifest))
 

@@ -27,7 +27,7 @@ doc_id gets the smallest id of its component, null if there is none; an empty ta
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from segsieve.llm.common import batches_of, free, mark_of, written
+from segsieve.llm.common import batches_of, free, mark_of, passing, written
 from segsieve.llm.components import components
 from segsieve.llm.shingles import mixed, set_key, shingles
 
@@ -439,14 +439,21 @@ def similar(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN,
 
 def grouped(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> DataFrame:
     """doc_id, mark, n_shingles, label (of the component, null for an empty set), first_id, first_mark (of the component's first document), alone."""
+    with passing(docs.sparkSession) as kept:
+        info, first = _first_of_each(docs, width, num, den, kept)
+    return info.join(_sent(first), "c", "left").select("doc_id", "mark", F.col("n").alias("n_shingles"), F.when(F.col("c").isNotNull(), F.coalesce("label", "c")).alias("label"), "first_id", "first_mark", F.col("label").isNull().alias("alone"))
+
+
+def _first_of_each(docs: DataFrame, width: int, num: int, den: int, kept: Callable[[DataFrame], DataFrame]) -> tuple[DataFrame, DataFrame]:
     info, links = similar(docs, width, num, den)
+    info = kept(written(info.select("doc_id", "mark", "n", "c"), "documents-classes"))
     reach = components(links)
     place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "mark")
     classes = info.where("c is not null").groupBy("c").agg(F.min(place).alias("least"), F.count(F.lit(1)).alias("rows"))
     joined = written(classes.join(reach.select(F.col("v").alias("c"), "label"), "c", "left").withColumn("label", F.coalesce("label", "c")), "classes")
     by_label = joined.groupBy("label").agg(F.min("least").alias("first"), F.sum("rows").alias("rows")).where("rows > 1")
-    named = written(joined.select("c", "label").join(by_label, "label").select("c", "label", F.col("first.doc_id").alias("first_id"), F.col("first.mark").alias("first_mark")), "components")
-    return info.join(_sent(named), "c", "left").select("doc_id", "mark", F.col("n").alias("n_shingles"), F.when(F.col("c").isNotNull(), F.coalesce("label", "c")).alias("label"), "first_id", "first_mark", F.col("label").isNull().alias("alone"))
+    named = joined.select("c", "label").join(by_label, "label").select("c", "label", F.col("first.doc_id").alias("first_id"), F.col("first.mark").alias("first_mark"))
+    return info, kept(written(named, "components"))
 
 
 def near_duplicates(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> DataFrame:
@@ -471,12 +478,17 @@ def one_of_each(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int =
 
     Rows equal in id and text count as copies too: one stays. Documents with an empty set all stay.
     """
+    with passing(docs.sparkSession) as kept:
+        return _one_of_each(docs, width, num, den, kept)
+
+
+def _one_of_each(docs: DataFrame, width: int, num: int, den: int, kept: Callable[[DataFrame], DataFrame]) -> DataFrame:
     found = written(grouped(docs, width, num, den).where("not alone"), "near-copies")
     first = F.col("doc_id").eqNullSafe(F.col("first_id")) & (F.col("mark") == F.col("first_mark"))
     one, mark, many = (free(docs, k) for k in ("id", "mark", "many"))
     twice = found.where(first).groupBy("doc_id", "mark").count().where("count > 1").select("doc_id", "mark", F.lit(True).alias(many))
     gone = found.where(~first).select("doc_id", "mark", F.lit(False).alias(many)).distinct().unionByName(twice)
-    judged = _sent(written(gone.select(F.col("doc_id").alias(one), F.col("mark").alias(mark), many), "judged"))
+    judged = _sent(kept(written(gone.select(F.col("doc_id").alias(one), F.col("mark").alias(mark), many), "judged")))
     told = docs.join(judged, F.col("doc_id").eqNullSafe(F.col(one)) & (mark_of("text") == F.col(mark)), "left")
     if not twice.limit(1).count():
         return told.where(F.col(many).isNull()).select(docs.columns)

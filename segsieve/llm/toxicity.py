@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from segsieve.llm.common import unused, written
+from segsieve.llm.common import passing, unused, written
 from segsieve.llm.learning import held_out, sample
 
 #: At most so many labelled documents are learnt from.
@@ -278,7 +278,11 @@ def _counted(counts: dict[bytes, list[int]]) -> pa.RecordBatch:
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", bound: int = SAMPLE) -> Trees:
-    rows = written(sample(docs, labels, label, bound), "toxic-sample")
+    with passing(docs.sparkSession):
+        return _train(docs, written(sample(docs, labels, label, bound), "toxic-sample"), bound)
+
+
+def _train(docs: DataFrame, rows: DataFrame, bound: int) -> Trees:
     learnt = learn_stems(rows.where("part < 7"))
     sent = docs.sparkSession.sparkContext.broadcast(learnt)
 
