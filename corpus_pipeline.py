@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from segsieve.llm import decontaminate, line_dedup, near_dup, packing, quality
-from segsieve.llm.common import written
+from segsieve.llm.common import passing, written
 
 TABLE = "documents"
 
@@ -50,5 +50,6 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/{TABLE}.parquet")
     for name, stage in STAGES:
-        docs = written(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        with passing(spark) as kept:
+            docs = kept(written(stage(spark, docs, sf_dir), f"pipeline-{name}"))
     return docs
