@@ -154,10 +154,13 @@ def pair_of(counts: pd.DataFrame, n: int, q: float, alphabet: Alphabet = LEXICAL
     return Pair(made[0], made[1], alphabet.name, n, q, int((dirty < 0).sum()))
 
 
-def training_pages(pages: DataFrame, n_pages: int | None = None, first: int = 0, last: int = 4) -> DataFrame:
-    """All pages of some folds; where a number is given, so many of them in the order of a hash of their ids."""
+def training_pages(pages: DataFrame, n_pages: int | None = None, first: int = 0, last: int = 4, seed: str = "") -> DataFrame:
+    """All pages of some folds; where a number is given, so many of them in the order of a seeded hash of their ids. Only ids are sorted."""
     some = pages.where(gold.fold(F.col("page_id")).between(first, last))
-    return some if n_pages is None else some.orderBy(F.md5(F.col("page_id").cast("string").cast("binary"))).limit(n_pages)
+    if n_pages is None:
+        return some
+    lot = F.md5(F.concat(F.lit(seed), F.col("page_id").cast("string")).cast("binary"))
+    return some.join(F.broadcast(some.select("page_id").orderBy(lot).limit(n_pages)), "page_id", "left_semi")
 
 
 def train(pages: DataFrame, n: int = 3, q: float = 0.5, alphabet: Alphabet = LEXICAL, unseen: str = "zero") -> Pair:

@@ -73,7 +73,17 @@ def sys_nonlexical_text(spark, sf_dir):
     return _texts(baselines.full_text(_pages(spark, sf_dir).where(TEST), _trained(spark, sf_dir, alphabet.NONLEXICAL)))
 
 
-@query()
+def _link_sql() -> str:
+    marks = [(r"(?i)<a\b[^>]*>", "\x02"), (r"(?i)</a[ \t\r\n]*>", "\x03")]
+    text = Q.to_text(Q.replaced(Q.normalise("html"), marks))
+    tidy = "list_transform(string_split_regex(text, '\n[ \\t]*\n[ \\t\n]*'), lambda x: regexp_replace(regexp_replace(x, '[ \\t\n]+', ' ', 'g'), '^ +| +$', '', 'g'))"
+    inside = "length(x) - length(regexp_replace(x, '\\x02[^\\x03]*\\x03', '', 'g')) - 2 * (length(x) - length(replace(x, chr(3), '')))"
+    bare = f"translate({Q.BARE}, chr(2) || chr(3), '')"
+    return f"""with t as (select page_id, {text} as text from pages), l as (select page_id, list_filter({tidy}, lambda x: x <> '') as l from t)
+select page_id as doc_id, array_to_string(list_transform(list_filter(l, lambda x: {inside} <= 0.5 * length({bare})), lambda x: {bare}), chr(10)) as text from l"""
+
+
+@query(_link_sql())
 def sys_link_density(spark, sf_dir):
     return _texts(baselines.link_density(_pages(spark, sf_dir)))
 
@@ -353,6 +363,18 @@ def w6_external(spark, sf_dir):
     return evaluate.micro(evaluate.aligned(all_systems(pages, *pairs, text=True)))
 
 
+@query()
+def w6_other_renderer(spark, sf_dir):
+    """The same systems against a gold that another renderer made, as an outside gold standard would be."""
+    from segsieve.functions import parser
+
+    pages = _pages(spark, sf_dir).where(TEST)
+    pairs = [_trained(spark, sf_dir, a) for a in (alphabet.LEXICAL, alphabet.NONLEXICAL)]
+    articles = parser.html_to_text_parser(pages.select("page_id", F.regexp_extract("html", gold.ARTICLE, 0).alias("html")))
+    other = articles.select(F.col("page_id").alias("doc_id"), evaluate.words(F.col("text")).alias("gold_words"))
+    return evaluate.micro(evaluate.aligned(all_systems(pages, *pairs, text=True).drop("gold_words").join(other, "doc_id")))
+
+
 @query()
 def w7_segmentation(spark, sf_dir):
     """Labelled and unlabelled accuracy of segment marks."""
@@ -395,7 +417,31 @@ def w8_learning_curve(spark, sf_dir):
     """Micro scores against the number of training pages; each smaller set is part of the next."""
     pages = _pages(spark, sf_dir)
     systems = [System("all" if size is None else f"{size:04d}", model.train(model.training_pages(pages, size)), True) for size in LEARNING]
-    return evaluate.micro(evaluate.aligned(baselines.side_by_side(pages.where(TEST), systems))).withColumnRenamed("system", "n_pages")
+    scores = evaluate.micro(evaluate.aligned(baselines.side_by_side(pages.where(TEST), systems)))
+    words = spark.createDataFrame([(s.name, _gold_words(model.training_pages(pages, size))) for s, size in zip(systems, LEARNING, strict=True)], "system string, n_words long")
+    return scores.join(F.broadcast(words), "system").withColumnRenamed("system", "n_pages")
+
+
+def _gold_words(pages: DataFrame) -> int:
+    return gold.gold_segments(pages).agg(F.coalesce(F.sum(F.size(evaluate.words(segments.rendered(F.col("segs"))))), F.lit(0))).first()[0]
+
+
+SEEDS, FEW = range(5), [1, 2, 5, 10, 30]
+
+
+@query()
+def w8_random_orders(spark, sf_dir):
+    """How much very small training sets vary: n_pages taken in several random orders, with their words and the scores they lead to."""
+    pages, systems, words = _pages(spark, sf_dir), [], []
+    for seed in SEEDS:
+        for size in FEW:
+            some = model.training_pages(pages, size, seed=f"order {seed}/").persist()
+            systems.append(System(f"{seed}/{size}", model.train(some), True))
+            words.append((f"{seed}/{size}", seed, size, _gold_words(some)))
+            some.unpersist()
+    named = spark.createDataFrame(words, "system string, seed int, n_pages int, n_words long")
+    scores = evaluate.micro(evaluate.aligned(baselines.side_by_side(pages.where(TEST), systems)))
+    return scores.join(F.broadcast(named), "system").select("seed", "n_pages", "n_words", "n_out", "n_gold", "n_match", "p", "r", "f")
 
 
 def accuracy_grid(spark: SparkSession, sf_dir: str, ns: list[int], qs: list[float]) -> DataFrame:

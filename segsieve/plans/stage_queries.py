@@ -284,8 +284,8 @@ def tau_curve(spark, sf_dir):
     return _verdicts(spark, sf_dir).crossJoin(F.broadcast(taus)).groupBy("tau").agg(F.count_if(F.col("lp_dirty") > F.col("lp_clean") + F.col("tau")).alias("n_dropped"))
 
 
-def _sieve_sql(fold: str, size: int, segs: str, source: str, key: str) -> str:
-    return f"""with {segs}, {Q.models(N, QQ, size, TRAIN, fold)}, {Q.verdicts('s', N, QQ, size, fold)},
+def _sieve_sql(fold: str, size: int, segs: str, source: str, key: str, where: str = TRAIN) -> str:
+    return f"""with {segs}, {Q.models(N, QQ, size, where, fold)}, {Q.verdicts('s', N, QQ, size, fold)},
 k as (select doc_id, string_agg(text, chr(10) order by seg_no) filter (lp_dirty <= lp_clean) as text, count(*) as n, count(*) filter (lp_dirty > lp_clean) as d from s join v using (doc_id, seg_no) group by doc_id)
 select p.{key} as doc_id, coalesce(k.text, '') as text, coalesce(n, 0)::bigint as n_segments, coalesce(d, 0)::bigint as n_dropped from {source} p left join k on k.doc_id = p.{key}"""
 
@@ -348,11 +348,27 @@ def sieve_postings(spark, sf_dir):
     return out.where("n_segments > 0").groupBy("role").agg(F.sum("n_segments").alias("n_segments"), F.sum("n_dropped").alias("n_dropped"))
 
 
-@query()
+_LANGUAGES = ("en", "fr", "de", "es")
+
+
+def _by_lang_sql() -> str:
+    """Each language's documents under the model of its own pages, all others under the model of all pages."""
+    spoken = r"""lower(regexp_extract(html, '(?i)<html[^>]*[ ]lang[ ]*=[ ]*["'']?([a-z]+)', 1))"""
+    named = ", ".join(f"'{x}'" for x in _LANGUAGES)
+    parts = [(f"lang = '{x}'", f"{TRAIN} and {spoken} = '{x}'") for x in _LANGUAGES] + [(f"coalesce(lang not in ({named}), true)", TRAIN)]
+
+    def one(which: str, where: str) -> str:
+        source = f"(select * from documents where {which})"
+        return "select * from (" + _sieve_sql("lexical", SIZE, Q.segment_rows("s", source, "doc_id", "text", "line", markers=False), source, "doc_id", where) + ")"
+
+    return " union all ".join(one(*p) for p in parts)
+
+
+@query(_by_lang_sql())
 def sieve_by_lang(spark, sf_dir):
     """Separate lexical models by language; text mode, languages from the table."""
     pages = pages_of(spark, sf_dir)
     chosen = pages.withColumn("lang", score.page_language(F.col("html")))
-    models = {lang: model.train(model.training_pages(chosen.where(F.col("lang") == lang).select("page_id", "url", "html"))) for lang in ("en", "fr", "de", "es")}
+    models = {lang: model.train(model.training_pages(chosen.where(F.col("lang") == lang).select("page_id", "url", "html"))) for lang in _LANGUAGES}
     models[score.DEFAULT] = _trained(spark, sf_dir)
     return _longs(score.sieve_text(spread(table(spark, sf_dir, "documents")), models, language="lang"))

@@ -118,6 +118,12 @@ def top_lines(spark, sf_dir):
     return top.select("text", "n", F.rank().over(w).cast("long").alias("rank"), F.dense_rank().over(w).cast("long").alias("dense"))
 
 
+@query()
+def lines_approx(spark, sf_dir):
+    """Distinct lines of each source, exactly and by a sketch of fixed size."""
+    return _lines(spark, sf_dir).join(table(spark, sf_dir, "documents").select("doc_id", "source"), "doc_id").groupBy("source").agg(F.count_distinct("text").alias("n_lines"), F.approx_count_distinct("text", 0.02).alias("about"))
+
+
 @query("select source, doc_id, n_chars, row_number() over (partition by source order by n_chars desc, doc_id)::bigint as place, ntile(4) over (partition by source order by n_chars desc, doc_id)::bigint as quarter, round(percent_rank() over (partition by source order by n_chars), 6) as pr from documents qualify place <= 10")
 def source_ranks(spark, sf_dir):
     w = Window.partitionBy("source").orderBy(F.desc("n_chars"), "doc_id")

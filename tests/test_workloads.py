@@ -1,6 +1,7 @@
 """The experiment workloads against plain Python: models from dictionaries, alignment by difflib, measures by hand, on the smallest tables."""
 
 import difflib
+import hashlib
 import math
 import re
 from collections import Counter
@@ -9,7 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from segsieve.functions import html
+from segsieve.functions import html, parser
 from segsieve.operators import gold, model, score, segments
 from segsieve.plans import catalog
 
@@ -223,7 +224,9 @@ def test_learning_curve_and_accuracy_grid(spark, world):
     def scored(pair):
         return pooled(counts_of(world, {i: world.kept(i, pair, True) for i in test}))
 
-    curve = {r.n_pages: (r.p, r.r, r.f) for r in run(spark, "w8_learning_curve")}
+    rows = run(spark, "w8_learning_curve")
+    curve = {r.n_pages: (r.p, r.r, r.f) for r in rows}
+    assert all(r.n_words == sum(len(words(world.page[i].gold)) for i in order[: 1000 if r.n_pages == "all" else int(r.n_pages)]) for r in rows)
     assert set(curve) == {"0001", "0002", "0005", "0010", "0020", "0040", "0080", "0400", "all"}
     for name in ("0001", "0005", "0020", "all"):
         assert curve[name] == pytest.approx(scored(world.pair(order[: 1000 if name == "all" else int(name)]))), name
@@ -232,6 +235,24 @@ def test_learning_curve_and_accuracy_grid(spark, world):
         assert grid[n, q] == pytest.approx(scored(world.pair(world.half(0, 4), n=n, q=q))), (n, q)
 
 
+def test_random_orders_and_the_other_gold(spark, world, external):
+    rows = run(spark, "w8_random_orders")
+    assert {(r.seed, r.n_pages) for r in rows} == {(s, n) for s in range(5) for n in (1, 2, 5, 10, 30)}
+    lots = sorted(world.half(0, 4), key=lambda i: hashlib.md5(f"order 3/{i}".encode()).hexdigest())
+    few = next(r for r in rows if (r.seed, r.n_pages) == (3, 5))
+    pair = world.pair(lots[:5])
+    assert (few.p, few.r, few.f) == pytest.approx(pooled(counts_of(world, {i: world.kept(i, pair, True) for i in world.half(5, 9)})))
+    pages = {r.page_id: r.html for r in spark.read.parquet(f"{SMALL}/pages.parquet").collect()}
+    other = {i: parser.render(m[0] if (m := re.search(gold.ARTICLE, pages[i])) else "").split() for i in world.half(5, 9)}
+    got = {r.system: (r.p, r.r, r.f) for r in run(spark, "w6_other_renderer")}
+    for name, kept in external.items():
+        assert got[name] == pytest.approx(pooled({i: (matched(words(s), other[i]), len(words(s)), len(other[i])) for i, s in kept.items()})), name
+
+
+def test_sketch_of_distinct_lines(spark):
+    assert all(abs(r.about - r.n_lines) <= max(2, 0.08 * r.n_lines) for r in run(spark, "lines_approx"))
+
+
 def test_language_transfer(spark, world):
     got = {r.system: (r.p, r.r, r.f) for r in run(spark, "w11_language_transfer")}
     by = {lang: [i for i, r in world.page.items() if r.lang == lang] for lang in ("en", "fr", "de", "es")}
