@@ -9,7 +9,7 @@ from segsieve.functions import alphabet
 from segsieve.operators import gold, segments
 from segsieve.plans import sql as Q
 from segsieve.plans.registry import query
-from segsieve.sources.tables import table
+from segsieve.sources.tables import spread, table
 
 _LINES = Q.segment_rows("s", "documents", "doc_id", "text", "line", markers=False)
 
@@ -261,19 +261,14 @@ def train_sample(spark, sf_dir):
     return model.training_pages(table(spark, sf_dir, "pages"), 50).select("page_id")
 
 
-@query(f"select doc_id, levenshtein(f[1:40], reverse(f[1:40]))::bigint as d from (select doc_id, {Q.fold_tilde('text')} as f from documents)")
-def levenshtein_segments(spark, sf_dir):
-    head = F.substring(alphabet.fold_tilde(F.col("text")), 1, 40)
-    return table(spark, sf_dir, "documents").select("doc_id", F.levenshtein(head, F.reverse(head)).cast("long").alias("d"))
+_FOLDED = Q.fold_tilde("text")
 
 
-@query()
+@query(f"with {_LINES} select doc_id, seg_no, levenshtein({_FOLDED}, reverse({_FOLDED}))::bigint as d from s")
 def levenshtein_lines(spark, sf_dir):
-    """Distance of every line of a document, in its whole length, to its reverse; `levenshtein_segments` and its SQL stop at 40 characters of a text."""
-    from segsieve.operators import segments
-
+    """Distance of every line of a document, in its whole length, to its reverse."""
     folded = alphabet.fold_tilde(F.col("text"))
-    lines = segments.rows(segments.text_segments(table(spark, sf_dir, "documents")))
+    lines = segments.rows(segments.text_segments(spread(table(spark, sf_dir, "documents"))))
     return lines.select("doc_id", F.col("seg_no").cast("long"), F.levenshtein(folded, F.reverse(folded)).cast("long").alias("d"))
 
 
