@@ -157,13 +157,20 @@ def store(docs: DataFrame, folder: str, archive_bytes: int = ARCHIVE_BYTES) -> l
 
 
 @dataclass
-class ByteRange(InputPartition):
+class ByteRange:
     uri: str
     size: int
     start: int
     end: int
 
 
+@dataclass
+class Ranges(InputPartition):
+    """What one task reads: a range of a large archive, or several small archives."""
+
+    parts: list[ByteRange]
+
+
 @dataclass
 class Member:
     name: str
@@ -234,14 +241,23 @@ class MemberReader(DataSourceReader):
         self.retries = int(options.get("retries", 3))
         self.skip = options.get("on_error", "fail") == "null"
 
-    def partitions(self) -> list[ByteRange]:
+    def partitions(self) -> list[Ranges]:
         step = max(self.range, sum(s for _, s in self.files) // MOST_RANGES)
         cut = [ByteRange(u, s, a, min(a + step, s)) for u, s in self.files for a in range(0, s, step)]
-        return cut or [ByteRange("", 0, 0, 0)]
-
-    def read(self, partition: ByteRange) -> Iterator[pa.RecordBatch]:
-        if not partition.uri:
-            return
+        out, held = [], step
+        for part in cut:
+            if held >= step:
+                out.append(Ranges([]))
+                held = 0
+            out[-1].parts.append(part)
+            held += part.end - part.start
+        return out or [Ranges([])]
+
+    def read(self, partition: Ranges) -> Iterator[pa.RecordBatch]:
+        for part in partition.parts:
+            yield from self.members_of(part)
+
+    def members_of(self, partition: ByteRange) -> Iterator[pa.RecordBatch]:
         fs, path = _filesystem(partition.uri)
         with fs.open_input_file(path) as source:
             every = directory(source, partition.size)

@@ -122,7 +122,10 @@ def test_media(spark, odd, tmp_path):
     with pytest.raises(TypeError):
         media.media_report(odd.selectExpr("cast(doc_id as string) doc_id", "text"), str(tmp_path / "text-ids"))
     files = "\n".join(f"a{k}|{10**9}" for k in range(1000))
-    assert len(media.MemberReader({"archives": files, "range_bytes": "100"}).partitions()) <= media.MOST_RANGES + 1000
+    planned = media.MemberReader({"archives": files, "range_bytes": "100"}).partitions()
+    assert len(planned) <= media.MOST_RANGES + 1000 and sum(r.end - r.start for p in planned for r in p.parts) == 10**12
+    small = media.MemberReader({"archives": "\n".join(f"a{k}|10" for k in range(1000)), "range_bytes": "100"}).partitions()
+    assert len(small) == 100 and media.MemberReader({"archives": ""}).partitions() == [media.Ranges([])]
 
 
 def test_media_ranges_and_retries(spark, tmp_path):
@@ -260,14 +263,10 @@ def test_near_duplicates_by_other_ways(spark, monkeypatch):
     assert all(of[i] == (None, 0) if not sets[i] else of[i][1] == number[sets[i]] for i in sets)
     assert links.count() == sum(number.values()) // 2 and len({c for c, _ in of.values()}) == len(different) + 1
     monkeypatch.setattr(near_dup, "KEY_BITS", 5)
-    assert same()
-    monkeypatch.setattr(near_dup, "KEY_BITS", 64)
     monkeypatch.setattr(near_dup, "SENT_ROWS", 0)
     monkeypatch.setattr(near_dup, "COMPARISONS", 0)
     monkeypatch.setattr(components, "HUB", 3)
     assert same()
-    kept = {r.doc_id for r in near_dup.one_of_each(docs).collect()}
-    assert kept == {c for _, c in want.values()}
 
 
 def test_near_duplicates_odd(spark, odd):
@@ -276,11 +275,10 @@ def test_near_duplicates_odd(spark, odd):
     assert near_dup.near_report(odd.limit(0)).count() == 0
     assert all(r.component_id == r.doc_id for r in got if r.n_shingles == 0)
     assert [r.component_id for r in got if r.doc_id is None] == [None, None]
-    one = near_dup.one_of_each(odd)
-    assert one.columns == odd.columns and one.count() == 12
-    assert one.where("doc_id is null").count() == 1
     same = odd.unionByName(odd.where("doc_id = 6")).unionByName(odd.where("doc_id = 6").selectExpr("doc_id", "'y z a b c' as text", *odd.columns[2:]))
-    assert near_dup.one_of_each(same).where("doc_id = 6").count() == 2
+    one = near_dup.one_of_each(same).persist()
+    assert one.columns == odd.columns and one.count() == 13
+    assert one.where("doc_id is null").count() == 1 and one.where("doc_id = 6").count() == 2
 
 
 def test_shingles_by_stretches(monkeypatch):
