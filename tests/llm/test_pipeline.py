@@ -41,3 +41,28 @@ def test_stages(spark):
     encoder = tokens.encoder(tokens.default_path())[0]
     check_places(list(fifth.values()), {i: len(encoder.encode(t or "", add_special_tokens=False)) for i, t in texts.items()}, packing.TOKEN_BUDGET)
     assert {tuple(r) for r in corpus_pipeline.run(spark, SMALL).collect()} == {tuple(r) for r in fifth.values()}
+
+
+def test_odd_tables(spark, tmp_path):
+    """Nulls, empty and long texts, repeated rows and clashing columns through all stages; then no rows at all."""
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet").limit(60)
+    odd = [(None, None, None, None, None), (900_000, None, "en", None, 0), (900_001, "", "en", "s", 0), (900_002, "x " * 100_000, "en", "s", 200_000), (None, "no id here but words enough", None, "s", 1)]
+    rows = docs.unionByName(spark.createDataFrame(odd * 2, docs.schema)).unionByName(docs.limit(5))
+    rows = rows.selectExpr("*", "1 as score", "'m' as mark", "2 as n", "'f' as found", "3L as gone", "'i' as id", "4 as n_tokens", "'l' as lot")
+    labels, bench = (spark.read.parquet(f"{SMALL}/{t}.parquet") for t in ("labels", "benchmark"))
+    bench = bench.unionByName(spark.createDataFrame([(None, None), (None, "a passage without a name"), (7_000, "")], bench.schema))
+    labels = labels.unionByName(spark.createDataFrame([(None, 1, 1), (900_000, None, None)], labels.schema))
+    for name, table in (("documents", rows), ("labels", labels), ("benchmark", bench)):
+        table.write.parquet(f"{tmp_path}/{name}.parquet")
+    stage, n = spark.read.parquet(f"{tmp_path}/documents.parquet"), rows.count()
+    for name, f in corpus_pipeline.STAGES[:-1]:
+        stage = f(spark, stage, str(tmp_path)).persist()
+        kept = stage.count()
+        assert stage.columns == rows.columns and kept <= n and (name != "line_dedup" or kept == n), name
+        n = kept
+    assert stage.groupBy("doc_id", "text").count().where("count > 1 and text rlike '[^ ]'").count() == 0
+    packed = corpus_pipeline.STAGES[-1][1](spark, stage, str(tmp_path))
+    assert packed.count() == n and packed.select("bucket", "batch", "slot").distinct().count() == n
+    none = rows.limit(0)
+    for name, f in corpus_pipeline.STAGES:
+        assert f(spark, none, str(tmp_path)).count() == 0, name
