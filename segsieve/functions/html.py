@@ -47,8 +47,12 @@ ENTITIES = [
 ]
 
 
+_SPECIAL = frozenset("\\^$.|?*+()[]{}")
+
+
 def replaced(col: Column, steps: list[tuple[str, str]]) -> Column:
-    return reduce(lambda c, s: F.regexp_replace(c, s[0], s[1]), steps, col)
+    """The replacements in order; patterns without special characters need no regular expression."""
+    return reduce(lambda c, s: F.regexp_replace(c, s[0], s[1]) if _SPECIAL & set(s[0]) else F.replace(c, F.lit(s[0]), F.lit(s[1])), steps, col)
 
 
 def strip_images(col: Column) -> Column:
@@ -109,7 +113,7 @@ def drop_hidden(col: Column) -> Column:
 def to_text(col: Column, hidden: bool = True) -> Column:
     """Stage 2: blocks become paragraphs, other tags vanish, entities become characters, spaces shrink. hidden: keep hidden text."""
     col = replaced(col if hidden else drop_hidden(col), HEAD + TAGS)
-    return replaced(decode_entities(col), SPACES)
+    return F.trim(replaced(decode_entities(col), SPACES[:-2]), F.lit(" \n"))
 
 
 def plain_dump(text: Column) -> Column:

@@ -56,7 +56,7 @@ def label(col: Column, markers: bool = True) -> Column:
 
 
 def _tidy(col: Column) -> Column:
-    return F.regexp_replace(F.regexp_replace(col, "[ \t\n]+", " "), "^ +| +$", "")
+    return F.trim(F.regexp_replace(col, "[ \t\n]+", " "))
 
 
 def pieces(text: Column, break_on: str = "blank") -> Column:
