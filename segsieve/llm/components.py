@@ -7,8 +7,9 @@ from pyspark.sql import functions as F
 
 from segsieve.llm.common import passing, written
 
-#: A vertex of more edges is a hub: hubs are at most 2 * edges / HUB, and their labels are sent to the edges, not the edges to one task.
+#: A vertex of more edges is a hub, and of more than so many where else there were over `HUBS` of them: hubs' labels are sent to the edges, not the edges to one task.
 HUB = 10_000
+HUBS = 100_000
 
 
 def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
@@ -26,7 +27,7 @@ def _spread(edges: DataFrame, a: str, b: str) -> DataFrame:
     ends = edges.select(F.col(a).alias("v"), F.col(b).alias("w")).where("v is not null and w is not null")
     both = written(ends.union(ends.select(F.col("w").alias("v"), F.col("v").alias("w"))).distinct(), "edges")
     start = both.groupBy("v").agg(F.min("w").alias("w"), F.count(F.lit(1)).alias("degree"))
-    labels = written(start.select("v", F.least("v", "w").alias("label"), (F.col("degree") > HUB).alias("hub")), "labels")
+    labels = written(start.select("v", F.least("v", "w").alias("label"), (F.col("degree") > max(HUB, both.count() // HUBS)).alias("hub")), "labels")
     hubs = F.broadcast(labels.where("hub").select(F.col("v").alias("w")))
     some = labels.where("hub").limit(1).count() > 0
     spokes, usual = (both.join(hubs, "w", "left_semi"), both.join(hubs, "w", "left_anti")) if some else (None, both)
