@@ -11,7 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from segsieve.functions import html, parser
-from segsieve.operators import gold, model, score, segments
+from segsieve.operators import gold, score, segments
 from segsieve.plans import catalog
 
 SMALL = "/root/testdata/sf0.001"
@@ -218,7 +218,7 @@ def test_distances_and_longest_common_sequences(spark, world, external):
 
 
 def test_learning_curve_and_accuracy_grid(spark, world):
-    order = [r.page_id for r in model.training_pages(spark.read.parquet(f"{SMALL}/pages.parquet"), 1000).collect()]
+    order = sorted(world.half(0, 4), key=lambda i: hashlib.md5(str(i).encode()).hexdigest())
     test = world.half(5, 9)
 
     def scored(pair):
