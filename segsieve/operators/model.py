@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import gzip
 import json
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
@@ -59,27 +59,33 @@ class Model:
         model = cls(n, q, size, keys, probs, (c1 + 1) / (c1.sum() + size), unseen)
         return model
 
-    def prob(self, gram: np.ndarray) -> np.ndarray:
-        """Interpolated probability of the last character of each n-gram number."""
+    def found(self, gram: np.ndarray, k: int) -> np.ndarray:
+        """Probability at order k, without interpolation; 0 where unseen."""
+        key, p = self.keys[k - 2], self.probs[k - 2]
+        part = gram % np.uint64(BASE**k) if k < 8 else gram
+        at = np.minimum(np.searchsorted(key, part), len(key) - 1)
+        return np.where(key[at] == part, p[at], 0.0)
+
+    def prob(self, gram: np.ndarray, found: list[np.ndarray | None] | None = None) -> np.ndarray:
+        """Interpolated probability of the last character of each n-gram number; `found` has what the orders from 2 on give, where it is known."""
         w = ngrams.weights(self.n, self.q)
         out = w[-1] * self.single[(gram % np.uint64(BASE)).astype(np.int64)]
         mass = np.full(len(gram), w[-1])
         for j in range(self.n - 1):
             k = self.n - j
-            key, p = self.keys[k - 2], self.probs[k - 2]
+            key = self.keys[k - 2]
             if not len(key):
                 continue
             part = gram % np.uint64(BASE**k) if k < 8 else gram
-            at = np.minimum(np.searchsorted(key, part), len(key) - 1)
-            out += w[j] * np.where(key[at] == part, p[at], 0.0)
+            out += w[j] * (self.found(gram, k) if found is None else found[k - 2])
             if self.unseen == "renorm":
                 hist = key // np.uint64(BASE)
                 h = np.minimum(np.searchsorted(hist, part // np.uint64(BASE)), len(hist) - 1)
                 mass += np.where(hist[h] == part // np.uint64(BASE), w[j], 0.0)
         return out / mass if self.unseen == "renorm" else out
 
-    def logs(self, gram: np.ndarray) -> np.ndarray:
-        p = self.prob(gram)
+    def logs(self, gram: np.ndarray, found: list[np.ndarray | None] | None = None) -> np.ndarray:
+        p = self.prob(gram, found)
         return np.where(p > 0, np.log(np.where(p > 0, p, 1.0)), FLOOR)
 
 
@@ -145,6 +151,46 @@ class Pair:
         return out
 
 
+def scores_of(pairs: list[Pair], folded: list[str]) -> list[tuple[np.ndarray, np.ndarray]]:
+    """What `Pair.score` gives for each pair, in one pass: n-grams are cut once an order, each distinct one is scored, and pairs that differ in q alone look up once."""
+    out, sizes = {}, np.array([len(s) for s in folded], np.int64)
+    some = np.flatnonzero(sizes)
+    starts = np.concatenate([[0], np.cumsum(sizes[some])[:-1]])
+    for n in {p.n for p in pairs}:
+        pad = PAD * (n - 1)
+        x = np.frombuffer((pad + pad.join(folded)).encode("latin-1", "replace"), np.uint8)
+        last = np.flatnonzero(x != ord(PAD))
+        gram = np.zeros(len(last), np.uint64)
+        for back in range(n - 1, -1, -1):
+            gram = gram * np.uint64(BASE) + x[last - back].astype(np.uint64)
+        gram, at = np.unique(gram, return_inverse=True)
+        found = {}
+        for i, p in enumerate(pairs):
+            if p.n != n:
+                continue
+            out[i] = np.zeros(len(folded)), np.zeros(len(folded))
+            for o, m in zip(out[i], (p.clean, p.dirty), strict=True):
+                if id(m.keys) not in found:
+                    found[id(m.keys)] = [m.found(gram, k) if len(m.keys[k - 2]) else None for k in range(2, n + 1)]
+                if len(some):
+                    o[some] = np.add.reduceat(m.logs(gram, found[id(m.keys)])[at], starts)
+    return [out[i] for i in range(len(pairs))]
+
+
+def pairs_of(counts: pd.DataFrame, most: int, ns: list[int], qs: list[float], alphabet: Alphabet = LEXICAL) -> dict[tuple[int, float], Pair]:
+    """Pairs for all orders and weights from the counts of the highest order: a lower order's are sums of these, and those of one order share their arrays."""
+    keys = _keys(counts["hist"] + counts["ch"], most) if len(counts) else np.zeros(0, np.uint64)
+    sides, out = [counts[c].to_numpy(np.int64) for c in ("raw", "gold")], {}
+    for n in ns:
+        uniq, at = np.unique(keys % np.uint64(BASE**n) if n < 8 else keys, return_inverse=True)
+        raw, clean = (np.bincount(at, c, len(uniq)).astype(np.int64) for c in sides)
+        dirty = raw - clean
+        one = [Model.of(uniq[c > 0], c[c > 0], n, qs[0], alphabet.size) for c in (clean, np.maximum(dirty, 0))]
+        for q in qs:
+            out[n, q] = Pair(replace(one[0], q=q), replace(one[1], q=q), alphabet.name, n, q, int((dirty < 0).sum()))
+    return out
+
+
 def pair_of(counts: pd.DataFrame, n: int, q: float, alphabet: Alphabet = LEXICAL, unseen: str = "zero") -> Pair:
     """Both models from (hist, ch, raw, gold) counts."""
     keys = _keys(counts["hist"] + counts["ch"], n) if len(counts) else np.zeros(0, np.uint64)
@@ -159,8 +205,13 @@ def training_pages(pages: DataFrame, n_pages: int | None = None, first: int = 0,
     some = pages.where(gold.fold(F.col("page_id")).between(first, last))
     if n_pages is None:
         return some
+    return some.join(F.broadcast(training_order(some, seed, n_pages, first, last)), "page_id", "left_semi")
+
+
+def training_order(pages: DataFrame, seed: str, n_pages: int, first: int = 0, last: int = 4) -> DataFrame:
+    """page_id of the first pages of some folds in the order of a seeded hash."""
     lot = F.md5(F.concat(F.lit(seed), F.col("page_id").cast("string")).cast("binary"))
-    return some.join(F.broadcast(some.select("page_id").orderBy(lot).limit(n_pages)), "page_id", "left_semi")
+    return pages.where(gold.fold(F.col("page_id")).between(first, last)).select("page_id").orderBy(lot).limit(n_pages)
 
 
 def train(pages: DataFrame, n: int = 3, q: float = 0.5, alphabet: Alphabet = LEXICAL, unseen: str = "zero") -> Pair:

@@ -31,15 +31,15 @@ def count_grams(segs: DataFrame, n: int, by: list[str] | None = None, folded: st
     return split_gram(segs.select(*by, F.explode(grams(F.col(folded), n)).alias("g")).groupBy(*by, "g").agg(F.count(F.lit(1)).alias("cnt")), n)
 
 
-def corpus_segments(pages: DataFrame, alphabet: Alphabet = LEXICAL, k: int = gold.FOLDS) -> DataFrame:
-    """fold, corpus (raw or gold), folded: one row per segment of the whole page and of its gold."""
+def corpus_segments(pages: DataFrame, alphabet: Alphabet = LEXICAL, k: int = gold.FOLDS, ids: bool = False) -> DataFrame:
+    """fold, corpus (raw or gold), folded, and doc_id if wanted: one row per segment of the whole page and of its gold."""
     both = gold.raw_and_gold(pages)
 
     def tagged_as(corpus: str) -> Column:
         return F.transform(corpus, lambda s: F.struct(F.lit(corpus).alias("corpus"), s["text"].alias("text")))
 
     tagged = F.concat(tagged_as("raw"), tagged_as("gold"))
-    return both.select(gold.fold(F.col("doc_id"), k).alias("fold"), F.explode(tagged).alias("s")).select("fold", "s.corpus", alphabet.fold(F.col("s.text")).alias("folded"))
+    return both.select("doc_id", gold.fold(F.col("doc_id"), k).alias("fold"), F.explode(tagged).alias("s")).select(*(["doc_id"] if ids else []), "fold", "s.corpus", alphabet.fold(F.col("s.text")).alias("folded"))
 
 
 def count_pair(segs: DataFrame, n: int, by: list[str] | None = None) -> DataFrame:

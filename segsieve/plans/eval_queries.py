@@ -444,12 +444,17 @@ def w8_random_orders(spark, sf_dir):
     return scores.join(F.broadcast(named), "system").select("seed", "n_pages", "n_words", "n_out", "n_gold", "n_match", "p", "r", "f")
 
 
+def _pooled(pages: DataFrame, pairs: dict) -> DataFrame:
+    """Micro scores of many full systems; each different result of a page is aligned once."""
+    found = evaluate.aligned(baselines.many(pages, pairs), keys=["systems", "doc_id"])
+    return evaluate.micro(found.withColumn("system", F.explode("systems")).drop("systems"))
+
+
 def accuracy_grid(spark: SparkSession, sf_dir: str, ns: list[int], qs: list[float]) -> DataFrame:
-    pages, systems = _pages(spark, sf_dir), []
-    for n in ns:
-        counts = ngrams.count_pair(ngrams.corpus_segments(model.training_pages(pages)), n).toPandas()
-        systems += [System(f"{n}/{q}", model.pair_of(counts, n, q), True) for q in qs]
-    scores = evaluate.micro(evaluate.aligned(baselines.side_by_side(pages.where(TEST), systems)))
+    pages, most = _pages(spark, sf_dir), max(ns)
+    counts = ngrams.count_pair(ngrams.corpus_segments(model.training_pages(pages)), most).toPandas()
+    pairs = model.pairs_of(counts, most, ns, qs)
+    scores = _pooled(pages.where(TEST), {f"{n}/{q}": p for (n, q), p in pairs.items()})
     return scores.select(F.split("system", "/")[0].cast("int").alias("n"), F.split("system", "/")[1].cast("double").alias("q"), "n_out", "n_gold", "n_match", "p", "r", "f")
 
 

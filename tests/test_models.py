@@ -224,3 +224,19 @@ def test_running_totals(spark):
     pairs = [(a > b) + (a == b) / 2 for a, x in rows for b, y in rows if x and not y]
     assert evaluate.auc(ties, "s", F.col("y")).first().auc == pytest.approx(sum(pairs) / len(pairs))
     assert evaluate.auc(ties.limit(0), "s", F.col("y")).first().auc is None
+
+
+def test_many_systems_share_one_pass(spark):
+    """One worker for all pairs, each different result once: the same words and counts as each system by itself, and no row a system."""
+    pages = spark.read.parquet("/root/testdata/sf0.001/pages.parquet")
+    counts = ngrams.count_pair(ngrams.corpus_segments(model.training_pages(pages)), 4).toPandas()
+    pairs = {f"{n}/{q}": p for (n, q), p in model.pairs_of(counts, 4, [1, 2, 4], [0.1, 0.5, 0.9]).items()}
+    test = pages.where("page_id % 10 >= 5")
+    got = baselines.many(test, pairs)
+    assert got._jdf.queryExecution().executedPlan().toString().count("MapInPandas") == 1
+    rows = got.collect()
+    alone = {(r.system, r.doc_id): (r.out_words, r.gold_words) for r in baselines.side_by_side(test, [baselines.System(k, p, True) for k, p in pairs.items()]).collect()}
+    assert {(k, r.doc_id): (r.out_words, r.gold_words) for r in rows for k in r.systems} == alone and sum(len(r.systems) for r in rows) == len(alone)
+    assert len(rows) < len(alone)
+    two = model.train(model.training_pages(pages), 2, 0.5)
+    assert all((a == b).all() for m, w in ((two.clean, pairs["2/0.5"].clean), (two.dirty, pairs["2/0.5"].dirty)) for a, b in zip([*m.keys, *m.probs, m.single], [*w.keys, *w.probs, w.single], strict=True))
