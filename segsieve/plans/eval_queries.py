@@ -432,16 +432,22 @@ SEEDS, FEW = range(5), [1, 2, 5, 10, 30]
 @query()
 def w8_random_orders(spark, sf_dir):
     """How much very small training sets vary: n_pages taken in several random orders, with their words and the scores they lead to."""
-    pages, systems, words = _pages(spark, sf_dir), [], []
+    pages = _pages(spark, sf_dir)
+    named, members = [], set()
     for seed in SEEDS:
+        order = [r.page_id for r in model.training_order(pages.select("page_id"), f"order {seed}/", max(FEW)).collect()]
         for size in FEW:
-            some = model.training_pages(pages, size, seed=f"order {seed}/").persist()
-            systems.append(System(f"{seed}/{size}", model.train(some), True))
-            words.append((f"{seed}/{size}", seed, size, _gold_words(some)))
-            some.unpersist()
-    named = spark.createDataFrame(words, "system string, seed int, n_pages int, n_words long")
-    scores = evaluate.micro(evaluate.aligned(baselines.side_by_side(pages.where(TEST), systems)))
-    return scores.join(F.broadcast(named), "system").select("seed", "n_pages", "n_words", "n_out", "n_gold", "n_match", "p", "r", "f")
+            named.append((f"{seed}/{size}", seed, size))
+            members |= {(i, f"{seed}/{size}") for i in order[:size]}
+    parts = F.broadcast(spark.createDataFrame(sorted(members), "doc_id long, system string"))
+    some = pages.join(F.broadcast(parts.select(F.col("doc_id").alias("page_id")).distinct()), "page_id", "left_semi")
+    counts = ngrams.count_pair(ngrams.corpus_segments(some, ids=True).join(parts, "doc_id"), N, ["system"]).toPandas()
+    pairs = {name: model.pair_of(counts[counts.system == name], N, QQ) for name, _, _ in named}
+    n_words = F.size(evaluate.words(segments.rendered(F.col("segs"))))
+    words = {r.system: r.n for r in gold.gold_segments(some).select("doc_id", n_words.alias("n")).join(parts, "doc_id").groupBy("system").agg(F.sum("n").alias("n")).collect()}
+    table_ = spark.createDataFrame([(*x, words.get(x[0], 0)) for x in named], "system string, seed int, n_pages int, n_words long")
+    scores = _pooled(pages.where(TEST), pairs)
+    return scores.join(F.broadcast(table_), "system").select("seed", "n_pages", "n_words", "n_out", "n_gold", "n_match", "p", "r", "f")
 
 
 def _pooled(pages: DataFrame, pairs: dict) -> DataFrame:

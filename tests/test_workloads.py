@@ -285,3 +285,14 @@ def test_parameter_size(spark, world):
             for g, c in grams([s.text for s in segs], 3, "lexical").items():
                 counts.setdefault(g, [0, 0])[side] += c
     assert run(spark, "param_size")[0].n_grams == len(counts)
+
+
+def test_random_orders_read_pages_few_times(spark):
+    """Training pages of all seeds and sizes are rendered and counted together, not each set by itself."""
+    tracker, group = spark.sparkContext.statusTracker(), "random orders"
+    spark.sparkContext.setJobGroup(group, group)
+    try:
+        catalog.QUERIES["w8_random_orders"](spark, SMALL)
+        assert len(tracker.getJobIdsForGroup(group)) < 25
+    finally:
+        spark.sparkContext._jsc.clearJobGroup()
