@@ -46,6 +46,41 @@ def distance(a: list[str], b: list[str]) -> int:
     return int(row[-1])
 
 
+#: Characters of the lines whose distances are found together.
+TOGETHER = 65_536
+
+
+def mirror_distances(texts: list[str]) -> np.ndarray:
+    """Edit distance of each text to its reverse, exact at any length.
+
+    It is twice the least number of edits inside a text that make it read alike from both ends: an alignment with the reverse is its own mirror image beyond the
+    middle, so half the table is enough. Texts of like length are worked off together, spans by growing size; what stands right of a shorter one never enters its spans.
+    """
+    out, sizes = np.zeros(len(texts), np.int64), np.array([len(t) for t in texts], np.int64)
+    order, end = np.argsort(sizes, kind="stable"), len(texts)
+    while end and sizes[order[end - 1]] > 1:
+        width = int(sizes[order[end - 1]])
+        mine = order[max(0, end - max(1, TOGETHER // width)) : end]
+        end -= len(mine)
+        codes = np.frombuffer("".join(texts[i].ljust(width) for i in mine).encode("utf-32-le"), np.uint32).reshape(len(mine), width)
+        if codes.max() < 256:
+            codes = codes.astype(np.uint8)
+        # Columns are texts, so that every span of one size is a contiguous stretch of rows.
+        codes, kind = np.ascontiguousarray(codes.T), np.int16 if width < 2**15 else np.int32
+        two, one = np.zeros((width + 1, len(mine)), kind), np.zeros((width, len(mine)), kind)
+        last, done = sizes[mine], 0
+        for size in range(2, width + 1):
+            n = width - size + 1
+            new = np.minimum(one[:n], one[1 : n + 1])
+            new += 1
+            np.minimum(new, two[1 : n + 1] + (codes[:n] != codes[size - 1 :]), out=new)
+            two, one = one, new
+            while done < len(mine) and last[done] <= size:
+                out[mine[done]] = 2 * int(new[0, done]) if last[done] == size else 0
+                done += 1
+    return out
+
+
 def aligned(df: DataFrame, match: Callable[[list[str], list[str]], int] = matched_difflib, keys: list[str] | None = None) -> DataFrame:
     """keys, n_out, n_gold, n_match from (keys, out_words, gold_words): both sequences ride in one row, so no shuffle."""
     keys = keys or ["system", "doc_id"]

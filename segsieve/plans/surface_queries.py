@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from segsieve.functions import alphabet
-from segsieve.operators import gold, segments
+from segsieve.operators import evaluate, gold, segments
 from segsieve.plans import sql as Q
 from segsieve.plans.registry import query
 from segsieve.sources.tables import spread, table
@@ -269,7 +270,12 @@ def levenshtein_lines(spark, sf_dir):
     """Distance of every line of a document, in its whole length, to its reverse."""
     folded = alphabet.fold_tilde(F.col("text"))
     lines = segments.rows(segments.text_segments(spread(table(spark, sf_dir, "documents"))))
-    return lines.select("doc_id", F.col("seg_no").cast("long"), F.levenshtein(folded, F.reverse(folded)).cast("long").alias("d"))
+
+    @F.pandas_udf("long")
+    def to_reverse(texts: pd.Series) -> pd.Series:
+        return pd.Series(evaluate.mirror_distances(texts.tolist()))
+
+    return lines.select("doc_id", F.col("seg_no").cast("long"), to_reverse(folded).alias("d"))
 
 
 @query("select l_returnflag, l_linestatus, round(sum(l_quantity), 2) as sum_qty, round(sum(l_extendedprice * (1 - l_discount)), 2) as revenue, round(avg(l_discount), 6) as avg_disc, count(*)::bigint as n from lineitem where l_shipdate <= timestamp '1998-09-02' group by all")
