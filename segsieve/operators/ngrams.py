@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from segsieve.functions.alphabet import LEXICAL, PAD, Alphabet
-from segsieve.operators import gold
+from segsieve.operators import gold, segments
 
 SENT_ORDER = 3
 
@@ -42,6 +42,12 @@ def corpus_segments(pages: DataFrame, alphabet: Alphabet = LEXICAL, k: int = gol
     return both.select("doc_id", gold.fold(F.col("doc_id"), k).alias("fold"), F.explode(tagged).alias("s")).select(*(["doc_id"] if ids else []), "fold", "s.corpus", alphabet.fold(F.col("s.text")).alias("folded"))
 
 
+def raw_segments(pages: DataFrame, alphabet: Alphabet = LEXICAL, k: int = gold.FOLDS) -> DataFrame:
+    """fold, folded of the segments of whole pages; their articles are not rendered."""
+    whole = segments.page_segments(pages).select(gold.fold(F.col("doc_id"), k).alias("fold"), F.explode("segs").alias("s"))
+    return whole.select("fold", alphabet.fold(F.col("s.text")).alias("folded"))
+
+
 def count_pair(segs: DataFrame, n: int, by: list[str] | None = None) -> DataFrame:
     """by, hist, ch, raw, gold: both corpora in one aggregation."""
     by = by or []

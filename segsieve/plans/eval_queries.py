@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from segsieve.functions import alphabet, html
 from segsieve.functions.ordered import hex_bucket, running
-from segsieve.operators import baselines, evaluate, gold, model, ngrams, score, segments, tune
+from segsieve.operators import baselines, evaluate, gold, held_out, model, ngrams, score, segments, tune
 from segsieve.operators.baselines import System
 from segsieve.plans import sql as Q
 from segsieve.plans.registry import query
@@ -313,7 +313,7 @@ def xent_insample(spark, sf_dir):
 def w2_tuning_grid(spark, sf_dir):
     """Orders to 8 over all pages, with the best q of each order marked."""
     ns, qs = [1, 2, 3, 4, 5, 6, 7, 8], [0.0, *tune.QS]
-    means = tune.over_folds(tune.grid(_fold_counts(spark, sf_dir, 8), 8, ns, qs, SIZE))
+    means = tune.over_folds(held_out.grid(ngrams.raw_segments(_pages(spark, sf_dir)), ns, qs, SIZE)).persist()
     top = tune.best_q_per_n(means).select("n", F.col("q").alias("best_q"))
     return means.join(F.broadcast(top), "n").select("n", "q", "xent", (F.col("q") == F.col("best_q")).alias("best"))
 
