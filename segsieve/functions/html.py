@@ -6,6 +6,7 @@ Headings and list items are marked by private-use characters, which stage 3 turn
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
@@ -85,6 +86,11 @@ def normalise(col: Column) -> Column:
     return replaced(col, STAGE1)
 
 
+def once(col: Column, f: Callable[[Column], Column]) -> Column:
+    """f of a column that is computed once, however often f uses it: below functions of arrays Spark finds no common parts."""
+    return F.transform(F.array(col), f)[0]
+
+
 def decode_entities(col: Column, numeric: bool = True) -> Column:
     """Named, decimal and hexadecimal references, each decoded once: a piece after `&` gives its character and what follows, or stays as it is."""
     names = F.create_map(*[F.lit(x) for name, char in ENTITIES for x in (name[1:-1], char)])
@@ -100,9 +106,13 @@ def decode_entities(col: Column, numeric: bool = True) -> Column:
             named = F.coalesce(named, F.when(good, char))
         return F.transform(F.array(named), lambda c: F.when(c.isNull(), F.concat(F.lit("&"), p)).otherwise(F.concat(c, F.regexp_replace(p, "^[^;]*;", ""))))[0]
 
-    parts = F.split(col, "&", -1)
-    decoded = F.concat(F.get(parts, F.lit(0)), F.array_join(F.transform(F.slice(parts, F.lit(2), F.greatest(F.size(parts) - 1, F.lit(0))), piece), ""))
-    return F.when(F.contains(col, F.lit("&")), decoded).otherwise(col)
+    def pieced(parts: Column) -> Column:
+        return F.concat(F.get(parts, F.lit(0)), F.array_join(F.transform(F.slice(parts, F.lit(2), F.greatest(F.size(parts) - 1, F.lit(0))), piece), ""))
+
+    def decoded(t: Column) -> Column:
+        return F.when(F.contains(t, F.lit("&")), once(F.split(t, "&", -1), pieced)).otherwise(t)
+
+    return once(col, decoded)
 
 
 def drop_hidden(col: Column) -> Column:

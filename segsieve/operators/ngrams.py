@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from segsieve.functions import html
 from segsieve.functions.alphabet import LEXICAL, PAD, Alphabet
 from segsieve.operators import gold, segments
 
@@ -43,9 +44,10 @@ def corpus_segments(pages: DataFrame, alphabet: Alphabet = LEXICAL, k: int = gol
 
 
 def raw_segments(pages: DataFrame, alphabet: Alphabet = LEXICAL, k: int = gold.FOLDS) -> DataFrame:
-    """fold, folded of the segments of whole pages; their articles are not rendered."""
-    whole = segments.page_segments(pages).select(gold.fold(F.col("doc_id"), k).alias("fold"), F.explode("segs").alias("s"))
-    return whole.select("fold", alphabet.fold(F.col("s.text")).alias("folded"))
+    """fold, folded of the segments of whole pages; their articles are not rendered. A plain explode would have Spark render a page again to see whether it has segments."""
+    parts = segments.pieces(html.to_text(html.normalise(F.col("html"))))
+    whole = pages.select(gold.fold(F.col("page_id"), k).alias("fold"), F.explode_outer(parts).alias("s")).where("s is not null")
+    return whole.select("fold", alphabet.fold(segments.bare(F.col("s"))).alias("folded"))
 
 
 def count_pair(segs: DataFrame, n: int, by: list[str] | None = None) -> DataFrame:

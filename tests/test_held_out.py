@@ -51,3 +51,9 @@ def test_tuning_shuffles_little(spark):
     before = shuffled(spark)
     assert catalog.QUERIES["w2_tuning_grid"](spark, SMALL).count() == 96
     assert shuffled(spark) - before < 12 * chars / 1e6
+
+
+def test_pages_are_rendered_once(spark):
+    """However often decoding uses a text, and without a second rendering that looks whether a page has segments."""
+    plan = ngrams.raw_segments(spark.read.parquet(f"{SMALL}/pages.parquet"))._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("<noscript") == 1
