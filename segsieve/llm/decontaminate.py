@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from segsieve.llm.common import free, unused
+from segsieve.llm.common import batches_of, free, tidied, unused, written
 
 #: Text bytes of the items that one automaton may hold; a larger benchmark is scanned for in several passes.
 BLOCK_BYTES = 2_000_000
@@ -162,7 +162,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_
                 columns[at] = pa.array(made, arrow)
                 yield pa.RecordBatch.from_arrays(columns, names=batch.schema.names)
 
-        marked = marked.mapInArrow(run, marked.schema)
+        marked = marked.mapInArrow(tidied(run), marked.schema)
     return marked
 
 
@@ -188,6 +188,7 @@ def report(docs: DataFrame, benchmark: DataFrame, width: int = 13, per: int = 20
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, width: int = 13, per: int = 20) -> DataFrame:
-    """The documents that are not contaminated, with their own columns."""
+    """The documents that are not contaminated, with their own columns; written at once, in small batches, since whole rows go to Python and back."""
     out = free(docs, "found")
-    return decontaminate(docs, benchmark, width, out=out).where(~_contaminated(out, per)).drop(out)
+    with batches_of(docs.sparkSession):
+        return written(decontaminate(docs, benchmark, width, out=out).where(~_contaminated(out, per)).drop(out), "clean")

@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from segsieve.llm.common import batches_of, free, mark_of, passing, written
+from segsieve.llm.common import batches_of, free, mark_of, passing, tidied, written
 from segsieve.llm.components import components
 from segsieve.llm.shingles import mixed, set_key, shingles
 
@@ -45,8 +45,9 @@ NUM, DEN = 9, 10
 LEVEL_BITS = 23
 LEVEL_CELLS = 1 << LEVEL_BITS
 SET_CELLS = 128
-#: Counters in one row when counts are added up.
+#: Counters in one row when counts are added up; tokens that a task counts at once.
 CHUNK = 1 << 15
+HELD = 1 << 18
 ORDERS = 3
 #: A token in the prefixes of up to so many classes is joined; beyond it blocks of `BLOCK` classes are compared.
 FEW = 24
@@ -55,8 +56,6 @@ BLOCK = 256
 BACK = 16
 #: Tables of keys of at most so many rows are sent to all executors; larger ones are joined by shuffle.
 SENT_ROWS = 200_000
-#: Rows of an Arrow batch: texts and sets may be long.
-BATCH_ROWS = 500
 #: Tokens of a set in one row, about.
 PIECE = 256
 #: Classes that a worker remembers as having sent already.
@@ -85,7 +84,7 @@ def levels(docs: DataFrame, width: int = WIDTH) -> np.ndarray:
             for text in batch.column(0).cast(pa.binary()):
                 held.append(cell(shingles(text.as_py() or b"", width, False)))
                 size += len(held[-1])
-                if size > 1 << 20:
+                if size > HELD:
                     settle()
                     size = 0
         if held:
@@ -104,7 +103,7 @@ def levels(docs: DataFrame, width: int = WIDTH) -> np.ndarray:
         for k, v in sums.items():
             yield pa.RecordBatch.from_pydict({"chunk": [k], "level": [np.log2(v + 1).astype(np.uint8).tobytes()]})
 
-    parts = docs.select("text").mapInArrow(count, "chunk long, counts binary").repartition(F.col("chunk")).mapInArrow(add, "chunk long, level binary").collect()
+    parts = docs.select("text").mapInArrow(tidied(count), "chunk long, counts binary").repartition(F.col("chunk")).mapInArrow(tidied(add), "chunk long, level binary").collect()
     out = np.zeros(LEVEL_CELLS, np.uint8)
     for k, raw in parts:
         out[k : k + CHUNK] = np.frombuffer(bytes(raw), np.uint8)
@@ -205,7 +204,7 @@ def described(docs: DataFrame, rate: Frequency, width: int, num: int, den: int)
                         column.append(made)
                 yield pa.RecordBatch.from_arrays([ids.slice(at, 256), marks.slice(at, 256), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(e, pa.int64()), pa.array(cells, pa.binary()), *[pa.array(x, kind) for x, kind in zip(first, kinds, strict=True)]], names=["doc_id", "mark", "n", "c", "e", "cells", "p1", "p2", "p3"])
 
-    return docs.select(F.col("doc_id").cast("long"), mark_of("text").alias("mark"), "text").mapInArrow(run, INFO)
+    return docs.select(F.col("doc_id").cast("long"), mark_of("text").alias("mark"), "text").mapInArrow(tidied(run), INFO)
 
 
 class Names:
@@ -258,7 +257,7 @@ def passed(pairs: DataFrame, info: DataFrame, num: int, den: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(a[keep]), pa.array(b[keep])], names=["a", "b"])
 
     both = _facts(pairs, info, ["n", "cells"], "cells").where(_sizes(F.col("n_a"), F.col("n_b"), num, den))
-    close = written(both.select("a", "b", "n_a", "n_b", "cells_a", "cells_b").mapInArrow(screen, "a long, b long"), "close")
+    close = written(both.select("a", "b", "n_a", "n_b", "cells_a", "cells_b").mapInArrow(tidied(screen), "a long, b long"), "close")
     return _facts(close, info, ["p2", "p3"], "prefixes").where(F.arrays_overlap("p2_a", "p2_b") & F.arrays_overlap("p3_a", "p3_b")).select("a", "b")
 
 
@@ -295,7 +294,7 @@ def verified(pairs: DataFrame, docs: DataFrame, info: DataFrame, names: Names, w
             yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*held, strict=True), schema, strict=True)], schema=schema)
 
     texts = docs.select("text", mark_of("text").alias("mark")).join(_sent(marks.select("mark").distinct()), "mark", "left_semi").dropDuplicates(["mark"]).select("text")
-    sets = written(names.of(texts.mapInArrow(whole, "c long, e long, n long, bits int, piece int, tokens binary")), "sets")
+    sets = written(names.of(texts.mapInArrow(tidied(whole), "c long, e long, n long, bits int, piece int, tokens binary")), "sets")
     heads = sets.select("c", "n", "bits").distinct()
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -312,7 +311,7 @@ def verified(pairs: DataFrame, docs: DataFrame, info: DataFrame, names: Names, w
     each = pairs.join(ends("a"), "a").join(ends("b"), "b").withColumn("piece", F.explode(F.sequence(F.lit(0), F.expr("shiftleft(1, greatest(bits_a, bits_b)) - 1"))))
     each = each.select("a", "b", "n_a", "n_b", *[F.expr(f"shiftright(piece, greatest(bits_a, bits_b) - bits_{e})").alias(f"piece_{e}") for e in "ab"])
     rows = each.join(side("a", "x"), ["a", "piece_a"]).join(side("b", "y"), ["b", "piece_b"]).select("a", "b", "n_a", "n_b", "x", "y")
-    found = rows.mapInArrow(check, "a long, b long, n_a long, n_b long, common long").groupBy("a", "b", "n_a", "n_b").agg(F.sum("common").alias("common"))
+    found = rows.mapInArrow(tidied(check), "a long, b long, n_a long, n_b long, common long").groupBy("a", "b", "n_a", "n_b").agg(F.sum("common").alias("common"))
     return found.where(F.col("common") * den >= (F.col("n_a") + F.col("n_b") - F.col("common")) * num).select("a", "b")
 
 
@@ -421,7 +420,7 @@ def prepared(docs: DataFrame, width: int, num: int, den: int) -> tuple[DataFrame
 
 def similar(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN, every: bool = False) -> tuple[DataFrame, DataFrame]:
     """(documents: doc_id, mark, n, c; links: a, b): each document's class, and enough verified links to connect every component, or every link."""
-    with batches_of(docs.sparkSession, BATCH_ROWS):
+    with batches_of(docs.sparkSession):
         info, names, shared = prepared(docs, width, num, den)
 
         def linked(pairs: DataFrame, name: str) -> DataFrame:

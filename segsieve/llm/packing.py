@@ -17,7 +17,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from segsieve.llm.common import fine_bucket, place_of, ranked, written
+from segsieve.llm.common import batches_of, fine_bucket, place_of, ranked, written
 from segsieve.llm.tokens import with_token_counts
 
 N_BUCKETS = 16
@@ -82,7 +82,8 @@ def pack(docs: DataFrame, n_buckets: int = N_BUCKETS, budget: int = TOKEN_BUDGET
     """doc_id, n_tokens, bucket, bound, batch (numbered in its bucket), slot, n_padding. `length` stands in for the count of tokens."""
     lot = F.md5(F.concat_ws("/", F.col("doc_id").cast("string"), F.xxhash64("text").cast("string"), place_of("doc_id")).cast("binary")).alias("lot")
     bare = docs.select("doc_id", lot, "text", *([] if length is None else [length.cast("long").alias("n_tokens")]))
-    rows = written(with_token_counts(bare, path, keep_text=False, ranks=True) if length is None else bare.drop("text"), "lengths")
+    with batches_of(docs.sparkSession):
+        rows = written(with_token_counts(bare, path, keep_text=False, ranks=True) if length is None else bare.drop("text"), "lengths")
     lengths, counts = histogram(rows)
     bounds = best_bounds(lengths, counts, n_buckets)
     pieces = max(256, int(counts.sum()) // BUCKET_ROWS)

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from segsieve.llm.common import free, unused
+from segsieve.llm.common import batches_of, free, tidied, unused, written
 from segsieve.llm.learning import held_out, sample
 
 #: At most so many labelled documents are learnt from.
@@ -142,7 +142,8 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", bound: int
             made = [indicators(t.as_py() or b"").astype(np.uint16).tobytes() for t in batch.column(0).cast(pa.binary())]
             yield pa.RecordBatch.from_arrays([pa.array(made, pa.binary()), batch.column(1), batch.column(2)], names=["places", "y", "part"])
 
-    rows = sample(docs, labels, label, bound).mapInArrow(run, "places binary, y int, part int").limit(2 * bound).collect()
+    with batches_of(docs.sparkSession):
+        rows = sample(docs, labels, label, bound).mapInArrow(tidied(run), "places binary, y int, part int").limit(2 * bound).collect()
     rows.sort(key=lambda r: (r.part, bytes(r.places), r.y))
     return fit([np.frombuffer(r.places, np.uint16).astype(np.int64) for r in rows], np.array([r.y for r in rows], int), np.array([r.part for r in rows], int))
 
@@ -159,7 +160,7 @@ def with_quality(docs: DataFrame, model: Model, out: str = "score") -> DataFrame
             columns[at] = pa.array([sent.value.score(indicators(t.as_py() or b"")) for t in texts], pa.float64())
             yield pa.RecordBatch.from_arrays(columns, names=batch.schema.names)
 
-    return bare.mapInArrow(run, bare.schema)
+    return bare.mapInArrow(tidied(run), bare.schema)
 
 
 def quality_report(docs: DataFrame, labels: DataFrame) -> DataFrame:
@@ -168,6 +169,7 @@ def quality_report(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 
 def accepted(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """The documents that score `threshold` or more, with their own columns."""
+    """The documents that score `threshold` or more, with their own columns; written at once, in small batches, since whole rows go to Python and back."""
     score = free(docs, "score")
-    return with_quality(docs, train(docs, labels), score).where(F.col(score) >= threshold).drop(score)
+    with batches_of(docs.sparkSession):
+        return written(with_quality(docs, train(docs, labels), score).where(F.col(score) >= threshold).drop(score), "accepted")
